@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-PART_BYTES = 4 << 20  # stored bytes of a table that one part (a group handed to Python) stands for
+PART_BYTES = 2 << 20  # stored bytes of a table that one part (a group handed to Python) stands for
 MAX_PARTS = 1 << 20
 PACKED = "bucket long, part long, a binary, b binary, c binary"
 

@@ -8,7 +8,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CHUNK_BYTES = 4 << 20  # texts are handled in blocks of about this many bytes (one text at least)
+CHUNK_BYTES = 2 << 20  # texts are handled in blocks of about this many bytes (one text at least)
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _U = np.uint64
 SPACE = np.zeros(256, bool)

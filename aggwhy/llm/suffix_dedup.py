@@ -24,6 +24,7 @@ from . import kernel as K
 SPAN = 50
 GRAM = 16
 HOT_PARTS = 1024  # a fingerprint held by more parts than this is dealt out string by string
+SHORT = np.uint64(2**48 - 1)  # fingerprints travel as six bytes; two that clash only make a larger bucket group
 LAST = np.iinfo(np.int64).max
 OUT = "doc_id long, n_bytes long, spans array<struct<start:long,end:long>>, kept binary"
 _SPANS = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
@@ -148,7 +149,23 @@ class _Part:
 
     def anchors(self):
         for ids, t, rows in self.blocks:
-            yield ids, t, K.Anchors(K.BYTE_CODE[t.data], t.offs, self.span, self.gram), rows
+            a = K.Anchors(K.BYTE_CODE[t.data], t.offs, self.span, self.gram)
+            a.fp &= SHORT
+            yield ids, t, a, rows
+
+
+def _six(fp: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(fp.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6]).view("V6").ravel()
+
+
+def _whole(blobs: list[bytes | None]) -> list[np.ndarray]:
+    out = []
+    for x in blobs:
+        raw = np.frombuffer(x or b"", np.uint8).reshape(-1, 6)
+        wide = np.zeros((len(raw), 8), np.uint8)
+        wide[:, :6] = raw
+        out.append(wide.view("<u8").ravel())
+    return out
 
 
 def _bucket(fp: np.ndarray, buckets: int) -> np.ndarray:
@@ -178,21 +195,18 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
         head = np.flatnonzero(np.concatenate([[True], f[1:] != f[:-1]]))[: len(f)]
         tail = np.append(head[1:], len(f))[: len(head)] - 1
         one = f[head]
-        # the smallest id in the part, or -1 minus it if the part has the fingerprint in several documents
-        low = np.where(d[head] == d[tail], d[head], -1 - d[head]) if len(f) else d
+        several = (d[head] != d[tail]).astype(np.uint8)  # documents of the part hold it
         b = _bucket(one, parts)
-        return C.packed(C.scatter(part, b, np.argsort(b, kind="stable"), one, low))
+        return C.packed(C.scatter(part, b, np.argsort(b, kind="stable"), _six(one), several))
 
     def shared(table: pa.Table) -> pa.Table:
-        fps, lows = C.rows_of(table["a"], "uint64"), C.rows_of(table["b"], "int64")
-        f, low = C.joined(fps, "uint64"), C.joined(lows, "int64")
+        fps = _whole(table["a"].to_pylist())
+        f, several = C.joined(fps, "uint64"), C.joined(C.rows_of(table["b"], "uint8"), "uint8")
         by = np.argsort(f, kind="stable")
         g = f[by]
         head = np.flatnonzero(np.concatenate([[True], g[1:] != g[:-1]]))[: len(g)]
         count = np.diff(np.append(head, len(g)))
-        many = np.minimum.reduceat(low[by], head) < 0
-        ids = low[by]
-        many |= np.minimum.reduceat(ids, head) != np.maximum.reduceat(ids, head)
+        many = (count > 1) | (np.maximum.reduceat(several[by], head) > 0)
         state = np.zeros(len(f), np.uint8)
         state[by] = np.repeat(np.where(many, np.where(count > hot_parts, 2, 1), 0), count)
         rows, at, bucket = [], 0, table["bucket"][0].as_py()
@@ -200,13 +214,13 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
             s = state[at : at + len(own)]
             at += len(own)
             if s.any():
-                rows.append((bucket, part, own[s > 0].tobytes(), own[s > 1].tobytes() or None))
+                rows.append((bucket, part, _six(own[s > 0]).tobytes(), _six(own[s > 1]).tobytes() or None))
         return C.packed(rows)
 
     def picked(part: _Part, replies: pa.Table):
         """Slices of the shared anchors, equal ones once: for each block its anchors and the slice of each window."""
-        known = np.unique(C.joined(C.rows_of(replies["a"], "uint64"), "uint64"))
-        hot = np.unique(C.joined(C.rows_of(replies["b"], "uint64"), "uint64"))
+        known = np.unique(C.joined(_whole(replies["a"].to_pylist()), "uint64"))
+        hot = np.unique(C.joined(_whole(replies["b"].to_pylist()), "uint64"))
         for ids, t, a, rows in part.anchors():
             is_in = np.searchsorted(known, a.fp)
             take = np.flatnonzero(known[np.minimum(is_in, len(known) - 1)] == a.fp) if len(known) else np.zeros(0, np.int64)
@@ -254,14 +268,17 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
         data = [t.data for _, t, _ in part.blocks]
         for s, e in zip(cut, np.append(cut[1:], len(b)), strict=False):
             at = first[s:e]
-            head = np.stack([key[at].view(np.int64), own[at], spot[at, 1]], 1)
+            head = key[at].tobytes() + own[at].tobytes() + spot[at, 1].astype(np.uint16).tobytes()
             body = b"".join(data[h][p : p + w + span - 1].tobytes() for h, p, w in zip(home[at].tolist(), spot[at, 0].tolist(), spot[at, 1].tolist(), strict=True))
-            rows.append((int(b[s]), no, head.tobytes(), body))
+            rows.append((int(b[s]), no, head, body))
         return C.packed(rows)
 
     def resolve(table: pa.Table) -> pa.Table:
         """For each slice of the bucket: the smallest id of each window, one number if it is the same for all."""
-        heads = [x.reshape(-1, 3) for x in C.rows_of(table["a"], "int64")]
+        heads = []
+        for x in table["a"].to_pylist():
+            n = len(x) // 18
+            heads.append(np.stack([np.frombuffer(x, np.int64, n), np.frombuffer(x, np.int64, n, 8 * n), np.frombuffer(x, np.uint16, n, 16 * n).astype(np.int64)], 1))
         head = np.concatenate(heads)
         body = np.frombuffer(b"".join(table["b"].to_pylist()), np.uint8)
         lens = head[:, 2] + span - 1
@@ -366,7 +383,7 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
     return src.groupBy("part").cogroup(back.groupBy("part")).applyInArrow(both, OUT)
 
 
-def _batches(lens: np.ndarray, fp: np.ndarray, most: int = 4 << 20):
+def _batches(lens: np.ndarray, fp: np.ndarray, most: int = 1 << 20):
     """Consecutive slices whose fingerprints stay together, about `most` bytes at a time."""
     if not len(lens):
         return
