@@ -51,14 +51,15 @@ def fingerprint(raw: bytes, words: int = WORDS, seed: int = SEED) -> int:
 
 
 def fingerprints(docs: DataFrame, words: int = WORDS, seed: int = SEED) -> DataFrame:
-    """(doc_id, fp) with the fingerprint as a signed 64-bit number."""
+    """(doc_id, key, fp): key is a hash of the text, fp the fingerprint as a signed 64-bit number."""
 
     def run(batches):
         for b in batches:
             fps = np.array([fingerprint((x.as_py() or "").encode(), words, seed) for x in b.column("text")], np.uint64)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(fps.view(np.int64))], ["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("key"), pa.array(fps.view(np.int64))], ["doc_id", "key", "fp"])
 
-    return C.texts_of(docs).mapInArrow(run, "doc_id long, fp long")
+    keyed = C.texts_of(docs).withColumn("key", F.xxhash64(F.coalesce("text", F.lit(""))))
+    return keyed.mapInArrow(run, "doc_id long, key long, fp long")
 
 
 def survivors(fp: np.ndarray, group: np.ndarray, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
@@ -158,14 +159,22 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, bits: int = BITS, words: int = WORDS, seed: int = SEED, tile: int = TILE) -> DataFrame:
-    """(doc_id, fp, component_id), one row per row of docs."""
+    """(doc_id, key, fp, root, component_id), one row per row of docs."""
     fps = C.written(fingerprints(docs, words, seed))
     nodes = fps.groupBy("fp").agg(F.min("doc_id").alias("id"))
     roots = components(links(nodes.select("fp"), bits, tile))
     nodes = nodes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = nodes.groupBy("root").agg(F.min("id").alias("component_id"))
-    of = nodes.join(least, "root").select("fp", "component_id")
-    return fps.join(of, "fp").select("doc_id", "fp", "component_id")
+    of = nodes.join(least, "root").select("fp", "root", "component_id")
+    return fps.join(of, "fp").select("doc_id", "key", "fp", "root", "component_id")
+
+
+def representatives(docs: DataFrame) -> DataFrame:
+    """One row of each component, the one with the smallest id; all columns stay."""
+    best = near_duplicates(docs).groupBy("root").agg(F.min(F.struct("doc_id", "key")).alias("w")).select(F.col("w.doc_id").alias("_id"), F.col("w.key").alias("_key"))
+    rows = docs.withColumn("_h", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    kept = rows.join(best, rows["doc_id"].eqNullSafe(best["_id"]) & (rows["_h"] == best["_key"]), "left_semi")
+    return kept.dropDuplicates(["doc_id", "_h"]).select(*docs.columns)
 
 
 def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
