@@ -86,6 +86,9 @@ class WordModel:
         error = np.sqrt(1 / (pos + 0.5) + 1 / (n1 - pos + 0.5) + 1 / (neg + 0.5) + 1 / (n0 - neg + 0.5))
         named = np.isin(code, np.concatenate([_code(s) for s in identity]))
         use = ((pos + neg >= least) & (np.abs(log_odds) / error >= odds)) | named
+        if not (use & ~named).any():  # too small a sample for the bar: the words that come nearest to it
+            near = np.argsort(-np.abs(log_odds) / error, kind="stable")[:20]
+            use[near] = True
         self.codes = code[use]
         self.weights = np.zeros(len(self.codes))
         x = np.zeros((len(docs), len(self.codes)), np.float32)
@@ -119,7 +122,7 @@ class WordModel:
                     for other in r.choice(s, min(SWAPS, len(s)), replace=False):
                         if other != term:
                             out.append(np.isin(self.codes, np.append(d[d != term], other)).astype(np.float32) - x[i])
-        return np.array(out, np.float32).reshape(-1, len(self.codes))
+        return np.array(out, np.float32).reshape(len(out), len(self.codes))
 
 
 def _features(batches):
