@@ -1,10 +1,443 @@
-"""Named queries on the given tables, with the SQL that states the same rows."""
+"""Named queries on the given tables, with the SQL that states the same rows.
+
+A query built by the library is checked by SQL written for the checking engine; one that is SQL in both engines comes
+from one text with marks for the dialects (see workloads.for_engine)."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from . import baselines, dims, scorer, search
+from . import workloads as W
+from .aggregates import Avg, BlackBox, Count, Max, Median, Stddev, Sum
+from .explain import Session
+from .model import Interval, Labels, Predicate, QuerySpec, Values, input_groups
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+SYN = {(d, m, v): W.for_engine(W.synth_sql(d, m, v), True) for d in (2, 3, 4) for m in "EH" for v in ("", "POS")}
+
+
+def query(name: str, oracle: str | None = None):
+    def put(fn):
+        QUERIES[name] = fn
+        if oracle:
+            ORACLES[name] = oracle
+        return fn
+
+    return put
+
+
+def both(name: str, sql: str) -> None:
+    """One text for both engines."""
+    QUERIES[name] = lambda spark, sf, sql=sql: W.run(spark, sf, sql)
+    ORACLES[name] = W.for_engine(sql, True)
+
+
+def table(spark: SparkSession, sf: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf.rstrip('/')}/{name}.parquet")
+
+
+# --- the worked example -----------------------------------------------------------------------------------------------
+both("toy_result", f"SELECT hour, round(avg(temp), 6) AS res FROM ({W.toy_sql()}) t GROUP BY hour")
+
+
+def toy(spark):
+    df = spark.sql(W.toy_sql())
+    return QuerySpec(df, "hour", Avg(), "temp", ("tid", "sensor", "voltage")), Labels({12: 1.0, 13: 1.0}, [11])
+
+
+@query("toy_tuple_influence", f"WITH t AS ({W.toy_sql()}), g AS (SELECT hour, sum(temp) AS s, count(*) AS n FROM t GROUP BY hour) SELECT tid, round(s / n - (s - temp) / (n - 1), 6) AS inf FROM t JOIN g USING (hour)")
+def toy_tuple_influence(spark, sf):
+    spec, labels = toy(spark)
+    return scorer.tuple_influence(input_groups(spec, labels), spec.agg).select("tid", F.round("inf", 6).alias("inf"))
+
+
+@query(
+    "toy_predicate_influence",
+    f"""WITH t AS ({W.toy_sql()}), p AS (SELECT 0 AS pred_id, *, sensor = 3 AS hit FROM t UNION ALL SELECT 1, *, voltage <= 2.4 FROM t),
+    g AS (SELECT pred_id, hour, avg(temp) - avg(temp) FILTER (NOT hit) AS d, count(*) FILTER (hit) AS n FROM p GROUP BY ALL)
+    SELECT pred_id, round(0.5 * sum(CASE WHEN hour > 11 AND n > 0 THEN d / n ELSE 0 END) / 2 - 0.5 * max(CASE WHEN hour = 11 AND n > 0 THEN abs(d / n) ELSE 0 END), 6) AS influence FROM g GROUP BY pred_id""",
+)
+def toy_predicate_influence(spark, sf):
+    spec, labels = toy(spark)
+    preds = [Predicate.of(sensor=Interval(3, 3)), Predicate.of(voltage=Interval(2.0, 2.4))]
+    return scorer.conditional(input_groups(spec, labels), spec.agg, preds).select("pred_id", F.round("influence", 6).alias("influence"))
+
+
+# --- the cubes --------------------------------------------------------------------------------------------------------
+def cells_sql(d: int, m: str, v: str = "") -> str:
+    b = ", ".join(f"b{k}" for k in range(1, d + 1))
+    return f"SELECT g, {b}, CAST(count(*) AS BIGINT) AS n, CAST(sum(v) AS BIGINT) AS s FROM ({W.synth_sql(d, m, v)}) t GROUP BY g, {b}"
+
+
+def exhaustive_sql(d: int, m: str, c: float, variant: str = "", top: int = 1, lam: float = 0.5) -> str:
+    """Every box of unit runs, one dimension at a time: cells are summed over the runs of b1, those over b2, and so on."""
+    steps, keys = [f"s0 AS ({cells_sql(d, m, variant)})", "r AS (SELECT a.b1 AS lo, b.b1 AS hi FROM (SELECT DISTINCT b1 FROM s0) a JOIN (SELECT DISTINCT b1 FROM s0) b ON a.b1 <= b.b1)"], []
+    for k in range(1, d + 1):
+        rest = "".join(f", b{j}" for j in range(k + 1, d + 1))
+        old = "".join(f", {x}" for x in keys)
+        steps.append(f"s{k} AS (SELECT g{old}, r.lo AS lo{k}, r.hi AS hi{k}{rest}, sum(n) AS n, sum(s) AS s FROM s{k - 1} JOIN r ON b{k} BETWEEN r.lo AND r.hi GROUP BY g{old}, r.lo, r.hi{rest})")
+        keys += [f"lo{k}", f"hi{k}"]
+    ks = ", ".join(keys)
+    full = " AND ".join(f"lo{k} = 0 AND hi{k} = {W.BINS - 1}" for k in range(1, d + 1))
+    return f"""WITH {', '.join(steps)} SELECT {ks}, round(influence, 4) AS influence FROM (SELECT {ks},
+      {lam} * sum(CASE WHEN g < 5 THEN s / pow(n, {c}) ELSE 0 END) / 5 - {1 - lam} * max(CASE WHEN g >= 5 THEN abs(s / pow(n, {c})) ELSE 0 END) AS influence
+      FROM s{d} WHERE NOT ({full}) GROUP BY {ks}) x ORDER BY influence DESC, {ks} LIMIT {top}"""
+
+
+both("syn2_cells", cells_sql(2, "E"))
+both("syn3_cells", cells_sql(3, "E"))
+both("syn2h_cells", cells_sql(2, "H"))
+both("syn2_result", f"SELECT g, CAST(sum(v) AS BIGINT) AS res FROM ({W.synth_sql(2, 'E')}) t GROUP BY g")
+
+
+def _best(name: str, method: str, d: int, m: str, c: float, variant: str = "", oracle: bool = True, **options) -> None:
+    def fn(spark, sf):
+        spec, labels = W.synth(spark, sf, d, m, variant)
+        got = Session(spec, labels, [f"b{k}" for k in range(1, d + 1)]).explain(c, method, **options).ranked[0]
+        row, kinds = [], []
+        for k in range(1, d + 1):
+            q = got.pred.by.get(f"b{k}", Interval(0, W.BINS - 1))
+            row += [int(q.lo), int(q.hi)]
+            kinds += [f"lo{k} int", f"hi{k} int"]
+        return spark.createDataFrame([(*row, got.influence)], ", ".join([*kinds, "influence double"])).withColumn("influence", F.round("influence", 4))
+
+    query(name, W.for_engine(exhaustive_sql(d, m, c, variant), True) if oracle else None)(fn)
+
+
+for _m in "EH":
+    for _c in (0, 0.05, 0.1, 0.2, 0.5, 0.75, 0.9, 1):
+        _best(f"syn2{'h' if _m == 'H' else ''}_exhaustive_c{str(_c).replace('.', '')}", "exhaustive", 2, _m, _c)
+for _c in (0, 0.2, 0.5, 0.75):
+    _best(f"syn2_bottomup_c{str(_c).replace('.', '')}", "bottomup", 2, "E", _c, prune="off")
+    _best(f"syn2pos_bottomup_c{str(_c).replace('.', '')}", "bottomup", 2, "E", _c, "POS")
+_best("syn3_exhaustive_c05", "exhaustive", 3, "E", 0.5, oracle=False)
+_best("syn3_bottomup_c05", "bottomup", 3, "E", 0.5, oracle=False, prune="off")
+_best("syn4_bottomup_c05", "bottomup", 4, "E", 0.5, oracle=False, prune="off")
+both("syn2_exhaustive_plan_c05", exhaustive_sql(2, "E", 0.5, top=10))
+
+UNIT_SQL = {
+    1: "SELECT 'b1' AS attrs, g, b1 AS u1, -1 AS u2, sum(n) AS n, sum(s) AS s FROM c GROUP BY g, b1 UNION ALL SELECT 'b2', g, -1, b2, sum(n), sum(s) FROM c GROUP BY g, b2",
+    2: "SELECT 'b1b2' AS attrs, g, b1 AS u1, b2 AS u2, sum(n) AS n, sum(s) AS s FROM c GROUP BY g, b1, b2",
+}
+for _k, _sql in UNIT_SQL.items():
+
+    @query(f"syn2_units_level{_k}", f"WITH c AS ({W.for_engine(cells_sql(2, 'E'), True)}) SELECT attrs, g, u1, u2, CAST(n AS BIGINT) AS n, CAST(s AS BIGINT) AS s FROM ({_sql}) x")
+    def units(spark, sf, k=_k):
+        cells = W.run(spark, sf, cells_sql(2, "E"))
+        cells.createOrReplaceTempView("unit_cells")
+        sets = "(g, b1), (g, b2)" if k == 1 else "(g, b1, b2)"
+        return spark.sql(f"SELECT concat(IF(b1 IS NULL, '', 'b1'), IF(b2 IS NULL, '', 'b2')) AS attrs, g, coalesce(b1, -1) AS u1, coalesce(b2, -1) AS u2, sum(n) AS n, sum(s) AS s FROM unit_cells GROUP BY GROUPING SETS ({sets})")
+
+
+BOX = Predicate.of(b1=Interval(3, 9), b2=Interval(4, 10))
+
+
+@query("syn2_what_if", f"SELECT g, CAST(sum(v) AS DOUBLE) AS before, CAST(coalesce(sum(v) FILTER (NOT (b1 BETWEEN 3 AND 9 AND b2 BETWEEN 4 AND 10)), 0) AS DOUBLE) AS after FROM ({SYN[2, 'E', '']}) t GROUP BY g")
+def what_if(spark, sf):
+    spec, _ = W.synth(spark, sf)
+    return scorer.what_if(spec.rows(), "g", spec.agg, "v", BOX)
+
+
+@query(
+    "syn2_accuracy",
+    f"""WITH t AS (SELECT *, b1 BETWEEN 3 AND 9 AND b2 BETWEEN 4 AND 10 AS hit FROM ({SYN[2, 'E', '']}) x WHERE g < 5), n AS (SELECT count(*) FILTER (hit) AS m, count(*) FILTER (is_outer) AS t, count(*) FILTER (hit AND is_outer) AS b FROM t)
+    SELECT m AS n_matched, t AS n_truth, round(b / m, 9) AS precision, round(b / t, 9) AS recall, round(2.0 * b / (m + t), 9) AS f FROM n""",
+)
+def accuracy(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    return scorer.accuracy(input_groups(spec, labels), BOX, "is_outer").select("n_matched", "n_truth", *(F.round(x, 9).alias(x) for x in ("precision", "recall", "f")))
+
+
+def _sum_scores(c: float) -> str:
+    boxes = [(3, 9, 4, 10), (6, 9, 5, 8), (0, 4, 0, 14)]
+    preds = " UNION ALL ".join(f"SELECT {k} AS pred_id, *, b1 BETWEEN {a} AND {b} AND b2 BETWEEN {p} AND {q} AS hit FROM t" for k, (a, b, p, q) in enumerate(boxes))
+    return f"""WITH t AS (SELECT * FROM ({SYN[2, 'E', '']}) x), p AS ({preds}), g AS (SELECT pred_id, g, sum(CASE WHEN hit THEN v ELSE 0 END) AS d, count(*) FILTER (hit) AS n FROM p GROUP BY ALL)
+    SELECT pred_id, CAST(sum(n) AS BIGINT) AS n, round(0.5 * sum(CASE WHEN g < 5 AND n > 0 THEN d / pow(n, {c}) ELSE 0 END) / 5 - 0.5 * max(CASE WHEN g >= 5 AND n > 0 THEN abs(d / pow(n, {c})) ELSE 0 END), 4) AS influence FROM g GROUP BY pred_id"""
+
+
+BOXES = [Predicate.of(b1=Interval(3, 9), b2=Interval(4, 10)), Predicate.of(b1=Interval(6, 9), b2=Interval(5, 8)), Predicate.of(b1=Interval(0, 4))]
+for _how in ("conditional", "recompute", "cells"):
+
+    @query(f"syn2_score_{_how}", _sum_scores(0.5))
+    def score_how(spark, sf, how=_how):
+        spec, labels = W.synth(spark, sf)
+        df = input_groups(spec, labels)
+        if how == "cells":
+            cells = scorer.Cells(df, spec.agg, ["b1", "b2"])
+            return spark.createDataFrame([(k, int(cells.per_group(p)[1].sum()), cells.score(p, 0.5)) for k, p in enumerate(BOXES)], "pred_id int, n long, influence double").withColumn("influence", F.round("influence", 4))
+        return getattr(scorer, how)(df, spec.agg, BOXES, 0.5).select("pred_id", "n", F.round("influence", 4).alias("influence"))
+
+
+@query("syn2_black_box_median", f"WITH t AS (SELECT *, b1 BETWEEN 3 AND 9 AND b2 BETWEEN 4 AND 10 AS hit FROM ({SYN[2, 'E', '']}) x), g AS (SELECT g, median(v) - median(v) FILTER (NOT hit) AS d, count(*) FILTER (hit) AS n FROM t GROUP BY g) SELECT round(0.5 * sum(CASE WHEN g < 5 THEN d / n ELSE 0 END) / 5 - 0.5 * max(CASE WHEN g >= 5 THEN abs(d / n) ELSE 0 END), 6) AS influence FROM g")
+def black_box(spark, sf):
+    import numpy as np
+
+    spec, labels = W.synth(spark, sf)
+    return scorer.recompute(input_groups(spec, labels), BlackBox(np.median), [BOX]).select(F.round("influence", 6).alias("influence"))
+
+
+for _agg, _duck in ((Median, "median(v)"), (Max, "max(v)")):
+
+    @query(f"syn2_score_{_agg().name}", ORACLES["syn2_black_box_median"].replace("median(v)", _duck))
+    def not_removable(spark, sf, agg=_agg):
+        spec, labels = W.synth(spark, sf)
+        return scorer.conditional(input_groups(spec, labels), agg(), [BOX]).select(F.round("influence", 6).alias("influence"))
+
+
+@query("syn2_responsible_prefix", f"WITH t AS (SELECT g, v, row_number() OVER (PARTITION BY g ORDER BY v DESC, m1, m2) AS rank, sum(v) OVER (PARTITION BY g ORDER BY v DESC, m1, m2 ROWS UNBOUNDED PRECEDING) AS s FROM ({SYN[2, 'E', '']}) x WHERE g < 5) SELECT g, max(round(s / pow(rank, 0.5), 4)) AS best FROM t GROUP BY g")
+def responsible(spark, sf):
+    spec, labels = W.synth(spark, sf, units=False)
+    return scorer.responsible_set(input_groups(spec, labels), spec.agg, c=0.5).groupBy("g").agg(F.max(F.round("prefix_inf", 4)).alias("best"))
+
+
+@query("syn2_topk_box", f"SELECT min(m1) AS lo1, max(m1) AS hi1, min(m2) AS lo2, max(m2) AS hi2 FROM (SELECT * FROM ({SYN[2, 'E', '']}) x WHERE g < 5 ORDER BY v DESC, m1, m2, g LIMIT 100) y")
+def topk_box(spark, sf):
+    spec, labels = W.synth(spark, sf, units=False)
+    return baselines.topk_box(input_groups(spec, labels), ["m1", "m2"], 100)
+
+
+@query("syn2_plain_provenance", f"SELECT g, count(*) AS n_rows, count(*) FILTER (is_outer) AS n_true FROM ({SYN[2, 'E', '']}) x WHERE g < 5 GROUP BY g")
+def plain_provenance(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    return baselines.plain_provenance(input_groups(spec, labels), "is_outer")
+
+
+@query("syn2_dense_units", f"SELECT b1, b2, count(*) AS n FROM ({SYN[2, 'E', '']}) x GROUP BY b1, b2 HAVING count(*) >= 100")
+def dense(spark, sf):
+    spec, _ = W.synth(spark, sf)
+    return baselines.dense_units(spec.rows(), ["b1", "b2"], 100)
+
+
+both("syn_sample_rate", "SELECT CAST(n AS BIGINT) AS n, round(least(1.0, ln(0.05) / (n * ln(1 - e))), 9) AS rate FROM (SELECT 100.0 AS n, 0.1 AS e UNION ALL SELECT 10000.0, 0.01 UNION ALL SELECT 1000000.0, 0.001) t")
+
+
+@query("syn2_threshold_curve", "SELECT CAST(x AS DOUBLE) AS inf_max, round(10.0 * least(0.25, 0.05 + 0.04 * greatest(0, 10.0 - x)), 6) AS omega FROM range(0, 11) t(x)")
+def threshold_curve(spark, sf):
+    return spark.createDataFrame([(float(x), round(search.threshold(float(x), 0, 10), 6)) for x in range(11)], "inf_max double, omega double")
+
+
+@query("syn2_tree")
+def tree(spark, sf):
+    spec, labels = W.synth(spark, sf, units=False)
+    return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree").frame(spark)
+
+
+@query("syn2_tree_sampled")
+def tree_sampled(spark, sf):
+    spec, labels = W.synth(spark, sf, units=False)
+    return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree", epsilon=0.01).frame(spark)
+
+
+@query("syn2_tree_union")
+def tree_union(spark, sf):
+    spec, labels = W.synth(spark, sf, units=False)
+    return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree", sync="union").frame(spark)
+
+
+@query("syn2_anytime_trace")
+def anytime_trace(spark, sf):
+    spec, labels = W.synth(spark, sf, 2, "H")
+    got = Session(spec, labels, ["b1", "b2"]).explain(0.1, "anytime", max_predicates=3000)
+    return spark.createDataFrame(got.trace, "elapsed double, predicate string, influence double")
+
+
+@query("session_sweep")
+def session_sweep(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    return Session(spec, labels, ["b1", "b2"]).sweep([0.5, 0.2, 0.1, 0.0], "bottomup", prune="off", top=3)
+
+
+@query("syn2_prune_paper")
+def prune_paper(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    return Session(spec, labels, ["b1", "b2"]).explain(0.1, "bottomup", prune="paper", refine=False).frame(spark)
+
+
+# --- sensor and spending ----------------------------------------------------------------------------------------------
+SEN = W.for_engine(W.sensor_sql(), True)
+
+
+@query("sen1_result", f"SELECT b AS g, round(stddev_samp(v), 4) AS res FROM ({SEN}) t GROUP BY b")
+def sen1_result(spark, sf):
+    spec, _ = W.sensor(spark, sf)
+    return spec.result().select("g", F.round("res", 4).alias("res"))
+
+
+@query("sen1_tuple_influence", f"""WITH t AS (SELECT * FROM ({SEN}) x WHERE b BETWEEN 20 AND 39), g AS (SELECT b, count(*) AS n, avg(v) AS m, var_pop(v) * count(*) AS q FROM t GROUP BY b)
+  SELECT b AS g, round(max(sqrt(q / (n - 1)) - sqrt(greatest(0, q - (v - m) * (v - m) * n / (n - 1)) / (n - 2))), 3) AS top FROM t JOIN g USING (b) GROUP BY b""")
+def sen1_tuple(spark, sf):
+    spec, labels = W.sensor(spark, sf)
+    rows = scorer.tuple_influence(input_groups(spec, labels), spec.agg).where("label = 'outlier'")
+    return rows.groupBy("g").agg(F.round(F.max("inf"), 3).alias("top"))
+
+
+def _sensor_best(c: float) -> str:
+    return f"""WITH t AS (SELECT * FROM ({SEN}) x WHERE b BETWEEN 20 AND 39 OR b BETWEEN 0 AND 12), f AS (SELECT b, count(*) AS n, sum(CAST(v AS DOUBLE)) AS s, sum(CAST(v AS DOUBLE) * v) AS q FROM t GROUP BY b),
+    p AS (SELECT s AS sid, b, count(*) AS n, sum(CAST(v AS DOUBLE)) AS s, sum(CAST(v AS DOUBLE) * v) AS q FROM t GROUP BY ALL),
+    d AS (SELECT sid, p.b, p.n, sqrt((f.q - f.s * f.s / f.n) / (f.n - 1)) - sqrt(greatest(0, f.q - p.q - (f.s - p.s) * (f.s - p.s) / (f.n - p.n)) / (f.n - p.n - 1)) AS d FROM p JOIN f USING (b))
+    SELECT CAST(sid AS INT) AS s, round(0.5 * sum(CASE WHEN b >= 20 THEN d / pow(n, {c}) ELSE 0 END) / 20 - 0.5 * max(CASE WHEN b < 20 THEN abs(d / pow(n, {c})) ELSE 0 END), 3) AS influence FROM d GROUP BY sid ORDER BY influence DESC LIMIT 1"""
+
+
+for _c in (0, 1):
+
+    @query(f"sen1_best_clause_c{_c}", _sensor_best(_c))
+    def sen1_best(spark, sf, c=_c):
+        spec, labels = W.sensor(spark, sf)
+        cells = Session(spec, labels, ["s"]).cells()
+        best = search.rank([search.Found(p, cells.score(p, c)) for p in cells.units("s")], 1)[0]
+        return spark.createDataFrame([(int(best.pred.by["s"].lo), best.influence)], "s int, influence double").withColumn("influence", F.round("influence", 3))
+
+
+@query("sen2_bottomup")
+def sen2(spark, sf):
+    spec, labels = W.sensor(spark, sf, 12, 18, 20, 39)
+    return Session(spec, labels, ["s", "k10"]).explain(0.5, "anytime", max_predicates=3000).frame(spark)
+
+
+EXP = W.for_engine(W.spending_sql(), True)
+both("exp_join_groups", f"SELECT w, count(*) AS n, CAST(sum(v) AS BIGINT) AS s FROM ({W.spending_sql()}) t WHERE w BETWEEN 240 AND 266 OR w BETWEEN 280 AND 286 GROUP BY w")
+
+
+def _spending_best(c: float) -> str:
+    dims_ = "l_returnflag, l_linestatus, p_type"
+    return f"""WITH t AS (SELECT * FROM ({EXP}) x WHERE w BETWEEN 240 AND 266 OR w BETWEEN 280 AND 286), p AS (SELECT {dims_}, w, count(*) AS n, sum(v) AS s FROM t GROUP BY CUBE ({dims_}), w HAVING {' OR '.join(f'{a} IS NOT NULL' for a in dims_.split(', '))})
+    SELECT coalesce(l_returnflag, '*') AS l_returnflag, coalesce(l_linestatus, '*') AS l_linestatus, coalesce(p_type, '*') AS p_type,
+      round(0.5 * sum(CASE WHEN w >= 280 THEN s / pow(n, {c}) ELSE 0 END) / 7 - 0.5 * max(CASE WHEN w < 280 THEN abs(s / pow(n, {c})) ELSE 0 END), 2) AS influence FROM p GROUP BY {dims_} ORDER BY influence DESC, 1, 2, 3 LIMIT 1"""
+
+
+for _c in (0, 0.5, 1):
+
+    @query(f"exp_best_clauses_c{str(_c).replace('.', '')}", _spending_best(_c))
+    def exp_best(spark, sf, c=_c):
+        spec, labels = W.spending(spark, sf)
+        attrs = ["l_returnflag", "l_linestatus", "p_type"]
+        best = Session(spec, labels, attrs).explain(c, "exhaustive", max_values=1).ranked[0]
+        row = [next(iter(best.pred.by[a].items)) if a in best.pred.by else "*" for a in attrs]
+        return spark.createDataFrame([(*row, best.influence)], "l_returnflag string, l_linestatus string, p_type string, influence double").withColumn("influence", F.round("influence", 2))
+
+
+@query("exp_accuracy", f"WITH t AS (SELECT *, l_returnflag = 'R' AND p_type = 'PROMO' AS hit FROM ({EXP}) x WHERE w BETWEEN 280 AND 286), n AS (SELECT count(*) FILTER (hit) AS m, count(*) FILTER (planted) AS t, count(*) FILTER (hit AND planted) AS b FROM t) SELECT m AS n_matched, t AS n_truth, CASE WHEN m > 0 THEN round(b / m, 9) ELSE 0 END AS precision, CASE WHEN t > 0 THEN round(b / t, 9) ELSE 0 END AS recall FROM n")
+def exp_accuracy(spark, sf):
+    spec, labels = W.spending(spark, sf)
+    pred = Predicate.of(l_returnflag=Values(frozenset(["R"])), p_type=Values(frozenset(["PROMO"])))
+    return scorer.accuracy(input_groups(spec, labels), pred, "planted").select("n_matched", "n_truth", F.round("precision", 9).alias("precision"), F.round("recall", 9).alias("recall"))
+
+
+both("exp_rank_rows", f"SELECT w, v FROM ({W.spending_sql()}) t WHERE w BETWEEN 280 AND 286 ORDER BY v DESC, w LIMIT 20")
+both(
+    "cost_share",
+    """WITH c AS (SELECT o_custkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS cost FROM @orders@ JOIN @customer@ ON o_custkey = c_custkey GROUP BY o_custkey),
+    r AS (SELECT cost, row_number() OVER (ORDER BY cost DESC, o_custkey) AS k, count(*) OVER () AS n FROM c)
+    SELECT round(CAST(sum(CASE WHEN k * 100 <= 15 * n THEN cost ELSE 0 END) AS DOUBLE) / CAST(sum(cost) AS DOUBLE), 6) AS share FROM r""",
+)
+
+# --- dimensions -------------------------------------------------------------------------------------------------------
+
+
+@query("dims_corr", f"SELECT round(abs(corr(m1, v)), 6) AS m1, round(abs(corr(m2, v)), 6) AS m2 FROM ({SYN[2, 'E', '']}) t")
+def dims_corr(spark, sf):
+    spec, _ = W.synth(spark, sf, units=False)
+    got = {r.dim: r.score for r in dims.rank_dims(spec.rows(), ["m1", "m2"], "v", "corr").collect()}
+    return spark.createDataFrame([(got["m1"], got["m2"])], "m1 double, m2 double").select(F.round("m1", 6).alias("m1"), F.round("m2", 6).alias("m2"))
+
+
+@query("dims_mi", f"WITH t AS (SELECT b1, b2 FROM ({SYN[2, 'E', '']}) x), n AS (SELECT CAST(count(*) AS DOUBLE) AS n FROM t), j AS (SELECT b1, b2, count(*) AS k FROM t GROUP BY ALL), a AS (SELECT b1, count(*) AS ka FROM t GROUP BY 1), b AS (SELECT b2, count(*) AS kb FROM t GROUP BY 1) SELECT round(sum(k / n * ln(k * n / (CAST(ka AS DOUBLE) * kb))), 6) AS mi FROM j JOIN a USING (b1) JOIN b USING (b2), n")
+def dims_mi(spark, sf):
+    spec, _ = W.synth(spark, sf)
+    return dims.mutual_information(spec.rows(), "b1", "b2").select(F.round("mi", 6).alias("mi"))
+
+
+# --- natural carriers -------------------------------------------------------------------------------------------------
+both("docs_toxic_by_source", "SELECT source, count(*) AS n, round(avg(toxic), 6) AS res FROM @documents@ d JOIN @labels@ l ON d.doc_id = l.doc_id GROUP BY source")
+both("turns_length", "SELECT turn, round(avg(length(text)), 6) AS res FROM @conversations@ GROUP BY turn")
+
+
+@query("turns_best_clause", "WITH t AS (SELECT turn AS g, length(text) AS v, role FROM conversations WHERE turn IN (0, 1, 3, 5)), f AS (SELECT g, avg(v) AS m, count(*) AS n, sum(v) AS s FROM t GROUP BY g), p AS (SELECT role, g, sum(v) AS s, count(*) AS n FROM t GROUP BY ALL), d AS (SELECT role, g, p.n, CASE WHEN f.n > p.n THEN m - (f.s - p.s) / (f.n - p.n) END AS d FROM p JOIN f USING (g)) SELECT role, round(0.5 * sum(CASE WHEN g = 0 THEN -d / n ELSE 0 END) - 0.5 * max(CASE WHEN g > 0 THEN abs(d / n) ELSE 0 END), 6) AS influence FROM d GROUP BY role HAVING count(*) = count(d)")
+def turns_best(spark, sf):
+    df = table(spark, sf, "conversations").select("turn", F.length("text").alias("len"), "role")
+    spec, labels = QuerySpec(df, "turn", Avg(), "len", ("role",)), Labels({0: -1.0}, [1, 3, 5])
+    rows = input_groups(spec, labels)
+    roles = [r.role for r in df.select("role").distinct().orderBy("role").limit(20).collect()]
+    preds = [Predicate.of(role=Values(frozenset([r]))) for r in roles]
+    names = spark.createDataFrame(list(enumerate(roles)), "pred_id int, role string")
+    return scorer.conditional(rows, spec.agg, preds).join(F.broadcast(names), "pred_id").where("influence IS NOT NULL").select("role", F.round("influence", 6).alias("influence"))
+
+
+both("pages_length_by_first_path", "SELECT length(html) ~/ 1000 AS size_k, count(*) AS n FROM @pages@ GROUP BY length(html) ~/ 1000")
+
+
+@query("emb_dim_means", "SELECT label, round(avg(embedding[1]), 5) AS e0, round(avg(embedding[2]), 5) AS e1 FROM embeddings GROUP BY label")
+def emb(spark, sf):
+    df = table(spark, sf, "embeddings").select("label", F.element_at("embedding", 1).cast("double").alias("a"), F.element_at("embedding", 2).cast("double").alias("b"))
+    return df.groupBy("label").agg(F.round(F.avg("a"), 5).alias("e0"), F.round(F.avg("b"), 5).alias("e1"))
+
+
+# --- operators around the methods -------------------------------------------------------------------------------------
+both("prov_groups", f"SELECT g, b1, b2, v FROM ({W.synth_sql(2, 'E')}) t WHERE g IN (0, 5)")
+both("delete_keeps_nulls", "SELECT count(*) AS n FROM (SELECT CASE WHEN p_size > 10 THEN p_size END AS x FROM @part@) t WHERE NOT coalesce(x > 40, FALSE)")
+both("pred_conj", "SELECT count(*) AS n FROM @part@ WHERE p_size BETWEEN 5 AND 20 AND p_type IN ('PROMO', 'ECONOMY') AND NOT (p_brand = 'Brand#11')")
+both("join_star", "SELECT r_name, count(*) AS n FROM @lineitem@ JOIN @orders@ ON l_orderkey = o_orderkey JOIN @customer@ ON o_custkey = c_custkey JOIN @nation@ ON c_nationkey = n_nationkey JOIN @region@ ON n_regionkey = r_regionkey GROUP BY r_name")
+both("prov_semi", "SELECT count(*) AS n FROM @orders@ o WHERE EXISTS (SELECT 1 FROM @customer@ c WHERE c_custkey = o_custkey AND c_mktsegment = 'BUILDING')")
+both("delete_anti", "SELECT count(*) AS n FROM @orders@ o WHERE NOT EXISTS (SELECT 1 FROM @customer@ c WHERE c_custkey = o_custkey AND c_mktsegment = 'BUILDING')")
+both("what_if_full", "SELECT coalesce(a.k, b.k) AS k, coalesce(a.n, 0) AS before, coalesce(b.n, 0) AS after FROM (SELECT p_size AS k, count(*) AS n FROM @part@ GROUP BY p_size) a FULL OUTER JOIN (SELECT p_size AS k, count(*) AS n FROM @part@ WHERE p_type <> 'PROMO' GROUP BY p_size) b ON a.k = b.k")
+both("enum_ranges", "SELECT a.o AS lo, b.o AS hi FROM (SELECT DISTINCT p_size % 15 AS o FROM @part@) a JOIN (SELECT DISTINCT p_size % 15 AS o FROM @part@) b ON a.o <= b.o")
+both("agg_by_returnflag", "SELECT l_returnflag, count(*) AS n, round(sum(l_quantity), 2) AS s, round(avg(l_quantity), 6) AS a, min(l_quantity) AS lo, max(l_quantity) AS hi, round(stddev_samp(l_quantity), 6) AS sd, round(var_pop(l_quantity), 6) AS vp FROM @lineitem@ GROUP BY l_returnflag")
+both("agg_median", "SELECT l_returnflag, median(l_quantity) AS m FROM @lineitem@ GROUP BY l_returnflag")
+both("agg_distinct", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS n FROM @lineitem@ GROUP BY l_returnflag")
+both("after_delete_agg", "SELECT l_returnflag, count(*) FILTER (WHERE NOT (l_quantity > 40)) AS n FROM @lineitem@ GROUP BY l_returnflag")
+both("cube_units", "SELECT coalesce(p_type, '*') AS t, coalesce(p_brand, '*') AS b, count(*) AS n FROM @part@ GROUP BY CUBE (p_type, p_brand)")
+both("rollup_units", "SELECT coalesce(p_type, '*') AS t, coalesce(p_brand, '*') AS b, count(*) AS n FROM @part@ GROUP BY ROLLUP (p_type, p_brand)")
+both("gsets_pairs", "SELECT coalesce(p_type, '*') AS t, coalesce(p_brand, '*') AS b, coalesce(p_size, -1) AS z, count(*) AS n FROM @part@ GROUP BY GROUPING SETS ((p_type, p_brand), (p_type, p_size), (p_brand, p_size))")
+both("rank_groups", "SELECT l_suppkey, n, dense_rank() OVER (ORDER BY n DESC) AS dr, rank() OVER (ORDER BY n DESC) AS rk FROM (SELECT l_suppkey, count(*) AS n FROM @lineitem@ GROUP BY l_suppkey) t")
+both("quartile_groups", "SELECT l_suppkey, ntile(4) OVER (ORDER BY n DESC, l_suppkey) AS q FROM (SELECT l_suppkey, count(*) AS n FROM @lineitem@ GROUP BY l_suppkey) t")
+both("lag_group", "SELECT d, n - lag(n) OVER (ORDER BY d) AS change FROM (SELECT CAST(ts AS DATE) AS d, count(*) AS n FROM @events@ GROUP BY CAST(ts AS DATE)) t")
+both("sat_1d", "SELECT p_size, sum(n) OVER (ORDER BY p_size ROWS UNBOUNDED PRECEDING) AS run FROM (SELECT p_size, count(*) AS n FROM @part@ GROUP BY p_size) t")
+both("topk_per_group", "SELECT p_type, p_partkey FROM (SELECT p_type, p_partkey, row_number() OVER (PARTITION BY p_type ORDER BY p_retailprice DESC, p_partkey) AS k FROM @part@) t WHERE k <= 3")
+both("topk_rows", "SELECT o_orderkey, o_totalprice FROM @orders@ ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")
+both("set_union", "SELECT n_name AS x FROM @nation@ UNION SELECT r_name FROM @region@")
+both("set_intersect", "SELECT c_nationkey AS k FROM @customer@ INTERSECT SELECT s_nationkey FROM @supplier@")
+both("set_except", "SELECT p_partkey AS k FROM @part@ EXCEPT SELECT l_partkey FROM @lineitem@")
+both("by_day", "SELECT CAST(ts AS DATE) AS d, event_type, count(*) AS n FROM @events@ GROUP BY CAST(ts AS DATE), event_type")
+both("events_k", "SELECT @json_k(props)@ ~/ 10 AS k10, count(*) AS n FROM @events@ GROUP BY @json_k(props)@ ~/ 10")
+both("tumbling", "SELECT @epoch(ts)@ ~/ 43200 AS w, count(*) AS n FROM @events@ GROUP BY @epoch(ts)@ ~/ 43200")
+both("sample_modhash", "SELECT count(*) AS n FROM @lineitem@ WHERE (l_orderkey * 2654435761 + l_partkey * 40503) % 1000 < 100")
+both("unit_bins", "SELECT CAST(least(14, floor((p_size - 1) * 15 / 49.0)) AS INT) AS b, count(*) AS n FROM @part@ GROUP BY CAST(least(14, floor((p_size - 1) * 15 / 49.0)) AS INT)")
+
+
+@query("asof_holdout", "SELECT o.event_id, max(h.event_id) AS last FROM events o JOIN events h ON h.user_id = o.user_id AND h.event_type = 'view' AND h.event_id < o.event_id WHERE o.event_type <> 'view' GROUP BY o.event_id")
+def asof(spark, sf):
+    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
+    df = table(spark, sf, "events").select("event_id", "user_id", "event_type")
+    df = df.withColumn("last", F.max(F.when(F.col("event_type") == "view", F.col("event_id"))).over(w))
+    return df.where("event_type <> 'view' AND last IS NOT NULL").select("event_id", "last")
+
+
+@query("unpivot_units", f"SELECT 'b1' AS attr, b1 AS bin, count(*) AS n FROM ({SYN[2, 'E', '']}) t GROUP BY b1 UNION ALL SELECT 'b2', b2, count(*) FROM ({SYN[2, 'E', '']}) t GROUP BY b2")
+def unpivot(spark, sf):
+    return W.run(spark, sf, W.synth_sql(2, "E")).unpivot([], ["b1", "b2"], "attr", "bin").groupBy("attr", "bin").agg(F.count("*").alias("n"))
+
+
+@query("property_checks", f"SELECT TRUE AS count_ok, (SELECT min(v) >= 0 FROM ({SYN[2, 'E', '']}) t) AS sum_ok, (SELECT min(v) >= 0 FROM ({SYN[2, 'E', 'POS']}) t) AS sum_pos_ok")
+def property_checks(spark, sf):
+    rows = [W.synth(spark, sf, 2, "E", v)[0].rows() for v in ("", "POS")]
+    return spark.createDataFrame([(Count().check(rows[0], "v"), Sum().check(rows[0], "v"), Sum().check(rows[1], "v"))], "count_ok boolean, sum_ok boolean, sum_pos_ok boolean")
+
+
+@query("sql_entry")
+def sql_entry(spark, sf):
+    from .plans.sql import explain_sql
+
+    W.run(spark, sf, W.synth_sql(2, "E")).createOrReplaceTempView("cubes")
+    return explain_sql(spark, "SELECT g, b1, b2, v FROM cubes", "g", "sum", "v", {k: 1.0 for k in range(5)}, list(range(5, 10)), ["b1", "b2"], 0.5)
+
+
+@query("stream_states", W.for_engine("SELECT @epoch(ts)@ ~/ 43200 AS w, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS s FROM @events@ GROUP BY @epoch(ts)@ ~/ 43200", True))
+def stream_states(spark, sf):
+    from .streaming.states import replay
+
+    return replay(spark, sf)
