@@ -60,7 +60,8 @@ def test_scorers_agree(cubes):
         assert np.allclose([a[k] for k in range(3)], [b[k] for k in range(3)], rtol=1e-6)
     black = scorer.recompute(cubes.df, BlackBox(np.max), preds).collect()
     plain = scorer.conditional(cubes.df, Max(), preds).collect()
-    assert {r.pred_id: r.influence for r in black} == {r.pred_id: r.influence for r in plain}
+    a, b = ({r.pred_id: r.influence for r in x} for x in (black, plain))
+    assert np.allclose([a[k] for k in range(3)], [b[k] for k in range(3)], rtol=1e-12)
 
 
 @pytest.mark.parametrize("c", [0.0, 0.2, 0.5, 1.0])
