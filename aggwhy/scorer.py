@@ -7,6 +7,7 @@ once and scores any number of unit-aligned predicates without reading rows again
 
 from __future__ import annotations
 
+import bisect
 import itertools
 
 import numpy as np
@@ -18,6 +19,7 @@ from .model import Interval, Predicate, Values
 
 BATCH = 100  # predicates of one scan: keeps generated methods small
 MOST_CELLS = 2_000_000  # cells that the driver holds; beyond it, score by scans
+MOST_GRID = 8_000_000  # entries of one table of prefix sums; beyond it, predicates are scored from the cells by masks
 
 
 def influence_column(before: Column, after: Column, v: Column, n: Column, c: float) -> Column:
@@ -163,16 +165,100 @@ class Cells:
         self.full = {p: np.bincount(self.g, x, n) for p, x in self.part.items()}
         self.before = agg.number(self.full)
         self.scored = 0
+        self._masks: dict = {}
+        self._sums = self._prefix_sums()
+
+    def _prefix_sums(self) -> dict[str, np.ndarray] | None:
+        """Sums of every box from the origin, group last; None if the dense grid is too large."""
+        shape = (*(len(self.domain[a]) for a in self.dims), len(self.groups))
+        if not self.dims or np.prod([x + 1 for x in shape], dtype=float) > MOST_GRID:
+            return None
+        at = np.ravel_multi_index((*(self.code[a] for a in self.dims), self.g), shape)
+        out = {}
+        for p, x in {**self.part, "rows": self.rows}.items():
+            t = np.bincount(at, x, int(np.prod(shape))).reshape(shape)
+            for ax in range(len(self.dims)):
+                t = np.cumsum(t, axis=ax)
+            out[p] = np.pad(t, [(1, 0)] * len(self.dims) + [(0, 0)]).reshape(-1, shape[-1])
+        return out
+
+    def box(self, pred: Predicate) -> tuple[list[int], list[int]] | None:
+        """Unit numbers (first, past the last) of each dimension; None for a set of several values."""
+        lo, hi = [], []
+        by = pred.by
+        for a in self.dims:
+            d, q = self.domain[a], by.get(a)
+            if q is None:
+                first, last = 0, len(d)
+            elif isinstance(q, Interval):
+                first, last = bisect.bisect_left(d, q.lo), (bisect.bisect_right if q.closed else bisect.bisect_left)(d, q.hi)
+            elif len(q.items) == 1:
+                (x,) = q.items
+                first = bisect.bisect_left(d, x)
+                last = bisect.bisect_right(d, x)
+            else:
+                return None
+            lo.append(first)
+            hi.append(max(first, last))
+        return lo, hi
+
+    def box_sums(self, lo: np.ndarray, hi: np.ndarray) -> dict[str, np.ndarray]:
+        """The state of each box (rows of lo, hi) and group: signed sums over the corners."""
+        size = [len(self.domain[a]) + 1 for a in self.dims]
+        out = {p: np.zeros((len(lo), len(self.groups))) for p in self._sums}
+        for corner in itertools.product((0, 1), repeat=len(self.dims)):
+            at = np.ravel_multi_index([hi[:, k] if up else lo[:, k] for k, up in enumerate(corner)], size)
+            sign = 1.0 if (len(self.dims) - sum(corner)) % 2 == 0 else -1.0
+            for p, t in self._sums.items():
+                out[p] += sign * t[at]
+        return out
+
+    def score_boxes(self, lo: np.ndarray, hi: np.ndarray, c: float, holdouts: bool = True) -> np.ndarray:
+        """Influences of many boxes of unit numbers at once."""
+        self.scored += len(lo)
+        out = np.empty(len(lo))
+        for at in range(0, len(lo), 8192):
+            gone = self.box_sums(lo[at : at + 8192], hi[at : at + 8192])
+            n = gone.pop("rows")
+            delta = (self.before - self.agg.number({p: self.full[p] - x for p, x in gone.items()})) * self.v
+            inf = np.where(n > 0, delta / np.maximum(n, 1) ** c, 0.0)
+            pen = np.abs(inf[:, ~self.is_out]).max(1, initial=0.0) if holdouts else 0.0
+            one = self.lam * inf[:, self.is_out].sum(1) / self.is_out.sum() - (1 - self.lam) * pen
+            out[at : at + 8192] = np.where(np.isnan(inf).any(1), -np.inf, one)
+        return out
+
+    def score_many(self, preds: list[Predicate], c: float, holdouts: bool = True) -> np.ndarray:
+        boxes = [self.box(p) for p in preds] if self._sums else [None]
+        if not preds or any(b is None for b in boxes):
+            return np.array([self.score(p, c, holdouts) for p in preds])
+        return self.score_boxes(np.array([b[0] for b in boxes]), np.array([b[1] for b in boxes]), c, holdouts)
+
+    def occupied(self, preds: list[Predicate]) -> np.ndarray:
+        """Does a predicate match a row?"""
+        boxes = [self.box(p) for p in preds] if self._sums else [None]
+        if any(b is None for b in boxes):
+            return np.array([self.mask(p).any() for p in preds])
+        parts = [self.box_sums(np.array([b[0] for b in boxes[k : k + 8192]]), np.array([b[1] for b in boxes[k : k + 8192]]))["rows"].any(1) for k in range(0, len(boxes), 8192)]
+        return np.concatenate(parts) if parts else np.zeros(0, bool)
 
     def mask(self, pred: Predicate) -> np.ndarray:
         out = np.ones(len(self.g), bool)
-        for a, c in pred.clauses:
-            ok = np.array([c.lo <= x <= c.hi if isinstance(c, Interval) else x in c.items for x in self.domain[a]])
-            out &= ok[self.code[a]]
+        for key in pred.clauses:
+            if key not in self._masks:
+                a, c = key
+                if (len(self._masks) + 1) * len(self.g) > 200_000_000:
+                    self._masks.clear()
+                ok = np.array([(c.lo <= x < c.hi or (c.closed and x == c.hi)) if isinstance(c, Interval) else x in c.items for x in self.domain[a]])
+                self._masks[key] = ok[self.code[a]]
+            out &= self._masks[key]
         return out
 
     def per_group(self, pred: Predicate) -> tuple[np.ndarray, np.ndarray]:
         """(directed change, rows removed) of each group."""
+        if self._sums and (b := self.box(pred)):
+            gone = {p: x[0] for p, x in self.box_sums(np.array([b[0]]), np.array([b[1]])).items()}
+            n = gone.pop("rows")
+            return (self.before - self.agg.number({p: self.full[p] - gone[p] for p in gone})) * self.v, n
         m = self.mask(pred)
         n = np.bincount(self.g[m], self.rows[m], len(self.groups))
         gone = {p: np.bincount(self.g[m], x[m], len(self.groups)) for p, x in self.part.items()}

@@ -170,6 +170,76 @@ def merge(preds: list[Predicate], score, steps: dict | None = None, quartile: fl
     return rank(out, len(out))
 
 
+def merge_boxes(lo: np.ndarray, hi: np.ndarray, score, step: float = 0.0, quartile: float | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The same greedy over boxes held as arrays (one row each, over the same attributes): the neighbours of one step are
+    scored in one call. Returns the given boxes and the grown ones with their scores."""
+    s = score(lo, hi)
+    order = np.lexsort((*hi.T[::-1], *lo.T[::-1], -s))
+    order = order[s[order] > -np.inf]
+    lo, hi, s = lo[order], hi[order], s[order]
+    count = len(s)
+    if not count:
+        return lo, hi, s
+    bar = np.quantile(s, quartile) if quartile else -np.inf
+    grown_lo, grown_hi, grown_s = np.empty_like(lo), np.empty_like(hi), np.empty(count)
+    made = 0
+    for k in range(count):
+        if s[k] < bar:
+            break
+        gl, gh = grown_lo[:made], grown_hi[:made]
+        if ((gl <= lo[k]).all(1) & (gh >= hi[k]).all(1) & (grown_s[:made] >= s[k])).any():
+            continue
+        over = (lo[:k] <= lo[k]).all(1) & (hi[:k] >= hi[k]).all(1) & ((lo[:k] < lo[k]) | (hi[:k] > hi[k])).any(1)
+        if over.any():
+            continue
+        cl, ch, cs = lo[k], hi[k], s[k]
+        while True:
+            near = (lo <= ch + step).all(1) & (hi >= cl - step).all(1) & ~((lo >= cl).all(1) & (hi <= ch).all(1))
+            if not near.any():
+                break
+            both = np.unique(np.hstack([np.minimum(lo[near], cl), np.maximum(hi[near], ch)]), axis=0)
+            nl, nh = np.hsplit(both, 2)
+            got = score(nl, nh)
+            i = int(np.argmax(got))
+            if got[i] <= cs:
+                break
+            cl, ch, cs = nl[i], nh[i], got[i]
+        grown_lo[made], grown_hi[made], grown_s[made] = cl, ch, cs
+        made += 1
+    return np.vstack([lo, grown_lo[:made]]), np.vstack([hi, grown_hi[:made]]), np.concatenate([s, grown_s[:made]])
+
+
+def merge_units(cells: Cells, preds: list[Predicate], c: float, quartile: float | None = None, top: int = 1000) -> list[Found]:
+    """merge() over unit-aligned predicates: by arrays where all clauses are ranges, else one by one. The best `top`."""
+    found, slow = [], []
+    by_attrs: dict[tuple, list[Predicate]] = {}
+    for p in preds:
+        if cells._sums and all(isinstance(q, Interval) for _, q in p.clauses):
+            by_attrs.setdefault(tuple(a for a, _ in p.clauses), []).append(p)
+        else:
+            slow.append(p)
+    for attrs, own in by_attrs.items():
+        where = [cells.dims.index(a) for a in attrs]
+        domain = [np.array(cells.domain[a]) for a in attrs]
+        size = np.array([len(cells.domain[a]) for a in cells.dims])
+
+        def score(lo, hi, where=where, domain=domain, size=size):
+            first, past = np.zeros((len(lo), len(size)), int), np.tile(size, (len(lo), 1))
+            for k, w in enumerate(where):
+                first[:, w], past[:, w] = np.searchsorted(domain[k], lo[:, k], "left"), np.searchsorted(domain[k], hi[:, k], "right")
+            return cells.score_boxes(first, past, c)
+
+        lo = np.array([[q.lo for _, q in p.clauses] for p in own], float)
+        hi = np.array([[q.hi for _, q in p.clauses] for p in own], float)
+        lo, hi, s = merge_boxes(lo, hi, score, 1.0, quartile)
+        for k in np.argsort(-s, kind="stable")[:top]:
+            ends = [(int(x), int(y)) if x == int(x) and y == int(y) else (float(x), float(y)) for x, y in zip(lo[k], hi[k], strict=True)]
+            found.append(Found(Predicate.of(**{a: Interval(*e) for a, e in zip(attrs, ends, strict=True)}), float(s[k])))
+    if slow:
+        found += merge(slow, lambda p: cells.score(p, c), {a: 1.0 for a in cells.dims}, quartile)
+    return rank(found, top)
+
+
 def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most: int = 20000) -> tuple[Found | None, int]:
     """Subdivides the boxes inside start: a node holds, for each attribute, ranges of the low and the high end; its bound
     is that of its largest box. Exact for a non-negative additive change and v = +1."""
@@ -220,7 +290,7 @@ def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most:
     return best, seen
 
 
-def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10, seeds: list[Predicate] = (), refine: bool = True) -> Explained:
+def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10, seeds: list[Predicate] = (), refine: bool = True, quartile: float | None = None) -> Explained:
     """Level by level: units of one attribute, their intersections, and so on. Each level is merged; the search ends when
     a level brings nothing better. prune: safe drops units of which no sub-box can beat the best (needs a non-negative
     change), paper drops units whose outlier-only influence is below the best merged one, off drops none."""
@@ -230,18 +300,16 @@ def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10,
     found: list[Found] = [best] if seeds else []
     made = cut = 0
     additive = bool((cells.top >= 0).all() and (cells.v[cells.is_out] > 0).all()) and cells.agg.name in {"sum", "count"}
-    steps = {a: 1.0 for a in cells.dims}
     for depth in range(1, len(cells.dims) + 1):
         live = []
         made += len(level)
-        for p in level:
-            d, n = cells.per_group(p)
-            if not n.any():
-                continue
-            if prune == "paper" and best.influence > -math.inf and depth > 1 and cells.score(p, c, holdouts=False) < best.influence:
+        weak = prune == "paper" and best.influence > -math.inf and depth > 1
+        alone = cells.score_many(level, c, holdouts=False) if weak else itertools.repeat(math.inf)
+        for p, has, own in zip(level, cells.occupied(level), alone):
+            if has and own < best.influence:
                 cut += 1
-                continue
-            live.append(p)
+            elif has:
+                live.append(p)
         if prune == "safe" and additive and depth > 1 and best.influence > -math.inf:
             hulls: dict[tuple, Predicate] = {}
             for p in live:
@@ -250,7 +318,7 @@ def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10,
             dead = {k for k, h in hulls.items() if cells.bound(h, c) < best.influence}
             cut += sum(tuple(a for a, _ in p.clauses) in dead for p in live)
             live = [p for p in live if tuple(a for a, _ in p.clauses) not in dead]
-        merged = merge(live, lambda p: cells.score(p, c), steps)
+        merged = merge_units(cells, live, c, quartile)
         better = [f for f in merged if f.influence > best.influence]
         found += merged[: 4 * top]
         if not better:

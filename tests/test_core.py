@@ -143,3 +143,16 @@ def test_against_sql(spark, name):
     want = con.sql(catalog.ORACLES[name]).df()[cols]
     a, b = (x[cols].astype(str).map(lambda v: str(float(v)) if v.replace(".", "").replace("-", "").isdigit() else v).sort_values(cols).values.tolist() for x in (got, want))
     assert a == b
+
+
+def test_box_sums_equal_masks(spark):
+    rows = [(g, "outlier" if g < 2 else "holdout", 1.0, (a * 7 + b * 3 + g) % 11, a, b) for g in range(4) for a in range(4) for b in range(5) if (a + b + g) % 3]
+    cells = scorer.Cells(spark.createDataFrame(rows, "g int, label string, v double, val int, a int, b int"), Sum(), ["a", "b"])
+    preds = [Predicate.of(a=Interval(1, 2)), Predicate.of(a=Interval(0, 1), b=Interval(2, 4)), Predicate.of(b=Interval(9, 9)), Predicate()]
+    fast, has = cells.score_many(preds, 0.5), cells.occupied(preds)
+    one_by_one = search.merge([p for a in ("a", "b") for p in cells.units(a)], lambda p: cells.score(p, 0.5), {"a": 1.0, "b": 1.0})
+    grown = search.merge_units(cells, [p for a in ("a", "b") for p in cells.units(a)], 0.5)
+    assert grown[0].influence == pytest.approx(one_by_one[0].influence)
+    cells._sums = None
+    assert fast == pytest.approx(cells.score_many(preds, 0.5))
+    assert has.tolist() == cells.occupied(preds).tolist() == [True, True, False, True]
