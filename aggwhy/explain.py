@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from .aggregates import choose_partitioner
 from .model import Interval, Labels, QuerySpec, input_groups
 from .scorer import Cells, conditional, group_states, tuple_influence
-from .search import Explained, Found, anytime, bottom_up, combine, exhaustive, grow, leaf_stats, merge, proxy_merge, rank
+from .search import Explained, Found, anytime, bottom_up, combine, exhaustive, grow, leaf_stats, merge, merge_leaves, proxy_merge, rank
 
 
 def explain(spec: QuerySpec, labels: Labels, dims: list[str], method: str = "auto", c: float = 1.0, lam: float = 0.5, session: Session | None = None, **options) -> Explained:
@@ -72,7 +72,7 @@ class Session:
             loud = [x.pred for x in leaf_stats(hold, side) if any(abs(s[1]) > 0.5 * top for s in x.stats.values())] if side else []
             cells = [p for p, _ in combine(out, loud)]
             parts = leaf_stats(rows, cells)
-            states = {r.g: (r.label, {"n": r.rows, "s": float(getattr(r, "f_s", 0) or 0), "q": float(getattr(r, "f_q", 0) or 0)}) for r in group_states(self.df, self.spec.agg).collect()}
+            states = {r.g: (r.label, {"n": r.rows, "s": float(getattr(r, "f_s", 0) or 0), "q": float(getattr(r, "f_q", 0) or 0)}, r.v) for r in group_states(self.df, self.spec.agg).collect()}
             self._tree = (parts, domain, states)
             rows.unpersist()
         return self._tree
@@ -81,9 +81,9 @@ class Session:
         start = time.time()
         parts, domain, states = self._partitions(epsilon, **options)
         agg = self.spec.agg
-        if set(agg.parts) <= {"n", "s"}:
+        if parts and set(agg.parts) <= {"n", "s"}:
             score = proxy_merge(parts, domain, states, agg, c, self.lam, density)
-            found = merge([x.pred for x in parts], score, {a: 1e-9 for a in domain}, quartile)[: 8 * top]
+            found = merge_leaves(parts, score, {a: ends[1] for a, ends in domain.items()}, quartile, 8 * top)
         else:
             found = [Found(x.pred, float(np.mean([s[1] for s in x.stats.values()]))) for x in parts if x.stats]
             found = sorted(found, key=lambda f: -f.influence)

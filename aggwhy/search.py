@@ -10,6 +10,7 @@ import itertools
 import math
 import time
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -383,6 +384,19 @@ class Leaf:
     stats: dict  # group -> (rows, mean influence, largest influence, value nearest the mean)
 
 
+def double_array(xs) -> str:
+    """A constant array; it is folded once, so its length does not lengthen the generated code."""
+    return "array(" + ", ".join(f"{float(x)!r}D" for x in xs) + ")"
+
+
+def route(splits: dict[int, tuple[str, float, int, int]], live: set[int], at: int = 0) -> str:
+    """The split tree as nested conditions: a row is compared once a level, not once a node. NULL in finished nodes."""
+    if at not in splits:
+        return str(at) if at in live else "CAST(NULL AS INT)"
+    a, cut, left, right = splits[at]
+    return f"IF({a} < {float(cut)!r}D, {route(splits, live, left)}, {route(splits, live, right)})"
+
+
 def grow(rows: DataFrame, dims: list[str], domain: dict[str, tuple[float, float]], tau=(0.05, 0.25, 0.5), min_rows: int = 10, max_depth: int = 12, max_bins: int = 32, sync: str = "max", epsilon: float | None = None) -> list[Leaf]:
     """A regression tree over `inf`, one split for all groups at a time. rows: g, val, inf and numeric or discrete dims.
     Each level is one aggregation by (node, group, attribute, bin); only the split table comes to the driver.
@@ -394,20 +408,19 @@ def grow(rows: DataFrame, dims: list[str], domain: dict[str, tuple[float, float]
         return []
     nodes: dict[int, Predicate] = {0: Predicate.of(**{a: Interval(*domain[a]) for a in dims})}
     live, done, depth = {0}, [], 0
+    splits: dict[int, tuple[str, float, int, int]] = {}
+    known = reduce(lambda x, y: x & y, [F.col(a).isNotNull() for a in dims])
     while live and depth < max_depth:
         depth += 1
-        node = F.lit(None).cast("int")
-        for k in sorted(live):
-            node = F.when(nodes[k].to_column(), F.lit(k)).otherwise(node)
-        tagged = rows.withColumn("node", node).where("node IS NOT NULL")
+        tagged = rows.where(known).withColumn("node", F.expr(route(splits, live))).where("node IS NOT NULL")
+        at = {k: i + 1 for i, k in enumerate(sorted(live))}
         cols = []
         for a in dims:
-            bin_ = F.lit(None).cast("int")
-            for k in sorted(live):
-                q = nodes[k].by[a]
-                width = (q.hi - q.lo) / max_bins or 1.0
-                bin_ = F.when(F.col("node") == k, F.least(F.lit(max_bins - 1), F.floor((F.col(a) - F.lit(q.lo)) / F.lit(width)).cast("int"))).otherwise(bin_)
-            cols.append(F.struct(F.lit(a).alias("attr"), bin_.alias("bin")))
+            ends = [nodes[k].by[a] for k in at]
+            low_ = F.expr(f"element_at({double_array(q.lo for q in ends)}, slot)")
+            width = F.expr(f"element_at({double_array((q.hi - q.lo) / max_bins or 1.0 for q in ends)}, slot)")
+            cols.append(F.struct(F.lit(a).alias("attr"), F.least(F.lit(max_bins - 1), F.floor((F.col(a) - low_) / width).cast("int")).alias("bin")))
+        tagged = tagged.withColumn("slot", F.expr(f"element_at(array({', '.join(str(at.get(k, 0)) for k in range(len(nodes)))}), node + 1)"))
         long = tagged.select("node", ("g" if sync == "max" else F.lit(0).alias("g")), "inf", F.explode(F.array(*cols)).alias("x")).select("node", "g", "inf", "x.*")
         hist = long.groupBy("node", "g", "attr", "bin").agg(F.count("*").alias("n"), F.sum("inf").alias("s"), F.sum(F.col("inf") * F.col("inf")).alias("q"), F.max("inf").alias("m")).toPandas()
         nxt = set()
@@ -423,9 +436,10 @@ def grow(rows: DataFrame, dims: list[str], domain: dict[str, tuple[float, float]
             if cut is None:
                 done.append(nodes[k])
                 continue
-            a, at = cut
+            a, at_ = cut
             q = nodes[k].by[a]
-            for half in (Interval(q.lo, at, False), Interval(at, q.hi, q.closed)):
+            splits[k] = (a, at_, len(nodes), len(nodes) + 1)
+            for half in (Interval(q.lo, at_, False), Interval(at_, q.hi, q.closed)):
                 i = len(nodes)
                 nodes[i] = Predicate.of(**{**nodes[k].by, a: half})
                 nxt.add(i)
@@ -479,33 +493,54 @@ def combine(out: list[Predicate], hold: list[Predicate]) -> list[tuple[Predicate
 
 
 def proxy_merge(parts: list[Leaf], boxes: dict[str, tuple[float, float]], states, agg, c: float, lam: float, density: str = "own"):
-    """Scores a merge of tree cells without reading rows: each cell that meets the box counts with its rows in the share
-    of its volume ('own'), or as printed with the merged volume ('printed')."""
-
-    def score(pred: Predicate) -> float:
-        inf_out, inf_hold = [], [0.0]
-        for g, (label, full) in states.items():
-            n, s = 0.0, 0.0
-            for leaf in parts:
-                both = leaf.pred.intersect(pred)
-                if both is None or g not in leaf.stats:
-                    continue
-                base = leaf.pred if density == "own" or not pred.contains(leaf.pred) else pred
-                share = both.volume(boxes, 10**6) / max(base.volume(boxes, 10**6), 1e-12)
-                rows, _, _, near = leaf.stats[g]
-                n += rows * min(1.0, share)
-                s += rows * min(1.0, share) * near
-            x = {"n": np.array(float(full["n"])), "s": np.array(float(full["s"]))}
-            before = float(agg.number({p: x[p] for p in agg.parts}))
-            left = {"n": x["n"] - n, "s": x["s"] - s}
-            after = float(agg.number({p: left[p] for p in agg.parts}))
-            inf = (before - after) / n**c if n > 0 else 0.0
-            (inf_out if label == "outlier" else inf_hold).append(inf)
-        return lam * sum(inf_out) / max(1, len(inf_out)) - (1 - lam) * max(abs(x) for x in inf_hold)
+    """A function of boxes (rows of lo, hi over the sorted attributes) that scores a merge of tree cells without reading
+    rows: each cell that meets the box counts with its rows in the share of its volume ('own'), or as printed with the
+    merged volume ('printed'). A cell stands for copies of its row nearest the mean influence."""
+    dims, groups = sorted(boxes), list(states)
+    low = np.array([[x.pred.by[a].lo for a in dims] for x in parts])
+    high = np.array([[x.pred.by[a].hi for a in dims] for x in parts])
+    span = np.array([boxes[a][1] - boxes[a][0] or 1.0 for a in dims])
+    rows = np.array([[x.stats[g][0] if g in x.stats else 0 for g in groups] for x in parts], float)
+    near = np.array([[x.stats[g][3] if g in x.stats else 0 for g in groups] for x in parts], float)
+    full = {p: np.array([float(states[g][1][p]) for g in groups]) for p in ("n", "s", "q")}
+    out = np.array([states[g][0] == "outlier" for g in groups])
+    before = agg.number({p: full[p] for p in agg.parts})
+
+    def width(x):
+        return np.maximum(x / span, 1e-6).prod(-1)
+
+    own = width(high - low)
+
+    def score(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        done = []
+        for a in range(0, len(lo), 256):
+            l, h = lo[a : a + 256, None, :], hi[a : a + 256, None, :]
+            side = np.minimum(high, h) - np.maximum(low, l)
+            meets = ((side > 0) | ((side == 0) & (low == high))).all(-1)
+            base = own if density == "own" else np.where(((low >= l) & (high <= h)).all(-1), width(h - l), own)
+            share = np.where(meets, np.minimum(1.0, width(np.maximum(side, 0)) / base), 0.0)
+            gone = {"n": share @ rows, "s": share @ (rows * near), "q": share @ (rows * near * near)}
+            with np.errstate(all="ignore"):
+                after = agg.number({p: full[p] - gone[p] for p in agg.parts})
+                inf = np.where(gone["n"] > 0, (before - after) * direction / gone["n"] ** c, 0.0)
+            inf = np.nan_to_num(inf, nan=-1e300)
+            done.append(lam * inf[:, out].mean(1) - (1 - lam) * np.abs(inf[:, ~out]).max(1, initial=0.0))
+        return np.concatenate(done) if done else np.zeros(0)
 
+    direction = np.array([states[g][2] for g in groups])
     return score
 
 
+def merge_leaves(parts: list[Leaf], score, closed_at: dict[str, float], quartile: float | None, top: int) -> list[Found]:
+    """Greedy merging of tree cells by arrays; an end is closed where it is the end of the domain."""
+    dims = sorted(closed_at)
+    lo = np.array([[x.pred.by[a].lo for a in dims] for x in parts], float)
+    hi = np.array([[x.pred.by[a].hi for a in dims] for x in parts], float)
+    lo, hi, s = merge_boxes(lo, hi, score, 1e-9, quartile)
+    best = np.argsort(-s, kind="stable")[: 4 * top]
+    return rank([Found(Predicate.of(**{a: Interval(float(x), float(y), bool(y == closed_at[a])) for a, x, y in zip(dims, lo[k], hi[k], strict=True)}), float(s[k])) for k in best], top)
+
+
 def leaf_stats(rows: DataFrame, leaves: list[Predicate]) -> list[Leaf]:
     """Rows, mean influence, largest influence and the value nearest the mean, of each leaf and group: one scan for the
     counts and means, one for the nearest rows."""
