@@ -27,6 +27,7 @@ from . import kernel as K
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 UNKNOWN = 10.0  # below the least score, for a character in bytes
+STEP_CELLS = 1 << 18  # entries of the matrices that go through the trie together
 
 
 @dataclass
@@ -115,7 +116,7 @@ def _double_array(children: list[dict[int, int]], ends: list[int]) -> tuple[np.n
         used[at + k] = True
         check[at + k] = state
         todo.extend((children[node][b], at + b) for b in kids)
-    return base, check, piece
+    return base.astype(np.int32), check.astype(np.int32), piece.astype(np.int32)
 
 
 def _char_length(lead: np.ndarray) -> np.ndarray:
@@ -213,10 +214,10 @@ def encode(v: Vocabulary, t: K.Texts) -> tuple[np.ndarray, np.ndarray]:
     while at < len(order):
         longest = max(8, int(lens[order[at]]))
         width = 8 if longest == 8 else -(-longest * 5 // 4)
-        to = min(int(np.searchsorted(lens[order], width, "right")), at + max(1, (4 << 20) // width))
+        to = min(int(np.searchsorted(lens[order], width, "right")), at + max(1, STEP_CELLS // width))
         own = order[at:to]
         grid = np.minimum(s[own][:, None] + np.arange(int(lens[own].max())), len(data) - 1)
-        units = np.where(np.arange(grid.shape[1]) < lens[own][:, None], data[grid], 0)
+        units = np.where(np.arange(grid.shape[1]) < lens[own][:, None], data[grid], np.uint8(0))
         ids, n = viterbi(v, units, lens[own])
         counts[own] = n
         pieces.append((own, ids))
@@ -257,7 +258,7 @@ def tokenize(docs: DataFrame, path: str = MODEL) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            for rows, t in K.blocks(b.column("text"), 4 * K.CHUNK_BYTES):
+            for rows, t in K.blocks(b.column("text"), K.CHUNK_BYTES):
                 ids, offs = encode(vocab, t)
                 back = decode(vocab, ids, offs)
                 same = _same(t, back)
