@@ -316,6 +316,7 @@ for _c in (0, 0.5, 1):
     def exp_best(spark, sf, c=_c):
         spec, labels = W.spending(spark, sf)
         attrs = ["l_returnflag", "l_linestatus", "p_type"]
+        labels = labels.without_empty_holdouts(spec)  # small tables lack some of the fixed weeks
         best = Session(spec, labels, attrs).explain(c, "exhaustive", max_values=1).ranked[0]
         row = [next(iter(best.pred.by[a].items)) if a in best.pred.by else "*" for a in attrs]
         return spark.createDataFrame([(*row, best.influence)], "l_returnflag string, l_linestatus string, p_type string, influence double").withColumn("influence", F.round("influence", 2))

@@ -180,6 +180,11 @@ class Labels:
         rows = [(k, "outlier", float(v)) for k, v in self.outliers.items()] + [(k, "holdout", 1.0) for k in self.holdouts]
         return spec.source.sparkSession.createDataFrame(rows, f"g {kind}, label string, v double")
 
+    def without_empty_holdouts(self, spec: QuerySpec) -> Labels:
+        """Hold-outs that have no result leave; an outlier without one still fails validation."""
+        kept = {r.g for r in self.frame(spec).where("label = 'holdout'").join(spec.result().select("g"), "g", "left_semi").collect()}
+        return Labels(self.outliers, [k for k in self.holdouts if k in kept])
+
     def validate(self, spec: QuerySpec) -> None:
         if set(self.outliers) & set(self.holdouts):
             raise ValueError("a result is labelled both outlier and hold-out")
