@@ -18,6 +18,7 @@ class Aggregate:
     removable = True
     independent = True
     parts: tuple[str, ...] = ("n", "s")
+    width = 1  # over 1: a result is an array of so many numbers
 
     def state(self, value: str, when: Column | None = None, prefix: str = "") -> list[Column]:
         v = F.col(value)
@@ -132,6 +133,10 @@ def Median() -> Recomputed:
     return Recomputed("median", "median({v})")
 
 
+def Mode() -> Recomputed:
+    """The most frequent value, the smallest one among equals."""
+    return Recomputed("mode", "mode() WITHIN GROUP (ORDER BY {v})")
+
 
 class Ratio(Aggregate):
     """sum(value) / sum(weight): composed of sums, so removable."""
@@ -149,6 +154,22 @@ class Ratio(Aggregate):
         return F.when(x["w"] != 0, x["s"].cast("double") / x["w"])
 
 
+class Vector(Aggregate):
+    """Several aggregates of one value as one array. Its parts are those of its members, each kept once; an error vector
+    has one number for each member. Boxes of it are scored by scans (conditional, recompute, sampled), not from cells."""
+
+    def __init__(self, members: list[Aggregate]):
+        if not all(m.removable and {*m.parts} <= {"n", "s", "q"} for m in members):
+            raise ValueError("a vector takes counts, sums, averages, variances and deviations of one value")
+        self.members, self.width = members, len(members)
+        self.name = "[" + ", ".join(m.name for m in members) + "]"
+        self.parts = tuple(p for p in ("n", "s", "q") if any(p in m.parts for m in members))
+        self.independent = all(m.independent for m in members)
+
+    def formula(self, x):
+        return F.array(*(m.formula(x) for m in self.members))
+
+
 @dataclass
 class BlackBox(Aggregate):
     """Any function of the values of a group; each predicate runs it again (grouped Pandas)."""
@@ -159,7 +180,7 @@ class BlackBox(Aggregate):
     parts = ()
 
 
-REGISTRY: dict[str, Callable[..., Aggregate]] = {"count": Count, "sum": Sum, "avg": Avg, "stddev": Stddev, "variance": Variance, "max": Max, "min": Min, "median": Median}
+REGISTRY: dict[str, Callable[..., Aggregate]] = {"count": Count, "sum": Sum, "avg": Avg, "stddev": Stddev, "variance": Variance, "max": Max, "min": Min, "median": Median, "mode": Mode}
 
 
 def register_aggregate(name: str, make: Callable[..., Aggregate]) -> None:

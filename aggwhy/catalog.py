@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from . import baselines, dims, scorer, search
 from . import workloads as W
-from .aggregates import Avg, BlackBox, Count, Max, Median, Stddev, Sum
+from .aggregates import Avg, BlackBox, Count, Max, Median, Mode, Stddev, Sum, Vector
 from .explain import Session
 from .model import Interval, Labels, Predicate, QuerySpec, Values, input_groups
 
@@ -189,6 +189,34 @@ for _agg, _duck in ((Median, "median(v)"), (Max, "max(v)")):
         return scorer.conditional(input_groups(spec, labels), agg(), [BOX]).select(F.round("influence", 6).alias("influence"))
 
 
+HIT = f"SELECT *, b1 BETWEEN 3 AND 9 AND b2 BETWEEN 4 AND 10 AS hit FROM ({SYN[2, 'E', '']}) x"
+MEAN_AND_WORST = "SELECT round(0.5 * sum(CASE WHEN g < 5 THEN o ELSE 0 END) / 5 - 0.5 * max(CASE WHEN g >= 5 THEN h ELSE 0 END), 4) AS influence FROM f"
+
+
+@query("syn2_score_mode", f"""WITH t AS (SELECT g, hit, floor(v / 10000.0) AS v FROM ({HIT}) y), k AS (SELECT g, v, count(*) AS n, count(*) FILTER (NOT hit) AS left_n FROM t GROUP BY g, v),
+    m AS (SELECT g, first(v ORDER BY n DESC, v) - first(v ORDER BY left_n DESC, v) AS d, sum(n - left_n) AS n FROM k GROUP BY g), f AS (SELECT g, d / n AS o, abs(d / n) AS h FROM m) {MEAN_AND_WORST}""")
+def score_mode(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    rows = input_groups(spec, labels).withColumn("val", F.floor(F.col("val") / 10000.0))
+    return scorer.conditional(rows, Mode(), [BOX]).select(F.round("influence", 4).alias("influence"))
+
+
+@query("syn2_score_vector", f"""WITH t AS ({HIT}), m AS (SELECT g, avg(v) - avg(v) FILTER (NOT hit) AS a, stddev_samp(v) - stddev_samp(v) FILTER (NOT hit) AS b, count(*) FILTER (hit) AS n FROM t GROUP BY g),
+    f AS (SELECT g, (0.6 * a + 0.8 * b) / sqrt(n) AS o, sqrt(a * a + b * b) / sqrt(n) AS h FROM m) {MEAN_AND_WORST}""")
+def score_vector(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    spec = QuerySpec(spec.source, spec.group_by, Vector([Avg(), Stddev()]), spec.value, spec.dims)
+    labels = Labels({k: (3.0, 4.0) for k in labels.outliers}, labels.holdouts)
+    return scorer.conditional(input_groups(spec, labels), spec.agg, [BOX], c=0.5).select(F.round("influence", 4).alias("influence"))
+
+
+@query("syn2_score_sampled", f"WITH t AS ({HIT}), m AS (SELECT g, coalesce(4 * sum(v) FILTER (hit), 0) AS d, 4 * count(*) FILTER (hit) AS n FROM t WHERE v % 4 = 0 GROUP BY g), f AS (SELECT g, CASE WHEN n > 0 THEN d / sqrt(n) ELSE 0 END AS o, abs(o) AS h FROM m) {MEAN_AND_WORST}")
+def score_sampled(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    rows = input_groups(spec, labels)
+    return scorer.sampled(rows.where("val % 4 = 0"), scorer.group_states(rows, spec.agg), spec.agg, [BOX], 0.25, c=0.5).select(F.round("influence", 4).alias("influence"))
+
+
 @query("syn2_responsible_prefix", f"WITH t AS (SELECT g, v, row_number() OVER (PARTITION BY g ORDER BY v DESC, m1, m2) AS rank, sum(v) OVER (PARTITION BY g ORDER BY v DESC, m1, m2 ROWS UNBOUNDED PRECEDING) AS s FROM ({SYN[2, 'E', '']}) x WHERE g < 5) SELECT g, max(round(s / pow(rank, 0.5), 4)) AS best FROM t GROUP BY g")
 def responsible(spark, sf):
     spec, labels = W.synth(spark, sf, units=False)

@@ -177,9 +177,21 @@ class Labels:
 
     def frame(self, spec: QuerySpec) -> DataFrame:
         kind = spec.source.schema[spec.group_by].dataType.simpleString()
+        if spec.agg.width > 1:
+            rows = [(k, "outlier", self._unit(v, spec.agg.width)) for k, v in self.outliers.items()] + [(k, "holdout", None) for k in self.holdouts]
+            return spec.source.sparkSession.createDataFrame(rows, f"g {kind}, label string, v array<double>")
         rows = [(k, "outlier", float(v)) for k, v in self.outliers.items()] + [(k, "holdout", 1.0) for k in self.holdouts]
         return spec.source.sparkSession.createDataFrame(rows, f"g {kind}, label string, v double")
 
+    @staticmethod
+    def _unit(v, width: int) -> list[float]:
+        """An error vector of length 1; a single number stands for the same sign in every member."""
+        own = [float(x) for x in v] if isinstance(v, (list, tuple)) else [float(v)] * width
+        size = sum(x * x for x in own) ** 0.5
+        if len(own) != width or not size:
+            raise ValueError(f"an error vector needs {width} numbers, not all zero")
+        return [x / size for x in own]
+
     def without_empty_holdouts(self, spec: QuerySpec) -> Labels:
         """Hold-outs that have no result leave; an outlier without one still fails validation."""
         kept = {r.g for r in self.frame(spec).where("label = 'holdout'").join(spec.result().select("g"), "g", "left_semi").collect()}

@@ -22,9 +22,20 @@ MOST_CELLS = 2_000_000  # cells that the driver holds; beyond it, score by scans
 MOST_GRID = 8_000_000  # entries of one table of prefix sums; beyond it, predicates are scored from the cells by masks
 
 
-def influence_column(before: Column, after: Column, v: Column, n: Column, c: float) -> Column:
+def directed(before: Column, after: Column, v: Column, width: int = 1) -> Column:
+    """Change of a result along its error vector. A hold-out of a vector aggregate has none: its change counts by its
+    length, as a single number's does by its absolute value."""
+    if width == 1:
+        return (before - after) * v
+    change = F.zip_with(before, after, lambda a, b: a - b)
+    add = lambda a, b: a + b
+    length = F.sqrt(F.aggregate(F.transform(change, lambda x: x * x), F.lit(0.0), add))
+    return F.when(v.isNull(), length).otherwise(F.aggregate(F.zip_with(change, v, lambda a, b: a * b), F.lit(0.0), add))
+
+
+def influence_column(before: Column, after: Column, v: Column, n: Column, c: float, width: int = 1) -> Column:
     """Directed change of a result for each removed row, discounted by c; 0 if nothing was removed."""
-    return F.when(n == 0, F.lit(0.0)).otherwise((before - after) * v / F.pow(n.cast("double"), F.lit(float(c))))
+    return F.when(n == 0, F.lit(0.0)).otherwise(directed(before, after, v, width) / F.pow(n.cast("double"), F.lit(float(c))))
 
 
 def combined(per_group: DataFrame, lam: float, n_out: int) -> DataFrame:
@@ -61,7 +72,7 @@ def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float
         rows = []
         for k in range(len(own)):
             after = agg.formula(agg.removed("f_", f"p{k}_")) if agg.removable else F.col(f"p{k}_r")
-            rows.append(F.struct(F.lit(at + k).alias("pred_id"), F.col(f"n{k}").alias("n"), influence_column(before, after, F.col("v"), F.col(f"n{k}"), c).alias("inf")))
+            rows.append(F.struct(F.lit(at + k).alias("pred_id"), F.col(f"n{k}").alias("n"), influence_column(before, after, F.col("v"), F.col(f"n{k}"), c, agg.width).alias("inf")))
         part = wide.select("g", "label", F.explode(F.array(*rows)).alias("x")).select("label", "x.*")
         out = part if out is None else out.unionByName(part)
     n_out = df.where("label = 'outlier'").select("g").distinct().count()
@@ -71,6 +82,33 @@ def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float
 removable = conditional
 
 
+def hash_sample(df: DataFrame, rate: float, keys: list[str], seed: int = 7) -> DataFrame:
+    """The rows whose keys hash below the rate: the same rows however often, and wherever, it runs."""
+    return df.where(F.pmod(F.xxhash64(F.lit(seed), *keys), F.lit(1_000_000)) < int(rate * 1_000_000))
+
+
+def sampled(sample: DataFrame, full: DataFrame, agg: Aggregate, preds: list[Predicate], rate: float, c: float = 1.0, lam: float = 0.5) -> DataFrame:
+    """Estimated scores for a preview: only a sample of the rows is read, and the states of what a predicate removes are
+    scaled by 1 / rate. full: the exact states of the groups (group_states, hundreds of rows). For removable aggregates
+    only; rate 1 with all rows gives the scores of conditional."""
+    if not agg.removable:
+        raise ValueError(f"{agg.name} cannot be estimated from a sample of the removed rows")
+    base, out = F.broadcast(full.withColumnRenamed("g", "_g")), None
+    for at in range(0, len(preds), BATCH):
+        own = preds[at : at + BATCH]
+        cols = [x for k, p in enumerate(own) for x in (*agg.state("val", p.to_column(), f"p{k}_"), F.count(F.when(p.to_column(), 1)).alias(f"n{k}"))]
+        part = sample.groupBy("g").agg(*cols)
+        wide = part.join(base, part["g"] == F.col("_g"))  # a group without a sampled row has influence 0
+        rows = []
+        for k in range(len(own)):
+            after = agg.formula({x: F.col(f"f_{x}") - F.col(f"p{k}_{x}").cast("double") / F.lit(rate) for x in agg.parts})
+            n = F.col(f"n{k}") / F.lit(rate)
+            rows.append(F.struct(F.lit(at + k).alias("pred_id"), n.alias("n"), influence_column(F.col("before"), after, F.col("v"), n, c, agg.width).alias("inf")))
+        got = wide.select("label", F.explode(F.array(*rows)).alias("x")).select("label", "x.*")
+        out = got if out is None else out.unionByName(got)
+    return combined(out, lam, full.where("label = 'outlier'").count())
+
+
 def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5) -> DataFrame:
     """The plain way, for any aggregate: delete, run the aggregate over every group again."""
     ids = F.explode(F.array(*(F.struct(F.lit(k).alias("pred_id"), p.to_column().alias("hit")) for k, p in enumerate(preds))))
@@ -95,7 +133,7 @@ def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float =
     else:
         sql = agg.sql
         per = rows.withColumn("kept", F.when(~F.col("hit"), F.col("val"))).groupBy("pred_id", "g", "label", "v").agg(F.count(F.when(F.col("hit"), 1)).alias("n"), F.expr(sql.format(v="val")).cast("double").alias("before"), F.expr(sql.format(v="kept")).cast("double").alias("after"))
-    inf = influence_column(F.col("before"), F.col("after"), F.col("v"), F.col("n"), c)
+    inf = influence_column(F.col("before"), F.col("after"), F.col("v"), F.col("n"), c, agg.width)
     return combined(per.select("pred_id", "label", inf.alias("inf"), "n"), lam, df.where("label = 'outlier'").select("g").distinct().count())
 
 
@@ -105,7 +143,7 @@ def tuple_influence(df: DataFrame, agg: Aggregate) -> DataFrame:
     one = {"n": F.lit(1), "s": F.col("val"), "q": F.col("val").cast("double") * F.col("val")}
     after = agg.formula({p: F.col(f"f_{p}") - one[p] for p in agg.parts})
     out = df.join(F.broadcast(full), df["g"] == F.col("_g"))
-    return out.select(*df.columns, ((F.col("before") - after) * F.col("v")).alias("inf"))
+    return out.select(*df.columns, directed(F.col("before"), after, F.col("v"), agg.width).alias("inf"))
 
 
 def responsible_set(df: DataFrame, agg: Aggregate, order: str = "val", c: float = 1.0) -> DataFrame:
@@ -117,7 +155,7 @@ def responsible_set(df: DataFrame, agg: Aggregate, order: str = "val", c: float
     run = {"n": F.count("*").over(w), "s": F.sum("val").over(w), "q": F.sum(F.col("val").cast("double") * F.col("val")).over(w)}
     rows = rows.withColumns({f"r_{p}": run[p] for p in agg.parts} | {"rank": run["n"]})
     after = agg.formula(agg.removed("f_", "r_"))
-    return rows.select(*df.columns, "rank", influence_column(F.col("before"), after, F.col("v"), F.col("rank"), c).alias("prefix_inf"))
+    return rows.select(*df.columns, "rank", influence_column(F.col("before"), after, F.col("v"), F.col("rank"), c, agg.width).alias("prefix_inf"))
 
 
 def what_if(rows: DataFrame, group: str, agg: Aggregate, value: str, pred: Predicate) -> DataFrame:

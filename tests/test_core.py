@@ -9,7 +9,7 @@ from pyspark.sql import SparkSession
 
 from aggwhy import baselines, catalog, dims, scorer, search
 from aggwhy import workloads as W
-from aggwhy.aggregates import Avg, BlackBox, Max, Stddev, Sum, choose_partitioner
+from aggwhy.aggregates import Avg, BlackBox, Max, Median, Mode, Stddev, Sum, Vector, choose_partitioner
 from aggwhy.explain import Session
 from aggwhy.model import Interval, Labels, Predicate, QuerySpec, Values, input_groups, label_by_threshold, label_top_k, label_zscore
 
@@ -133,7 +133,7 @@ def test_anytime_and_dims(cubes):
     assert dims.drop_redundant(cubes.df.selectExpr("b1", "b1 + 1 AS b3", "b2"), ["b1", "b3", "b2"]) == ["b1", "b2"]
 
 
-@pytest.mark.parametrize("name", ["syn2_exhaustive_c05", "syn2_what_if", "syn2_units_level1", "exp_best_clauses_c05", "sen1_result", "dims_mi", "stream_states"])
+@pytest.mark.parametrize("name", ["syn2_exhaustive_c05", "syn2_score_mode", "syn2_score_vector", "syn2_score_sampled", "syn2_what_if", "syn2_units_level1", "exp_best_clauses_c05", "sen1_result", "dims_mi", "stream_states"])
 def test_against_sql(spark, name):
     con = duckdb.connect()
     for t in W.TABLES:
@@ -156,3 +156,40 @@ def test_box_sums_equal_masks(spark):
     cells._sums = None
     assert fast == pytest.approx(cells.score_many(preds, 0.5))
     assert has.tolist() == cells.occupied(preds).tolist() == [True, True, False, True]
+
+
+def test_vector_aggregate(spark):
+    spec, labels = catalog.toy(spark)
+    spec = QuerySpec(spec.source, spec.group_by, Vector([Avg(), Stddev()]), spec.value, spec.dims)
+    preds = [Predicate.of(sensor=Interval(3, 3))]
+    rows = input_groups(spec, Labels({12: (3, 4), 13: 1.0}, [11]))
+    one, two = (f(rows, spec.agg, preds).first().influence for f in (scorer.conditional, scorer.recompute))
+    full = scorer.sampled(rows, scorer.group_states(rows, spec.agg), spec.agg, preds, 1.0).first().influence
+    assert one == pytest.approx(two) == pytest.approx(full)
+    groups = {g: [[r.val for r in rows.where(f"g = {g}").collect() if keep or r.sensor != 3] for keep in (1, 0)] for g in (11, 12, 13)}
+    change = {g: np.array([np.mean(a) - np.mean(b), np.std(a, ddof=1) - np.std(b, ddof=1)]) / (len(a) - len(b)) for g, (a, b) in groups.items()}
+    want = 0.5 * (change[12] @ np.array([0.6, 0.8]) + change[13].sum() * 0.5**0.5) / 2
+    assert one == pytest.approx(want - 0.5 * np.linalg.norm(change[11]))
+    with pytest.raises(ValueError):
+        Labels({12: (1, 2, 3)}).frame(spec)
+    with pytest.raises(ValueError):
+        Vector([Avg(), Median()])
+
+
+def test_mode_takes_the_smallest_of_ties(spark):
+    df = spark.createDataFrame([(1, "outlier", 1.0, x, k) for k, x in enumerate([5, 5, 2, 2, 9])], "g int, label string, v double, val int, k int")
+    got = scorer.conditional(df, Mode(), [Predicate.of(k=Interval(2, 2)), Predicate.of(k=Interval(0, 0))]).orderBy("pred_id").collect()
+    assert [r.outlier_inf for r in got] == [-3.0, 0.0]
+    assert scorer.recompute(df, Mode(), [Predicate.of(k=Interval(2, 2))]).first().outlier_inf == -3.0
+
+
+def test_sample_is_stable_and_close(spark, cubes):
+    rows, preds = cubes.df, [Predicate.of(b1=Interval(3, 9), b2=Interval(4, 10))]
+    part = scorer.hash_sample(rows, 0.5, ["g", "val", "b1", "b2"])
+    assert part.count() == part.repartition(3).count() and 0.4 < part.count() / rows.count() < 0.6
+    full = scorer.group_states(rows, cubes.spec.agg)
+    exact = scorer.conditional(rows, cubes.spec.agg, preds, 0.5).first().influence
+    assert scorer.sampled(part, full, cubes.spec.agg, preds, 0.5, 0.5).first().influence == pytest.approx(exact, rel=0.25)
+    assert scorer.sampled(rows, full, cubes.spec.agg, preds, 1.0, 0.5).first().influence == pytest.approx(exact)
+    with pytest.raises(ValueError):
+        scorer.sampled(part, full, Max(), preds, 0.5)
