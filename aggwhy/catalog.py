@@ -470,3 +470,33 @@ def stream_states(spark, sf):
     from .streaming.states import replay
 
     return replay(spark, sf)
+
+
+@query("stream_labels")
+def stream_labels(spark, sf):
+    from .streaming.states import replay_labels
+
+    return replay_labels(spark, sf)
+
+
+@query("stream_closed", W.for_engine("""WITH t AS (SELECT event_type, @epoch(ts)@ ~/ 43200 AS w, ts, value FROM @events@)
+    SELECT event_type, w, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS s FROM t GROUP BY event_type, w
+    HAVING (w + 1) * 43200 <= (SELECT epoch(max(ts)) - 3600 FROM t)""", True))
+def stream_closed(spark, sf):
+    return stream_labels(spark, sf).drop("label")
+
+
+@query("source_cubes")
+def source_cubes(spark, sf):
+    """The generated cubes at the published size: the scores of the outer and the inner cube for a few values of c."""
+    from .sources.cubes import PlantedCubes, boxes
+
+    spark.dataSource.register(PlantedCubes)
+    df = spark.read.format("planted_cubes").options(groups=10, rows=2000, dims=2, mean=80).load()
+    preds = [Predicate.of(**{f"a{k + 1}": Interval(*x, closed=False) for k, x in enumerate(b.tolist())}) for b in boxes(2, 1)]
+    spec, labels = QuerySpec(df, "g", Sum(), "v", ("a1", "a2")), Labels({k: 1.0 for k in range(5)}, list(range(5, 10)))
+    rows, out = input_groups(spec, labels), None
+    for c in (0.0, 0.1, 0.2, 0.5, 1.0):
+        one = scorer.conditional(rows, spec.agg, preds, c).select(F.lit(c).alias("c"), F.element_at(F.array(F.lit("outer"), F.lit("inner")), F.col("pred_id") + 1).alias("cube"), F.round("influence", 4).alias("influence"))
+        out = one if out is None else out.unionByName(one)
+    return out

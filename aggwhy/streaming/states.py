@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+ALERT = "event_type string, w long, n long, s long, label string"
 
 
 def window_states(events: DataFrame, width: str = "12 hours", late: str = "1 hour", units: tuple[str, ...] = ()) -> DataFrame:
@@ -24,3 +30,57 @@ def replay(spark: SparkSession, sf_dir: str, width_hours: int = 12) -> DataFrame
     q = window_states(stream, f"{width_hours} hours").writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.table(name).select((F.unix_timestamp("win.start") / (width_hours * 3600)).cast("long").alias("w"), "n", "s")
+
+
+def closed_windows(events: DataFrame, width_s: int, late: str = "1 hour") -> DataFrame:
+    """(event_type, w, n, s) of each window once the watermark has passed it (for a sink in append mode)."""
+    closed = window_states(events, f"{width_s} seconds", late, ("event_type",))
+    return closed.select("event_type", (F.unix_timestamp("win.start") / width_s).cast("long").alias("w"), "n", "s")
+
+
+def trailing_labels(closed: DataFrame, past: int = 5, z: float = 3.0) -> DataFrame:
+    """Closed windows (a stream) with a label: a mean is high or low if it lies over z deviations from those of the last
+    `past` windows of its type that were not flagged themselves; new until there are three of them.
+
+    The windows are made by built-in aggregation in a query before this one (no state may follow an aggregation in one
+    query), so Python sees one row for a window, not the events; the state of a type is at most `past` numbers."""
+
+    def label(key, batches, state: GroupState):
+        kept = list(state.get[0]) if state.exists else []
+        found = pd.concat(list(batches)).sort_values("w")
+        out = []
+        for n, s in zip(found["n"], found["s"], strict=True):
+            kind, x = "new", s / n
+            if len(kept) >= 3:
+                gap, spread = x - float(np.mean(kept)), z * float(np.std(kept, ddof=1))
+                kind = "high" if gap > spread else "low" if gap < -spread else "normal"
+            if kind in {"new", "normal"}:
+                kept = [*kept, x][-past:]
+            out.append(kind)
+        state.update((kept,))
+        yield found.assign(event_type=key[0], label=out)[["event_type", "w", "n", "s", "label"]]
+
+    return closed.groupBy("event_type").applyInPandasWithState(label, ALERT, "past array<double>", "append", GroupStateTimeout.NoTimeout)
+
+
+def _folder(spark: SparkSession) -> str:
+    """A new folder below spark.checkpoint.dir, which all executors share (a temporary one only where it is unset)."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    return f"{(root or tempfile.mkdtemp(prefix='aggwhy-')).rstrip('/')}/{uuid.uuid4().hex}"
+
+
+def replay_labels(spark: SparkSession, sf_dir: str, width_hours: int = 12, folder: str | None = None) -> DataFrame:
+    """The events as a file stream until it ends: one query writes closed windows to a table of the folder, a second one
+    labels them into another. Both recover from the checkpoints in the folder; a second call with it goes on from there.
+    Windows that the watermark leaves open are not labelled."""
+    path, folder = f"{sf_dir.rstrip('/')}/", folder or _folder(spark)
+    schema = spark.read.parquet(f"{path}events.parquet").schema
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").parquet(path)
+
+    def sink(df: DataFrame, name: str) -> None:
+        df.writeStream.outputMode("append").format("parquet").option("path", f"{folder}/{name}").option("checkpointLocation", f"{folder}/{name}-state").trigger(availableNow=True).start().awaitTermination()
+
+    closed = closed_windows(stream, width_hours * 3600)
+    sink(closed, "closed")
+    sink(trailing_labels(spark.readStream.schema(closed.schema).parquet(f"{folder}/closed")), "labels")
+    return spark.read.schema(ALERT).parquet(f"{folder}/labels")
