@@ -25,6 +25,10 @@ class Aggregate:
         made = {"n": F.lit(1), "s": v, "q": v.cast("double") * v}
         return [F.coalesce(F.sum(F.when(when, made[p]) if when is not None else made[p]), F.lit(0)).alias(prefix + p) for p in self.parts]
 
+    def single(self, value: str) -> dict[str, Column]:
+        """The state of one row."""
+        return {"n": F.lit(1), "s": F.col(value), "q": F.col(value).cast("double") * F.col(value)}
+
     def removed(self, full: str, part: str) -> dict[str, Column]:
         return {p: F.col(full + p) - F.col(part + p) for p in self.parts}
 
@@ -153,6 +157,13 @@ class Ratio(Aggregate):
     def formula(self, x):
         return F.when(x["w"] != 0, x["s"].cast("double") / x["w"])
 
+    def single(self, value):
+        return {"s": F.col(value), "w": F.col(self.weight)}
+
+    def number(self, x):
+        with np.errstate(all="ignore"):
+            return np.where(x["w"] != 0, x["s"] / x["w"], np.nan)
+
 
 class Vector(Aggregate):
     """Several aggregates of one value as one array. Its parts are those of its members, each kept once; an error vector

@@ -217,6 +217,30 @@ def score_sampled(spark, sf):
     return scorer.sampled(rows.where("val % 4 = 0"), scorer.group_states(rows, spec.agg), spec.agg, [BOX], 0.25, c=0.5).select(F.round("influence", 4).alias("influence"))
 
 
+def scanned_sql(fn: str, c: float) -> str:
+    """Every box over thirds and fifths of the units, by an aggregate that runs again for each."""
+    runs = lambda n, k: f"(SELECT a.range AS lo{k}, b.range AS hi{k} FROM range({n}) a JOIN range({n}) b ON a.range <= b.range)"
+    after = fn.replace("(v)", "(v) FILTER (NOT hit)")
+    return f"""WITH t AS (SELECT g, v, b1 // 5 AS x, b2 // 3 AS y FROM ({SYN[2, 'E', '']}) z),
+      h AS (SELECT lo1, hi1, lo2, hi2, g, v, x BETWEEN lo1 AND hi1 AND y BETWEEN lo2 AND hi2 AS hit FROM t CROSS JOIN {runs(3, 1)} CROSS JOIN {runs(5, 2)} WHERE NOT (lo1 = 0 AND hi1 = 2 AND lo2 = 0 AND hi2 = 4)),
+      d AS (SELECT lo1, hi1, lo2, hi2, g, {fn} - {after} AS d, count(*) FILTER (hit) AS n FROM h GROUP BY lo1, hi1, lo2, hi2, g)
+      SELECT lo1, hi1, lo2, hi2, round(0.5 * sum(CASE WHEN g < 5 AND n > 0 THEN d / pow(n, {c}) ELSE 0 END) / 5 - 0.5 * max(CASE WHEN g >= 5 AND n > 0 THEN abs(d / pow(n, {c})) ELSE 0 END), 4) AS influence
+      FROM d GROUP BY lo1, hi1, lo2, hi2 ORDER BY influence DESC, lo1, hi1, lo2, hi2 LIMIT 1"""
+
+
+for _agg, _duck in ((Median, "median(v)"), (Max, "max(v)"), (Sum, "sum(v)")):
+
+    @query(f"syn2_scan_{_agg().name}", scanned_sql(_duck, 0.2))
+    def scanned(spark, sf, agg=_agg):
+        from .operators.scan_search import scan_search
+
+        spec, labels = W.synth(spark, sf)
+        rows = input_groups(spec, labels).selectExpr("g", "label", "v", "val", "b1 DIV 5 AS x", "b2 DIV 3 AS y")
+        by = scan_search(rows, agg(), ["x", "y"], 0.2).ranked[0]
+        (lo1, hi1), (lo2, hi2) = ((q.lo, q.hi) if (q := by.pred.by.get(a)) else (0, most) for a, most in (("x", 2), ("y", 4)))
+        return spark.createDataFrame([(lo1, hi1, lo2, hi2, by.influence)], "lo1 long, hi1 long, lo2 long, hi2 long, influence double").withColumn("influence", F.round("influence", 4))
+
+
 @query("syn2_responsible_prefix", f"WITH t AS (SELECT g, v, row_number() OVER (PARTITION BY g ORDER BY v DESC, m1, m2) AS rank, sum(v) OVER (PARTITION BY g ORDER BY v DESC, m1, m2 ROWS UNBOUNDED PRECEDING) AS s FROM ({SYN[2, 'E', '']}) x WHERE g < 5) SELECT g, max(round(s / pow(rank, 0.5), 4)) AS best FROM t GROUP BY g")
 def responsible(spark, sf):
     spec, labels = W.synth(spark, sf, units=False)

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from .aggregates import choose_partitioner
 from .model import Interval, Labels, QuerySpec, input_groups
+from .operators.scan_search import scan_search
 from .scorer import Cells, conditional, group_states, tuple_influence
 from .search import Explained, Found, anytime, bottom_up, combine, exhaustive, grow, leaf_stats, merge, merge_leaves, proxy_merge, rank
 
@@ -37,7 +38,9 @@ class Session:
     def explain(self, c: float = 1.0, method: str = "auto", **options) -> Explained:
         if method == "auto":
             method = choose_partitioner(self.spec.agg, self.df)
-        if method == "exhaustive":
+        if method in {"exhaustive", "anytime"} and (not self.spec.agg.removable or self.spec.agg.width > 1):
+            out = scan_search(self.df, self.spec.agg, self.dims, c, self.lam, **options)
+        elif method == "exhaustive":
             out = exhaustive(self.cells(), c, **options)
         elif method == "anytime":
             out = anytime(self.cells(), c, **options)
@@ -81,7 +84,7 @@ class Session:
         start = time.time()
         parts, domain, states = self._partitions(epsilon, **options)
         agg = self.spec.agg
-        if parts and set(agg.parts) <= {"n", "s"}:
+        if parts and agg.width == 1 and set(agg.parts) <= {"n", "s"}:
             score = proxy_merge(parts, domain, states, agg, c, self.lam, density)
             found = merge_leaves(parts, score, {a: ends[1] for a, ends in domain.items()}, quartile, 8 * top)
         else:

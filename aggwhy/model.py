@@ -165,6 +165,9 @@ class QuerySpec:
         return tuple(c for c in (self.dims or self.source.columns) if c not in {self.group_by, self.value, *self.ignore})
 
     def result(self) -> DataFrame:
+        if fn := getattr(self.agg, "fn", None):  # a black box
+            kind, rows = self.source.schema[self.group_by].dataType.simpleString(), self.rows().select(F.col(self.group_by).alias("g"), F.col(self.value).alias("val"))
+            return rows.groupBy("g").applyInPandas(lambda p: p.iloc[:1][["g"]].assign(res=float(fn(p["val"].to_numpy(float)))), f"g {kind}, res double")
         return self.rows().groupBy(F.col(self.group_by).alias("g")).agg(*self.agg.state(self.value)).select("g", self.agg.recover().alias("res"))
 
 
@@ -204,7 +207,8 @@ class Labels:
             raise ValueError("no outlier is labelled")
         if spec.group_by == spec.value:
             raise ValueError("the group and the aggregate share an attribute")
-        lost = self.frame(spec).join(spec.result().select("g"), "g", "left_anti").limit(5).collect()
+        keys = spec.rows().select(F.col(spec.group_by).alias("g")).join(F.broadcast(self.frame(spec)), "g", "left_semi").distinct()
+        lost = self.frame(spec).join(keys, "g", "left_anti").limit(5).collect()
         if lost:
             raise ValueError(f"labelled keys without a result: {[r.g for r in lost]}")
 

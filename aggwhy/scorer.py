@@ -52,13 +52,17 @@ def combined(per_group: DataFrame, lam: float, n_out: int) -> DataFrame:
     return out.select("pred_id", "outlier_inf", "holdout_pen", score.alias("influence"), "n")
 
 
+def n_outliers(df: DataFrame) -> int:
+    return df.where("label = 'outlier'").select("g").distinct().count()
+
+
 def group_states(df: DataFrame, agg: Aggregate) -> DataFrame:
     """The full state and result of each labelled group: tens to hundreds of rows."""
     return df.groupBy("g", "label", "v").agg(*agg.state("val", prefix="f_"), F.count("*").alias("rows")).withColumn("before", agg.recover("f_"))
 
 
-def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5) -> DataFrame:
-    """Scores of predicates by conditional aggregates, BATCH of them in a scan."""
+def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, n_out: int | None = None) -> DataFrame:
+    """Scores of predicates by conditional aggregates, BATCH of them in a scan. n_out: the number of outliers, if known."""
     out = None
     for at in range(0, len(preds), BATCH):
         own = preds[at : at + BATCH]
@@ -75,8 +79,7 @@ def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float
             rows.append(F.struct(F.lit(at + k).alias("pred_id"), F.col(f"n{k}").alias("n"), influence_column(before, after, F.col("v"), F.col(f"n{k}"), c, agg.width).alias("inf")))
         part = wide.select("g", "label", F.explode(F.array(*rows)).alias("x")).select("label", "x.*")
         out = part if out is None else out.unionByName(part)
-    n_out = df.where("label = 'outlier'").select("g").distinct().count()
-    return combined(out, lam, n_out)
+    return combined(out, lam, n_outliers(df) if n_out is None else n_out)
 
 
 removable = conditional
@@ -109,7 +112,7 @@ def sampled(sample: DataFrame, full: DataFrame, agg: Aggregate, preds: list[Pred
     return combined(out, lam, full.where("label = 'outlier'").count())
 
 
-def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5) -> DataFrame:
+def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, n_out: int | None = None) -> DataFrame:
     """The plain way, for any aggregate: delete, run the aggregate over every group again."""
     ids = F.explode(F.array(*(F.struct(F.lit(k).alias("pred_id"), p.to_column().alias("hit")) for k, p in enumerate(preds))))
     rows = df.select("g", "label", "v", "val", ids.alias("x")).select("g", "label", "v", "val", "x.*")
@@ -134,13 +137,13 @@ def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float =
         sql = agg.sql
         per = rows.withColumn("kept", F.when(~F.col("hit"), F.col("val"))).groupBy("pred_id", "g", "label", "v").agg(F.count(F.when(F.col("hit"), 1)).alias("n"), F.expr(sql.format(v="val")).cast("double").alias("before"), F.expr(sql.format(v="kept")).cast("double").alias("after"))
     inf = influence_column(F.col("before"), F.col("after"), F.col("v"), F.col("n"), c, agg.width)
-    return combined(per.select("pred_id", "label", inf.alias("inf"), "n"), lam, df.where("label = 'outlier'").select("g").distinct().count())
+    return combined(per.select("pred_id", "label", inf.alias("inf"), "n"), lam, n_outliers(df) if n_out is None else n_out)
 
 
 def tuple_influence(df: DataFrame, agg: Aggregate) -> DataFrame:
     """Each row with the directed influence of deleting it alone; group states are broadcast (labelled groups only)."""
     full = group_states(df, agg).select(F.col("g").alias("_g"), *(f"f_{p}" for p in agg.parts), "before")
-    one = {"n": F.lit(1), "s": F.col("val"), "q": F.col("val").cast("double") * F.col("val")}
+    one = agg.single("val")
     after = agg.formula({p: F.col(f"f_{p}") - one[p] for p in agg.parts})
     out = df.join(F.broadcast(full), df["g"] == F.col("_g"))
     return out.select(*df.columns, directed(F.col("before"), after, F.col("v"), agg.width).alias("inf"))

@@ -133,7 +133,7 @@ def test_anytime_and_dims(cubes):
     assert dims.drop_redundant(cubes.df.selectExpr("b1", "b1 + 1 AS b3", "b2"), ["b1", "b3", "b2"]) == ["b1", "b2"]
 
 
-@pytest.mark.parametrize("name", ["syn2_exhaustive_c05", "syn2_score_mode", "syn2_score_vector", "syn2_score_sampled", "syn2_what_if", "syn2_units_level1", "exp_best_clauses_c05", "sen1_result", "dims_mi", "stream_states"])
+@pytest.mark.parametrize("name", ["syn2_exhaustive_c05", "syn2_score_mode", "syn2_score_vector", "syn2_score_sampled", "syn2_what_if", "syn2_units_level1", "exp_best_clauses_c05", "sen1_result", "dims_mi", "stream_states", "stream_closed", "syn2_scan_max"])
 def test_against_sql(spark, name):
     con = duckdb.connect()
     for t in W.TABLES:
