@@ -172,6 +172,11 @@ def near_duplicates(docs: DataFrame, bits: int = BITS, words: int = WORDS, seed:
 def representatives(docs: DataFrame) -> DataFrame:
     """One row of each component, the one with the smallest id; all columns stay."""
     best = near_duplicates(docs).groupBy("root").agg(F.min(F.struct("doc_id", "key")).alias("w")).select(F.col("w.doc_id").alias("_id"), F.col("w.key").alias("_key"))
+    return rows_of(docs, best)
+
+
+def rows_of(docs: DataFrame, best: DataFrame) -> DataFrame:
+    """The rows of docs with an id and a text hash of best (_id, _key), each once."""
     rows = docs.withColumn("_h", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
     kept = rows.join(best, rows["doc_id"].eqNullSafe(best["_id"]) & (rows["_h"] == best["_key"]), "left_semi")
     return kept.dropDuplicates(["doc_id", "_h"]).select(*docs.columns)
