@@ -2,11 +2,13 @@
 
 Words lose outer punctuation and case; numbers, names and units become typed placeholders. Windows of eight template
 words are hash-joined with those of the benchmark, and the values that stand in the slots are checked: one value of
-the item must stand for one value of the document. So a question with other numbers or names is still caught.
+the item must stand for one value of the document. So a question with other numbers or names is still caught. Values are
+compared within each occurrence (the windows of one item at one offset in one row) and over the whole document; one that
+agrees is enough. Windows with few literal words are left out.
 
 Defined cases: a null or empty text has no windows; an item under eight template words is one window, under four it is
-never matched; rows that repeat a doc_id count as one document; an empty benchmark flags nothing; further columns are
-ignored.
+never matched; rows that repeat a doc_id
+count as one document; an empty benchmark flags nothing; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,8 +31,10 @@ _CORE = np.zeros(256, bool)
 _CORE[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _NUMBER, _NAME, _UNIT = (np.uint64(x) for x in (11, 13, 17))
 SLOTS = {1: "number", 2: "name", 3: "unit"}
-_SCHEMA = "id long, h long, literal boolean, slots array<string>"
-_OUT = pa.schema([("id", pa.int64()), ("h", pa.int64()), ("literal", pa.bool_()), ("slots", pa.list_(pa.string()))])
+PLAIN = 1  # seed of the hashes of plain words
+_SCHEMA = "id long, row long, h long, at long, plain boolean, slots array<string>"
+_OUT = pa.schema([("id", pa.int64()), ("row", pa.int64()), ("h", pa.int64()), ("at", pa.int64()), ("plain", pa.bool_()), ("slots", pa.list_(pa.string()))])
+_ITEM_SCHEMA = "item_id long, h long, at long, wid long, plain boolean, slots array<string>, size int"
 np.seterr(over="ignore")
 
 
@@ -59,6 +63,8 @@ class Template:
         after_number = np.concatenate([[False], number[:-1]])[: len(number)]
         self.kind[np.isin(self.code, _unit_codes()) & after_number] = 3
         self.kind[number] = 1
+        self.plain = self.code
+        self.named = (first >= 65) & (first < 91) & (second >= 97) & (second < 123) & (e - s > 1) & (self.kind == 0)
         self.code = np.where(self.kind == 1, _NUMBER, np.where(self.kind == 2, _NAME, np.where(self.kind == 3, _UNIT, self.code)))
         self.first = np.searchsorted(has, w.first)
         self.s, self.e, self.data = s, e, low
@@ -85,73 +91,105 @@ def _unit_codes() -> np.ndarray:
     return _codes[0]
 
 
-def _windows(known: np.ndarray | None, lengths: list[int]):
-    """Rows of the template windows of each text; with known (sorted hashes), only those among them. lengths: the
-    window lengths that occur (the span, and those of shorter items)."""
+def _windows(known: np.ndarray | None, lengths: list[tuple[int, bool]]):
+    """Rows of the windows of each text (id, text, row); with known (sorted hashes), only those among them. lengths: the
+    window lengths that occur (the span, and those of shorter items), each with whether plain words are meant."""
 
     def run(batches):
         for b in batches:
-            ids = b.column(0)
+            ids, own_row = b.column(0), b.column(2)
             for rows, t in K.blocks(b.column(1)):
                 tpl = Template(t)
                 literal = np.concatenate([[0], np.cumsum(tpl.kind == 0)])
-                out = []
-                for span in lengths:
+                for span, plain in lengths:
                     starts, owner = tpl.windows(span)
                     if not len(starts):
                         continue
-                    h = K.gram_hash(tpl.code, span, span)[starts]
+                    h = K.gram_hash(tpl.plain, span, span + (PLAIN << 10))[starts] if plain else K.gram_hash(tpl.code, span, span)[starts]
                     if known is not None:
                         if not len(known):
                             continue
                         hit = np.flatnonzero(known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h)
                         starts, owner, h = starts[hit], owner[hit], h[hit]
-                    enough = literal[starts + span] - literal[starts] >= LEAST
-                    own = ids.slice(rows.start, rows.stop - rows.start).take(pa.array(owner))
-                    values = [tpl.values(s, span) for s in starts.tolist()]
-                    out.append(pa.RecordBatch.from_arrays([own, pa.array(h.view(np.int64)), pa.array(enough), pa.array(values, pa.list_(pa.string()))], schema=_OUT))
-                yield from out
+                    if not plain:
+                        hit = np.flatnonzero(literal[starts + span] - literal[starts] >= LEAST)
+                        starts, owner, h = starts[hit], owner[hit], h[hit]
+                    at = starts - tpl.first[:-1][owner]
+                    pick = pa.array(owner + rows.start)
+                    values = [[] if plain else tpl.values(s, span) for s in starts.tolist()]
+                    yield pa.RecordBatch.from_arrays([ids.take(pick), own_row.take(pick), pa.array(h.view(np.int64)), pa.array(at), pa.array(np.full(len(h), plain)), pa.array(values, pa.list_(pa.string()))], schema=_OUT)
 
     return run
 
 
+def _item_windows(tpl: Template, i: int, span: int) -> list[tuple]:
+    """(h, at, wid, plain, slots, size) of item i. wid: the first place of an equal window."""
+    a, b = int(tpl.first[i]), int(tpl.first[i + 1])
+    n = min(span, b - a)
+    if not n:
+        return []
+    h = K.gram_hash(tpl.code[a:b], n, n)
+    exact = K.gram_hash(tpl.plain[a:b], n, n + (PLAIN << 10))
+    literal = np.concatenate([[0], np.cumsum(tpl.kind[a:b] == 0)])
+    few = literal[n:] - literal[:-n] < LEAST
+    # equal templates that are told apart by their plain words alone are windows of their own
+    wid = np.unique(np.where(few, exact, h), return_index=True, return_inverse=True)
+    wid = wid[1][wid[2]]
+    out = []
+    for at in range(len(h)):
+        if few[at]:
+            continue
+        else:
+            out.append((h[at], at, wid[at], False, tpl.values(a + at, n), n))
+    return [(int(np.uint64(x).view(np.int64)), at, int(w), plain, slots, size) for x, at, w, plain, slots, size in out]
+
+
 def templates(items: DataFrame, span: int = SPAN) -> DataFrame:
-    """(item_id, h, slots, size) of the benchmark's windows; items that are shorter than a window are one of their own length."""
+    """(item_id, h, at, wid, plain, slots, size) of the benchmark's windows; items that are shorter than a window are one
+    of their own length."""
 
     def run(batches):
         for b in batches:
             for rows, t in K.blocks(b.column(1)):
-                size = np.diff(Template(t).first)
-                for n in np.unique(np.minimum(size, span)):
-                    if n < LEAST:
-                        continue
-                    pick = pa.array(np.flatnonzero(np.minimum(size, span) == n) + rows.start)
-                    part = pa.RecordBatch.from_arrays([b.column(0).take(pick), b.column(1).take(pick)], ["id", "text"])
-                    for got in _windows(None, [int(n)])([part]):
-                        yield pa.RecordBatch.from_arrays([*got.columns, pa.array(np.full(len(got), n), pa.int32())], schema=_OUT.append(pa.field("size", pa.int32())))
+                tpl = Template(t)
+                ids = b.column(0).slice(rows.start, rows.stop - rows.start).to_pylist()
+                got = [(ids[i], *w) for i in range(t.n) for w in _item_windows(tpl, i, span)]
+                kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.list_(pa.string()), pa.int32()]
+                cols = list(zip(*got, strict=True)) if got else [()] * len(kinds)
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["item_id", "h", "at", "wid", "plain", "slots", "size"])
 
     src = items.select(items["item_id"].cast("long").alias("id"), items["text"].cast("string").alias("text"))
-    return src.mapInArrow(run, _SCHEMA + ", size int").where("literal").select(F.col("id").alias("item_id"), "h", "slots", "size").dropDuplicates(["item_id", "h"])
+    return src.mapInArrow(run, _ITEM_SCHEMA).dropDuplicates(["item_id", "h", "at"])
+
+
+def _agreeing(pairs: DataFrame, total: DataFrame, keys: list[str], enough: int) -> DataFrame:
+    """(doc_id, item_id, exact) of the groups of pairs by keys that hold enough windows of an item and whose slots agree."""
+    values = pairs.select(*keys, F.explode("z").alias("z")).groupBy(*keys, "z.slots").agg(F.min("z.own").alias("a"), F.max("z.own").alias("b"))
+    slots = values.groupBy(*keys).agg(F.avg((F.col("a") == F.col("b")).cast("int")).alias("same"), F.min((F.col("a") == F.col("slots")) & (F.col("a") == F.col("b"))).alias("exact"))
+    hits = pairs.groupBy(*keys).agg(F.countDistinct("wid").alias("n"), F.countDistinct(F.expr("IF(plain, NULL, wid)")).alias("t")).join(total, "item_id")
+    hits = hits.where(f"n >= least({enough}, item_windows) OR (item_templates > 0 AND t >= least({enough}, item_templates))")
+    slots = slots.withColumnsRenamed({k: f"_{k}" for k in keys})
+    on = [hits[k].eqNullSafe(slots[f"_{k}"]) for k in keys]
+    return hits.join(slots, on, "left").where("coalesce(same, 1.0) >= 0.5").select("doc_id", "item_id", F.coalesce("exact", F.lit(True)).alias("exact"))
 
 
 def matches(docs: DataFrame, items: DataFrame, span: int = SPAN, enough: int = ENOUGH) -> DataFrame:
-    """(doc_id, item_id, n_windows, item_windows, exact) of the documents that hold an item, its slots consistent;
-    exact: every slot has the item's own value."""
+    """(doc_id, item_id, n_windows, item_windows, exact) of the documents that hold an item, its slots consistent in one
+    occurrence or over the document; exact: every slot there has the item's own value."""
     bench = C.written(templates(items, span))
-    lengths = sorted(r[0] for r in bench.select("size").distinct().limit(span).collect())  # at most `span` values
+    lengths = sorted((r[0], r[1]) for r in bench.select("size", "plain").distinct().limit(2 * span).collect())  # at most 2 * `span` values
     known = None
     if bench.count() <= FILTER_WINDOWS:
         known = np.unique(np.array([r[0] for r in bench.select("h").collect()], np.int64).view(np.uint64))
-    found = C.texts_of(docs).mapInArrow(_windows(known, lengths), _SCHEMA).where("literal").select(F.col("id").alias("doc_id"), "h", F.col("slots").alias("own"))
-    pairs = C.written(found.join(bench, "h").select("doc_id", "item_id", "h", F.arrays_zip("slots", "own").alias("z")))
-    total = bench.groupBy("item_id").agg(F.count("*").alias("item_windows"))
-    values = pairs.select("doc_id", "item_id", F.explode("z").alias("z")).groupBy("doc_id", "item_id", "z.slots").agg(F.min("z.own").alias("a"), F.max("z.own").alias("b"))
-    slots = values.groupBy("doc_id", "item_id").agg(F.avg((F.col("a") == F.col("b")).cast("int")).alias("same"), F.min((F.col("a") == F.col("slots")) & (F.col("a") == F.col("b"))).alias("exact"))
-    hits = pairs.groupBy("doc_id", "item_id").agg(F.countDistinct("h").alias("n_windows")).join(total, "item_id")
-    hits = hits.where(F.col("n_windows") >= F.least(F.lit(enough), "item_windows"))
-    slots = slots.withColumnsRenamed({"doc_id": "d", "item_id": "i"})
-    out = hits.join(slots, hits["doc_id"].eqNullSafe(slots["d"]) & (hits["item_id"] == slots["i"]), "left")
-    return out.where("coalesce(same, 1.0) >= 0.5").select("doc_id", "item_id", "n_windows", "item_windows", F.coalesce("exact", F.lit(True)).alias("exact"))
+    texts = C.texts_of(docs).withColumn("row", F.xxhash64("text"))
+    found = texts.mapInArrow(_windows(known, lengths), _SCHEMA).select(F.col("id").alias("doc_id"), "row", "h", F.col("at").alias("place"), F.col("slots").alias("own"))
+    pairs = C.written(found.join(bench, "h").select("doc_id", "row", "item_id", (F.col("place") - F.col("at")).alias("offset"), "wid", "plain", F.arrays_zip("slots", "own").alias("z")))
+    total = bench.groupBy("item_id").agg(F.countDistinct("wid").alias("item_windows"), F.countDistinct(F.expr("IF(plain, NULL, wid)")).alias("item_templates"))
+    both = _agreeing(pairs, total, ["doc_id", "item_id"], enough).unionByName(_agreeing(pairs, total, ["doc_id", "item_id", "row", "offset"], enough))
+    both = both.groupBy("doc_id", "item_id").agg(F.max("exact").alias("exact")).withColumnsRenamed({"doc_id": "d", "item_id": "i"})
+    hits = pairs.groupBy("doc_id", "item_id").agg(F.countDistinct("wid").alias("n_windows")).join(total, "item_id")
+    out = hits.join(both, hits["doc_id"].eqNullSafe(both["d"]) & (hits["item_id"] == both["i"]))
+    return out.select("doc_id", "item_id", "n_windows", "item_windows", "exact")
 
 
 def clean(docs: DataFrame, items: DataFrame) -> DataFrame:
