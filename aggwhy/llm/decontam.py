@@ -4,10 +4,10 @@ Words lose outer punctuation and case; numbers, names and units become typed pla
 words are hash-joined with those of the benchmark, and the values that stand in the slots are checked: one value of
 the item must stand for one value of the document. So a question with other numbers or names is still caught. Values are
 compared within each occurrence (the windows of one item at one offset in one row) and over the whole document; one that
-agrees is enough. Windows with few literal words are left out.
+agrees is enough. Windows with few literal words are joined by their plain words, as they stand.
 
 Defined cases: a null or empty text has no windows; an item under eight template words is one window, under four it is
-never matched; rows that repeat a doc_id
+matched by its plain words alone; the capitalised first word of an item is tried as a name too; rows that repeat a doc_id
 count as one document; an empty benchmark flags nothing; further columns are ignored.
 """
 
@@ -22,7 +22,7 @@ from . import common as C
 from . import kernel as K
 
 SPAN = 8
-LEAST = 4  # literal words that a window needs
+LEAST = 4  # literal words that a window needs; with fewer, its plain words are compared
 ENOUGH = 3  # windows of an item that flag a document (all of them if the item has fewer)
 FILTER_WINDOWS = 4_000_000  # benchmark windows up to which their sorted hashes (32 MB) go to the executors
 # Units of measure.
@@ -138,9 +138,17 @@ def _item_windows(tpl: Template, i: int, span: int) -> list[tuple]:
     out = []
     for at in range(len(h)):
         if few[at]:
-            continue
+            out.append((exact[at], at, wid[at], True, [], n))
         else:
             out.append((h[at], at, wid[at], False, tpl.values(a + at, n), n))
+    if tpl.named[a]:
+        code = tpl.code[a : a + n].copy()
+        code[0] = _NAME
+        if literal[n] - 1 >= LEAST:
+            word = tpl.data[tpl.s[a] : tpl.e[a]].tobytes().decode("utf-8", "replace")
+            out.append((K.gram_hash(code, n, n)[0], 0, wid[0], False, [f"{SLOTS[2]}:{word}", *tpl.values(a, n)], n))
+        elif not few[0]:
+            out.append((exact[0], 0, wid[0], True, [], n))
     return [(int(np.uint64(x).view(np.int64)), at, int(w), plain, slots, size) for x, at, w, plain, slots, size in out]
 
 

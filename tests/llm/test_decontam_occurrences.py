@@ -1,4 +1,4 @@
-"""Decontamination: slots within each occurrence."""
+"""Decontamination: slots within each occurrence, and windows that have few literal words."""
 
 from __future__ import annotations
 
@@ -27,3 +27,14 @@ def test_each_occurrence_is_judged(spark):
     docs = [(1, sheet), (2, ITEM), (2, OTHER), (3, f"so {OTHER}. And {OTHER.replace('Maria', 'Olga').replace('40', '41').replace('7', '8')}"), (None, sheet)]
     assert found(spark, docs, [(7, ITEM)]) == {(1, 7): True, (2, 7): True, (3, 7): False, (None, 7): True}
 
+
+def test_few_literal_words(spark):
+    sums = "What is 12 + 45 - 3 * 7 / 2 + 11 * 4 - 6"
+    docs = [(1, f"so (a) {sums} and on"), (2, sums.replace("45", "46")), (3, "see the Grand Canyon now"), (4, "it is grand")]
+    assert found(spark, docs, [(1, sums), (2, "Grand Canyon")]) == {(1, 1): True, (3, 2): True}
+
+
+def test_first_word_in_both_forms(spark):
+    item = "Name the largest moon of the planet Saturn"
+    docs = [(1, f"(q) {item}"), (2, item), (3, f"It ends. {item.replace('Saturn', 'Neptune')}")]
+    assert found(spark, docs, [(1, item)]) == {(1, 1): True, (2, 1): True, (3, 1): False}
