@@ -241,9 +241,9 @@ def merge_units(cells: Cells, preds: list[Predicate], c: float, quartile: float
     return rank(found, top)
 
 
-def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most: int = 20000) -> tuple[Found | None, int]:
+def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most: int | None = None) -> tuple[Found | None, int]:
     """Subdivides the boxes inside start: a node holds, for each attribute, ranges of the low and the high end; its bound
-    is that of its largest box. Exact for a non-negative additive change and v = +1."""
+    is that of its largest box. Exact for a non-negative additive change and v = +1, unless `most` nodes end it early."""
     dims = [a for a, q in start.clauses if isinstance(q, Interval)]
     fixed = {a: q for a, q in start.clauses if isinstance(q, Values)}
     units = {a: [x for x in cells.domain[a] if start.by[a].lo <= x <= start.by[a].hi] for a in dims}
@@ -265,7 +265,7 @@ def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most:
 
     heap, tie = [], itertools.count()
     push(tuple((0, len(units[a]) - 1, 0, len(units[a]) - 1) for a in dims))
-    while heap and seen < most:
+    while heap and (most is None or seen < most):
         b, _, node = heapq.heappop(heap)
         if -b <= incumbent:
             break
