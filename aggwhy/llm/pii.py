@@ -66,7 +66,7 @@ def base_entities(docs: DataFrame) -> DataFrame:
     before = f"substr(text, CAST(greatest(0, t.start - {CONTEXT}) AS INT) + 1, CAST(least({CONTEXT}, t.start) AS INT))"
     context = rf"lower(regexp_extract({before}, r'(\S+\s+\S+\s*)$', 1))"
     nodes = f"transform({every}, t -> struct(t.kind AS kind, t.start AS start, t.end AS end, t.hit AS hit, {context} AS pattern))"
-    return df.select("doc_id", F.xxhash64("text").alias("key"), *KINDS, F.expr(f"filter({nodes}, n -> n.pattern <> '')").alias("nodes"), F.lit(None).alias("gap")).drop("gap")
+    return df.select("doc_id", F.xxhash64("text").alias("key"), *KINDS, F.expr(f"filter({nodes}, n -> n.pattern <> '' OR n.kind = 'id')").alias("nodes"), F.lit(None).alias("gap")).drop("gap")
 
 
 def trusted_patterns(edges: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT, trust: float = TRUST) -> DataFrame:
@@ -89,7 +89,7 @@ def personal_data(docs: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT,
     """doc_id, key, the base spans of each kind, and found: the spans that trusted patterns and key seeds add."""
     base = C.written(base_entities(docs))
     nodes = base.select("doc_id", "key", F.explode("nodes").alias("n")).select("doc_id", "key", "n.*")
-    good = C.written(trusted_patterns(nodes.select("pattern", "hit", (F.col("kind") != "").cast("int").alias("seed")), rounds, support, trust))
+    good = C.written(trusted_patterns(nodes.where("pattern <> ''").select("pattern", "hit", (F.col("kind") != "").cast("int").alias("seed")), rounds, support, trust))
     new = nodes.where("kind IN ('', 'id')")
     by_pattern = new.join(good.select("pattern"), "pattern", "left_semi")
     found = by_pattern.select("doc_id", "key", "start", "end").unionByName(new.where("kind = 'id'").select("doc_id", "key", "start", "end")).distinct()

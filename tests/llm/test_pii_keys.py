@@ -1,0 +1,29 @@
+"""Key seeds need no words before them."""
+
+from __future__ import annotations
+
+import hashlib
+
+import pytest
+from pyspark.sql import SparkSession
+
+from aggwhy.llm import pii
+
+
+@pytest.fixture(scope="module")
+def spark(tmp_path_factory):
+    return SparkSession.builder.master("local[4]").config("spark.sql.shuffle.partitions", "4").config("spark.ui.enabled", "false").config("spark.checkpoint.dir", str(tmp_path_factory.mktemp("ck"))).getOrCreate()
+
+
+def test_keys_without_context(spark):
+    key = hashlib.sha1(b"3").hexdigest()
+    docs = spark.createDataFrame([(1, f"{key} end"), (2, f"key {key}"), (3, f"{'x' * 80}={key}"), (4, "ab12345x"), (5, f"my secret {key}")], "doc_id long, text string")
+    found = {r.doc_id: len(r.found) for r in pii.personal_data(docs).collect()}
+    assert found == {1: 1, 2: 1, 3: 1, 4: 0, 5: 1}
+    assert {r.doc_id: r.text for r in pii.redact(docs).collect()}[1] == "<id> end"
+
+
+def test_keys_without_context_make_no_pattern(spark):
+    rows = [(i, f"{hashlib.sha1(str(i).encode()).hexdigest()} end") for i in range(6)] + [(9, "ab-123456-x first")]
+    found = {r.doc_id: len(r.found) for r in pii.personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert found[9] == 0 and found[0] == 1
