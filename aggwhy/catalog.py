@@ -294,7 +294,7 @@ def tree_union(spark, sf):
 @query("syn2_anytime_trace")
 def anytime_trace(spark, sf):
     spec, labels = W.synth(spark, sf, 2, "H")
-    got = Session(spec, labels, ["b1", "b2"]).explain(0.1, "anytime", max_predicates=3000)
+    got = Session(spec, labels, ["b1", "b2"]).explain(0.1, "anytime")
     return spark.createDataFrame(got.trace, "elapsed double, predicate string, influence double")
 
 
@@ -348,7 +348,7 @@ for _c in (0, 1):
 @query("sen2_bottomup")
 def sen2(spark, sf):
     spec, labels = W.sensor(spark, sf, 12, 18, 20, 39)
-    return Session(spec, labels, ["s", "k10"]).explain(0.5, "anytime", max_predicates=3000).frame(spark)
+    return Session(spec, labels, ["s", "k10"]).explain(0.5, "bottomup").frame(spark)
 
 
 EXP = W.for_engine(W.spending_sql(), True)
