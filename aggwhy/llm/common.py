@@ -11,7 +11,6 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 PART_BYTES = 2 << 20  # stored bytes of a table that one part (a group handed to Python) stands for
-MAX_PARTS = 1 << 20
 PACKED = "bucket long, part long, a binary, b binary, c binary"
 
 
@@ -27,7 +26,7 @@ def texts_of(docs: DataFrame) -> DataFrame:
 def parts_for(df: DataFrame, part_bytes: int = PART_BYTES) -> int:
     """Number of parts for a table, by the size that Catalyst states for it (no job runs)."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return int(min(MAX_PARTS, max(8, size // part_bytes + 1)))
+    return max(8, size // part_bytes + 1)
 
 
 def part_column(parts: int) -> Column:
@@ -36,11 +35,26 @@ def part_column(parts: int) -> Column:
 
 
 def scratch(spark: SparkSession) -> str:
-    """A new folder below spark.checkpoint.dir, which all executors share (a temporary one only where it is unset)."""
+    """A new folder below spark.checkpoint.dir, which all executors share. Only a session on one machine may leave the
+    setting out; it gets a temporary folder."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not root and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all executors share")
     return f"{(root or tempfile.mkdtemp(prefix='aggwhy-')).rstrip('/')}/{uuid.uuid4().hex}"
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Column names that the table does not have, made from the given ones."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def written(df: DataFrame, path: str | None = None) -> DataFrame:
     """The rows as a table in the shared folder: cuts the lineage in a way that survives lost executors."""
     spark = df.sparkSession

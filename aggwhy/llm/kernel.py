@@ -3,6 +3,7 @@ column as one byte array with offsets, so that no Python object is made for a wo
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,27 +31,6 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 BYTE_CODE = mix(np.arange(1, 257, dtype=np.uint64) * _BASE)
-_powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-
-
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the base and of its inverse modulo 2**64, at least n of each."""
-    size = max(1 << 16, 1 << max(0, int(n) - 1).bit_length())
-    if size not in _powers:
-        inverse = _U(pow(int(_BASE), -1, 1 << 64))
-        out = []
-        for b in (_BASE, inverse):
-            p = np.ones(size, np.uint64)
-            step = b
-            done = 1
-            while done < size:
-                p[done : 2 * done] = p[:done] * step
-                step = step * step
-                done *= 2
-            out.append(p)
-        _powers.clear()
-        _powers[size] = (out[0], out[1])
-    return _powers[size]
 
 
 class Texts:
@@ -126,11 +106,31 @@ class Words:
         return np.arange(len(self.starts)) - self.first[self.doc]
 
 
+_LANES = np.array([(1 << (8 * k)) - 1 for k in range(8)] + [(1 << 64) - 1], np.uint64)  # the first k bytes of a number
+LONG = 512  # bytes from which a span is hashed by its own call
+
+
 def span_hash(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    up, down = powers(len(data) + 1)
-    total = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(BYTE_CODE[data] * up[: len(data)], out=total[1:])
-    return mix((total[ends] - total[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+    """A 64-bit hash of each span: eight bytes at a time, each mixed in before the next. No arithmetic law of the bytes
+    carries over to the hash, as it does to a polynomial modulo a power of two."""
+    lens = ends - starts
+    wide = np.concatenate([data, np.zeros(8, np.uint8)])
+    eight = np.ndarray((len(data) + 1,), "<u8", wide, strides=(1,))  # the number that starts at each byte
+    out = mix(lens.astype(np.uint64) + _BASE)
+    long = np.flatnonzero(lens >= LONG)
+    live = np.flatnonzero(lens < LONG) if len(long) else np.arange(len(lens))
+    at = 0
+    while True:
+        live = live[lens[live] > at] if at or len(long) else live[lens[live] > 0]
+        if not len(live):
+            break
+        word = eight[starts[live] + at] & _LANES[np.minimum(lens[live] - at, 8)]
+        out[live] = mix(out[live] * _BASE ^ word)
+        at += 8
+    for i in long.tolist():
+        raw = data[starts[i] : ends[i]].tobytes()
+        out[i] = int.from_bytes(hashlib.blake2b(raw, digest_size=8).digest(), "little")
+    return out
 
 
 def gram_hash(codes: np.ndarray, k: int, seed: int = 0) -> np.ndarray:

@@ -81,7 +81,8 @@ def test_suffix_dedup(odd, none, hot):
     assert suffix_dedup.dedup(none).count() == 0
 
 
-def test_window_dedup(odd, none, spark):
+@pytest.mark.parametrize("hot", [1 << 14, 1])
+def test_window_dedup(odd, none, spark, hot):
     rows = [(r.doc_id, (r.text or "").encode().split()) for r in odd.collect()]
     count = {}
     for _, w in rows:
@@ -95,7 +96,7 @@ def test_window_dedup(odd, none, spark):
             if count[tuple(w[p : p + 35])] > 1:
                 gone |= set(range(p, p + 35))
         want.append((i, len(w), len(gone), b" ".join(x for k, x in enumerate(w) if k not in gone).decode()))
-    got = [(r.doc_id, r.n_words, r.n_removed, r.kept) for r in window_dedup.dedup(odd, parts=5).collect()]
+    got = [(r.doc_id, r.n_words, r.n_removed, r.kept) for r in window_dedup.dedup(odd, parts=5, hot=hot).collect()]
     assert sorted(got, key=str) == sorted(want, key=str)
     assert window_dedup.dedup(none).count() == 0
 
@@ -105,7 +106,28 @@ def test_index_compacts(spark):
     a = index.ingest(spark.createDataFrame([(1, 1), (2, 2)], "fp long, n long"))
     b = index.ingest(spark.createDataFrame([(1, 1), (3, 1)], "fp long, n long"))
     assert [r.fp for r in a.collect()] == [2] and [r.fp for r in b.collect()] == [1]
-    assert len(index.runs) == 1 and sorted((r.fp, r.n) for r in index.runs[0].collect()) == [(1, 2), (2, 2), (3, 1)]
+    assert len(index.runs) == 1 and sorted((r.fp, r.n) for r in index.counts().collect()) == [(1, 2), (2, 2), (3, 1)]
+    later = window_dedup.FingerprintIndex.open(spark, index.path, fan_in=1)
+    c = later.ingest(spark.createDataFrame([(3, 1), (4, 1)], "fp long, n long"))
+    assert [r.fp for r in c.collect()] == [3] and sorted((r.fp, r.n) for r in later.counts().collect()) == [(1, 2), (2, 2), (3, 2), (4, 1)]
+
+
+def thue_morse(n: int, a: str, b: str) -> str:
+    return "".join(b if i.bit_count() % 2 else a for i in range(n))
+
+
+def test_windows_are_told_apart_by_their_words(spark):
+    """Words on which polynomial hashes modulo a power of two clash."""
+    rest = prose(11, 34)
+    docs = spark.createDataFrame([(1, f"{rest} {thue_morse(2048, 'a', 'b')}"), (2, f"{rest} {thue_morse(2048, 'b', 'a')}"), (3, f"{rest} same"), (4, f"{rest} same")], "doc_id long, text string")
+    assert {r.doc_id: r.n_removed for r in window_dedup.dedup(docs).collect()} == {1: 0, 2: 0, 3: 35, 4: 35}
+
+
+def test_equal_windows_survive_clashing_hashes(monkeypatch):
+    monkeypatch.setattr(kernel, "gram_hash", lambda codes, k, seed=0: np.zeros(len(codes) - k + 1, np.uint64))
+    ids = np.array([1, 2, 3, 1, 2, 4, 1, 2, 3])
+    got = window_dedup.equal_windows(ids, np.array([0, 3, 6, 1]), 3)
+    assert got[0] == got[2] and len(set(got.tolist())) == 3
 
 
 def plain_fingerprint(text):
@@ -282,3 +304,14 @@ def test_pipeline(spark):
     out = corpus_pipeline.run(spark, SF)
     n = C.table(spark, SF, "documents").count()
     assert 0.5 * n < out.count() < n and out.where("NOT round_trip").count() == 0
+
+
+def test_verify_keeps_one_row_of_a_window_that_does_not_end(monkeypatch):
+    monkeypatch.setattr(window_dedup, "FLUSH", 2000)
+    body = (" ".join(f"w{i}" for i in range(35)) + " ").encode()
+    other = (" ".join(f"v{i}" for i in range(35)) + " ").encode()
+    rows = [(i, 0, 5, True, 1, body) for i in range(100)] + [(200, 0, 5, True, 1, other), (300, 0, 6, False, 1, other)]
+    cols = list(zip(*rows, strict=True))
+    t = window_dedup.pa.table([window_dedup.pa.array(c, f.type) for c, f in zip(cols, window_dedup._SENT_ARROW, strict=True)], schema=window_dedup._SENT_ARROW)
+    got = sorted(p for b in window_dedup._verify(t.to_batches(max_chunksize=7)) for p in b.column("part").to_pylist())
+    assert got == list(range(100))
