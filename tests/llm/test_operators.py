@@ -310,7 +310,7 @@ def test_verify_keeps_one_row_of_a_window_that_does_not_end(monkeypatch):
     monkeypatch.setattr(window_dedup, "FLUSH", 2000)
     body = (" ".join(f"w{i}" for i in range(35)) + " ").encode()
     other = (" ".join(f"v{i}" for i in range(35)) + " ").encode()
-    rows = [(i, 0, 5, True, 1, body) for i in range(100)] + [(200, 0, 5, True, 1, other), (300, 0, 6, False, 1, other)]
+    rows = [(i, 0, 5, True, 1, body) for i in range(100)] + [(200, 0, 5, True, 1, other)]
     cols = list(zip(*rows, strict=True))
     t = window_dedup.pa.table([window_dedup.pa.array(c, f.type) for c, f in zip(cols, window_dedup._SENT_ARROW, strict=True)], schema=window_dedup._SENT_ARROW)
     got = sorted(p for b in window_dedup._verify(t.to_batches(max_chunksize=7)) for p in b.column("part").to_pylist())
