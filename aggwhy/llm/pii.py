@@ -1,9 +1,10 @@
 """Personal data by patterns and bootstrapped contextual extraction, in DataFrame functions alone.
 
 Base patterns find e-mail addresses, IP addresses, card and phone numbers. Seeds (the base entities and strings in the
-form of a key) induce lexical patterns, the two words before an entity. Patterns and candidate instances form a
-bipartite graph that is scored in rounds: a pattern by the share of its instances that are believed, an instance by
-its best patterns; patterns that score high enough over enough instances find identifiers of any form.
+form of a key) induce lexical patterns: the tokens before an entity, those after it, and those on both sides. Patterns
+and candidate instances form a bipartite graph that is scored in rounds until nothing changes: a pattern by the share of
+its distinct instances that are believed, an instance as believed if it is a seed or stands in a trusted pattern. What
+trusted patterns surround is extracted, of whatever form; a seed that no trusted pattern ever surrounds is not.
 
 Defined cases: a null text is empty; rows that repeat id and text get equal spans; a null id is kept; an empty table
 gives no rows; further columns are ignored.
@@ -25,10 +26,10 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 KEY = r"(?<![A-Za-z0-9_-])(?=[a-z_-]*+[0-9])[0-9a-f]{32,}+(?![A-Za-z0-9_-])"  # seeds of the kind id
 CANDIDATE = r"(?<![A-Za-z0-9_-])[A-Za-z_-]*+[0-9][A-Za-z0-9_-]{5,}+"
 KINDS = ("email", "ip", "card", "phone")
-ROUNDS = 2
 SUPPORT = 3  # believed instances that a pattern needs
 TRUST = 0.8  # score from which a pattern extracts
-CONTEXT = 64  # characters before a span that are read for its pattern
+CONTEXT = 64  # characters before and after a span that are read for its patterns
+TOKEN = r"[\p{L}\p{N}_]+|[^\p{L}\p{N}_\s]"  # a token of a pattern: a word or one other character
 
 
 def spans(text: str, pattern: str, needs: str | None = None) -> Column:
@@ -56,43 +57,52 @@ _FORM = {"email": (EMAIL, "@"), "ip": (IP, "."), "card": (CARD, None), "phone":
 
 
 def base_entities(docs: DataFrame) -> DataFrame:
-    """doc_id, key (a hash of the text), the base spans of each kind, seeds and candidates with the words before."""
+    """doc_id, key (a hash of the text), the base spans of each kind, and nodes: seeds and candidates with their patterns."""
     df = C.texts_of(docs).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     df = df.select("doc_id", "text", *(spans("text", *_FORM[k]).alias(k) for k in KINDS), spans("text", CANDIDATE).alias("tokens"))
     df = df.select("doc_id", "text", *(F.expr(f"transform(filter({k}, x -> {_VALID[k]}), x -> struct('{k}' AS kind, x.start, x.end, x.hit))").alias(k) for k in KINDS), "tokens")
     hits = f"concat({', '.join(KINDS)})"
     free = f"filter(tokens, t -> NOT exists({hits}, x -> x.start < t.end AND t.start < x.end))"
     every = f"concat({hits}, transform({free}, t -> struct(IF(t.hit rlike r'^{KEY}$', 'id', '') AS kind, t.start, t.end, t.hit)))"
-    before = f"substr(text, CAST(greatest(0, t.start - {CONTEXT}) AS INT) + 1, CAST(least({CONTEXT}, t.start) AS INT))"
-    context = rf"lower(regexp_extract({before}, r'(\S+\s+\S+\s*)$', 1))"
-    nodes = f"transform({every}, t -> struct(t.kind AS kind, t.start AS start, t.end AS end, t.hit AS hit, {context} AS pattern))"
-    return df.select("doc_id", F.xxhash64("text").alias("key"), *KINDS, F.expr(f"filter({nodes}, n -> n.pattern <> '' OR n.kind = 'id')").alias("nodes"), F.lit(None).alias("gap")).drop("gap")
-
-
-def trusted_patterns(edges: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT, trust: float = TRUST) -> DataFrame:
-    """(pattern, score) from edges (pattern, hit, seed): an instance counts once for a pattern however often it occurs."""
+    before = f"regexp_extract_all(lower(substr(text, CAST(greatest(0, t.start - {CONTEXT}) AS INT) + 1, CAST(least({CONTEXT}, t.start) AS INT))), r'{TOKEN}', 0)"
+    after = f"regexp_extract_all(lower(substr(text, CAST(t.end AS INT) + 1, {CONTEXT})), r'{TOKEN}', 0)"
+    sides = f"transform({every}, t -> struct(t.kind, t.start, t.end, t.hit, {before} AS l, {after} AS r))"
+    last = "array_join(slice(n.l, -least({k}, size(n.l)), {k}), ' ')"
+    patterns = f"""filter(array(IF(size(n.l) > 1, concat('before ', {last.format(k=3)}), ''), IF(size(n.l) > 0 AND size(n.r) > 0, concat('around ', {last.format(k=2)}, ' _ ', n.r[0]), ''),
+      IF(size(n.r) > 1, concat('after ', array_join(slice(n.r, 1, 2), ' ')), '')), p -> p <> '')"""
+    df = df.select("doc_id", F.xxhash64("text").alias("key"), *KINDS, F.expr(sides).alias("sides"))
+    return df.select("doc_id", "key", *KINDS, F.expr(f"transform(sides, n -> struct(n.kind, n.start, n.end, n.hit, {patterns} AS patterns))").alias("nodes"))
+
+
+def trusted_patterns(edges: DataFrame, support: int = SUPPORT, trust: float = TRUST) -> DataFrame:
+    """(pattern, score) from edges (pattern, hit, seed). An instance counts once for a pattern however often it occurs.
+    Trusted patterns and believed instances only ever become more, so the rounds end when a round adds no pattern."""
     graph = edges.groupBy("pattern", "hit").agg(F.max("seed").alias("seed"))
-    good = None
-    for _ in range(rounds):
-        if good is None:
-            belief = graph.select("pattern", "hit", F.col("seed").cast("double").alias("b"))
-        else:
-            scored = graph.join(good, "pattern", "left")
-            inst = scored.groupBy("hit").agg(F.max(F.greatest(F.col("seed").cast("double"), F.coalesce("score", F.lit(0.0)))).alias("b"))
-            belief = graph.select("pattern", "hit").join(inst, "hit")
-        good = belief.groupBy("pattern").agg(F.sum("b").alias("s"), F.count("*").alias("n")).where(F.col("s") >= support)
-        good = good.select("pattern", (F.col("s") / F.col("n")).alias("score"))
-    return good.where(F.col("score") >= trust)
-
-
-def personal_data(docs: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT, trust: float = TRUST) -> DataFrame:
-    """doc_id, key, the base spans of each kind, and found: the spans that trusted patterns and key seeds add."""
+    enough = graph.groupBy("pattern").agg(F.count("*").alias("n")).where(F.col("n") >= support)
+    graph = C.written(graph.join(enough.select("pattern"), "pattern", "left_semi"))
+    seeds = graph.where("seed = 1").select("hit")
+    believed, count = seeds.distinct(), -1
+    while True:
+        of = graph.join(believed.withColumn("b", F.lit(1)), "hit", "left").groupBy("pattern").agg(F.count("b").alias("s"), F.count("*").alias("n"))
+        good = C.written(of.where(F.col("s") >= support).select("pattern", (F.col("s") / F.col("n")).alias("score")).where(F.col("score") >= trust))
+        found = good.count()
+        if found == count:
+            return good
+        count = found
+        believed = C.written(graph.join(good, "pattern", "left_semi").select("hit").unionByName(seeds).distinct())
+
+
+def personal_data(docs: DataFrame, support: int = SUPPORT, trust: float = TRUST) -> DataFrame:
+    """doc_id, key, the base spans of each kind, and found: the spans that trusted patterns add, and further places of
+    the seeds that they confirm."""
     base = C.written(base_entities(docs))
     nodes = base.select("doc_id", "key", F.explode("nodes").alias("n")).select("doc_id", "key", "n.*")
-    good = C.written(trusted_patterns(nodes.where("pattern <> ''").select("pattern", "hit", (F.col("kind") != "").cast("int").alias("seed")), rounds, support, trust))
-    new = nodes.where("kind IN ('', 'id')")
-    by_pattern = new.join(good.select("pattern"), "pattern", "left_semi")
-    found = by_pattern.select("doc_id", "key", "start", "end").unionByName(new.where("kind = 'id'").select("doc_id", "key", "start", "end")).distinct()
+    edges = nodes.select(F.explode("patterns").alias("pattern"), "hit", (F.col("kind") != "").cast("int").alias("seed"))
+    good = trusted_patterns(edges, support, trust)
+    free = nodes.where("kind IN ('', 'id')")
+    by_pattern = C.written(free.withColumn("pattern", F.explode("patterns")).join(good.select("pattern"), "pattern", "left_semi").select("doc_id", "key", "start", "end", "hit", "kind"))
+    again = free.where("kind = 'id'").join(by_pattern.where("kind = 'id'").select("hit").distinct(), "hit", "left_semi")
+    found = by_pattern.select("doc_id", "key", "start", "end").unionByName(again.select("doc_id", "key", "start", "end")).distinct()
     found = found.groupBy("doc_id", "key").agg(F.sort_array(F.collect_list(F.struct(F.lit("id").alias("kind"), "start", "end"))).alias("found"))
     found = found.withColumnsRenamed({"doc_id": "d", "key": "k"})
     out = base.join(found, base["doc_id"].eqNullSafe(found["d"]) & (base["key"] == found["k"]), "left")
@@ -101,14 +111,15 @@ def personal_data(docs: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT,
 
 def redact(docs: DataFrame) -> DataFrame:
     """The documents with every span replaced by its kind in brackets; all columns stay."""
-    found = personal_data(docs).select(F.col("doc_id").alias("_id"), F.col("key").alias("_key"), F.expr(f"sort_array(transform(concat({', '.join(f'transform({k}, x -> struct(x.kind, x.start, x.end))' for k in KINDS)}, found), x -> struct(x.start, x.end, x.kind)))").alias("_spans")).where("size(_spans) > 0").dropDuplicates(["_id", "_key"])
-    text = F.coalesce("text", F.lit(""))
-    rows = docs.withColumn("_h", F.xxhash64(text))
-    rows = rows.join(found, rows["doc_id"].eqNullSafe(found["_id"]) & (rows["_h"] == found["_key"]), "left")
-    built = """aggregate(_spans, struct(0L AS at, CAST(array() AS ARRAY<STRING>) AS out), (s, x) -> IF(x.start < s.at, s,
+    i, k, s, h = C.fresh(docs, "_id", "_key", "_spans", "_h")
+    places = f"sort_array(transform(concat({', '.join(f'transform({x}, y -> struct(y.kind, y.start, y.end))' for x in KINDS)}, found), x -> struct(x.start, x.end, x.kind)))"
+    found = personal_data(docs).select(F.col("doc_id").alias(i), F.col("key").alias(k), F.expr(places).alias(s)).where(F.size(s) > 0).dropDuplicates([i, k])
+    rows = docs.withColumn(h, F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit(""))))
+    rows = rows.join(found, rows["doc_id"].cast("long").eqNullSafe(found[i]) & (rows[h] == found[k]), "left")
+    built = f"""aggregate(`{s}`, struct(0L AS at, CAST(array() AS ARRAY<STRING>) AS out), (s, x) -> IF(x.start < s.at, s,
       struct(x.end AS at, array_append(s.out, concat(substr(text, CAST(s.at AS INT) + 1, CAST(x.start - s.at AS INT)), '<', x.kind, '>')) AS out)),
       s -> concat(array_join(s.out, ''), substr(text, CAST(s.at AS INT) + 1)))"""
-    return rows.withColumn("text", F.expr(f"IF(_spans IS NULL, text, {built})")).select(*docs.columns)
+    return rows.withColumn("text", F.expr(f"IF(`{s}` IS NULL, text, {built})")).select(*docs.columns)
 
 
 def _listed(spans_: str) -> str:

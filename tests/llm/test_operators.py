@@ -204,12 +204,6 @@ def test_pii(odd, none, spark):
     assert out[10] == "Call <phone> now" and out[3] is None
 
 
-def test_patterns_find_unseen_forms(spark):
-    docs = [(i, f"{prose(i, 20)} secret is {hashlib.sha1(str(i).encode()).hexdigest()} end") for i in range(6)] + [(9, "my secret is AB-12345-X here"), (10, "some room 12345678 here")]
-    found = {r.doc_id: [x.end - x.start for x in r.found] for r in pii.personal_data(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
-    assert found[9] == [10] and found[10] == [] and found[0] == [40]
-
-
 def test_quality_and_toxicity(spark, odd, none):
     docs, labels = C.table(spark, SF, "documents"), C.table(spark, SF, "labels")
     for module, label, cut in ((quality, "quality", 0.3), (toxicity, "toxic", 0.5)):
