@@ -185,6 +185,17 @@ def test_sharding_is_even(spark):
     assert len(got) == 8 and max(r.b for r in got) < 1.2 * min(r.b for r in got)
 
 
+@pytest.mark.parametrize("shards", [8, 100])
+def test_overfull_ranges_are_subdivided(spark, shards):
+    """One text holds a third of all bytes, another one 9 %: every shard still gets its share."""
+    rows = [(i, "hot " * 50) for i in range(4000)] + [(i, "warm " * 40) for i in range(4000, 5080)] + [(i, prose(i, 30 + i % 40)) for i in range(5080, 10000)]
+    got = sharding.shard_by_bytes(spark.createDataFrame(rows, "doc_id long, text string"), shards=shards)
+    load = [r.b for r in got.groupBy("shard").agg(F.sum("size").alias("b")).collect()]
+    assert len(load) == shards and max(load) < 1.05 * sum(load) / shards and min(load) > 0.95 * sum(load) / shards
+    spread = got.groupBy("key").agg(F.countDistinct("shard").alias("n"), F.count("*").alias("c")).where("c = 1").agg(F.max("n")).first()[0]
+    assert spread == 1
+
+
 def test_rules(odd, none):
     got = {r.doc_id: r for r in rules.verdicts(odd).collect() if r.doc_id}
     assert got[8].n_repeat_words == 120 and got[8].base_failed and not got[3].kept and got[7].failed == ["stop words to words"]
