@@ -1,14 +1,15 @@
 """Benchmark decontamination by template canonicalisation.
 
-Words lose outer punctuation and case; numbers, names and units become typed placeholders. Windows of eight template
+Words lose outer punctuation and case; numbers, names and units become typed placeholders. A capitalised word at the
+start of a sentence may be a name or not, so windows that hold one are made in both forms. Windows of eight template
 words are hash-joined with those of the benchmark, and the values that stand in the slots are checked: one value of
-the item must stand for one value of the document. So a question with other numbers or names is still caught. Values are
+the item must stand for one value of the document. A bitmap of fixed size, of the benchmark's window hashes, spares the
+join most windows of the documents. So a question with other numbers or names is still caught. Values are
 compared within each occurrence (the windows of one item at one offset in one row) and over the whole document; one that
 agrees is enough. Windows with few literal words are joined by their plain words, as they stand.
 
 Defined cases: a null or empty text has no windows; an item under eight template words is one window, under four it is
-matched by its plain words alone; the capitalised first word of an item is tried as a name too; rows that repeat a doc_id
-count as one document; an empty benchmark flags nothing; further columns are ignored.
+matched by its plain words alone; rows that repeat a doc_id count as one document; an empty benchmark flags nothing; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ from . import kernel as K
 SPAN = 8
 LEAST = 4  # literal words that a window needs; with fewer, its plain words are compared
 ENOUGH = 3  # windows of an item that flag a document (all of them if the item has fewer)
-FILTER_WINDOWS = 4_000_000  # benchmark windows up to which their sorted hashes (32 MB) go to the executors
+MAP_BITS = 24  # the bitmap has 2 ** MAP_BITS bits (2 MB), whatever the benchmark's size
 # Units of measure.
 UNITS = "mm cm m km in ft yd mi mg g kg t oz lb ml l s sec min h hr hour hours day days week weeks year years ms hz khz mhz ghz kb mb gb tb usd eur gbp dollars euros percent".split()
 _CORE = np.zeros(256, bool)
@@ -66,6 +67,8 @@ class Template:
         self.plain = self.code
         self.named = (first >= 65) & (first < 91) & (second >= 97) & (second < 123) & (e - s > 1) & (self.kind == 0)
         self.code = np.where(self.kind == 1, _NUMBER, np.where(self.kind == 2, _NAME, np.where(self.kind == 3, _UNIT, self.code)))
+        self.code_named = np.where(self.named, _NAME, self.code)
+        self.kind_named = np.where(self.named, np.uint8(2), self.kind)
         self.first = np.searchsorted(has, w.first)
         self.s, self.e, self.data = s, e, low
 
@@ -77,8 +80,9 @@ class Template:
         starts = np.arange(len(owner)) - np.repeat(np.cumsum(n) - n, n) + self.first[:-1][owner]
         return starts, owner
 
-    def values(self, at: int, span: int) -> list[str]:
-        return [f"{SLOTS[k]}:{self.data[s:e].tobytes().decode('utf-8', 'replace')}" for k, s, e in zip(self.kind[at : at + span].tolist(), self.s[at : at + span].tolist(), self.e[at : at + span].tolist(), strict=True) if k]
+    def values(self, at: int, span: int, named: bool = False) -> list[str]:
+        kind = self.kind_named if named else self.kind
+        return [f"{SLOTS[k]}:{self.data[s:e].tobytes().decode('utf-8', 'replace')}" for k, s, e in zip(kind[at : at + span].tolist(), self.s[at : at + span].tolist(), self.e[at : at + span].tolist(), strict=True) if k]
 
 
 _codes: list[np.ndarray] = []
@@ -91,47 +95,68 @@ def _unit_codes() -> np.ndarray:
     return _codes[0]
 
 
-def _windows(known: np.ndarray | None, lengths: list[tuple[int, bool]]):
-    """Rows of the windows of each text (id, text, row); with known (sorted hashes), only those among them. lengths: the
-    window lengths that occur (the span, and those of shorter items), each with whether plain words are meant."""
+def _map_place(h: np.ndarray) -> np.ndarray:
+    return (h >> np.uint64(64 - MAP_BITS)).astype(np.int64)
+
+
+def bitmap(bench: DataFrame) -> np.ndarray:
+    """One bit for each value of the first MAP_BITS bits of the windows' hashes. It comes as at most 2 ** MAP_BITS / 32
+    words, so its size does not depend on the benchmark's."""
+    place = F.shiftrightunsigned("h", 64 - MAP_BITS)
+    words = bench.select(F.shiftright(place, 5).cast("int").alias("w"), F.expr(f"shiftleft(1L, CAST(shiftrightunsigned(h, {64 - MAP_BITS}) & 31 AS INT))").alias("b")).groupBy("w").agg(F.bit_or("b").alias("b")).toPandas()
+    out = np.zeros(1 << (MAP_BITS - 5), np.uint32)
+    out[words["w"].to_numpy(np.int64)] = words["b"].to_numpy(np.uint64).astype(np.uint32)
+    return out
+
+
+def _windows(known: np.ndarray, lengths: list[tuple[int, bool]]):
+    """Rows of the windows of each text (id, text, row) whose hashes are in the bitmap. lengths: the window lengths that
+    occur (the span, and those of shorter items), each with whether plain words are meant."""
+
+    def forms(tpl: Template, span: int, plain: bool, starts: np.ndarray):
+        if plain:
+            yield False, K.gram_hash(tpl.plain, span, span + (PLAIN << 10))[starts], np.arange(len(starts))
+            return
+        literal = np.concatenate([[0], np.cumsum(tpl.kind == 0)])
+        yield False, K.gram_hash(tpl.code, span, span)[starts], np.flatnonzero(literal[starts + span] - literal[starts] >= LEAST)
+        if tpl.named.any():
+            literal, named = np.concatenate([[0], np.cumsum(tpl.kind_named == 0)]), np.concatenate([[0], np.cumsum(tpl.named)])
+            yield True, K.gram_hash(tpl.code_named, span, span)[starts], np.flatnonzero((literal[starts + span] - literal[starts] >= LEAST) & (named[starts + span] > named[starts]))
 
     def run(batches):
         for b in batches:
             ids, own_row = b.column(0), b.column(2)
             for rows, t in K.blocks(b.column(1)):
                 tpl = Template(t)
-                literal = np.concatenate([[0], np.cumsum(tpl.kind == 0)])
                 for span, plain in lengths:
-                    starts, owner = tpl.windows(span)
-                    if not len(starts):
+                    every, owners = tpl.windows(span)
+                    if not len(every):
                         continue
-                    h = K.gram_hash(tpl.plain, span, span + (PLAIN << 10))[starts] if plain else K.gram_hash(tpl.code, span, span)[starts]
-                    if known is not None:
-                        if not len(known):
-                            continue
-                        hit = np.flatnonzero(known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h)
-                        starts, owner, h = starts[hit], owner[hit], h[hit]
-                    if not plain:
-                        hit = np.flatnonzero(literal[starts + span] - literal[starts] >= LEAST)
-                        starts, owner, h = starts[hit], owner[hit], h[hit]
-                    at = starts - tpl.first[:-1][owner]
-                    pick = pa.array(owner + rows.start)
-                    values = [[] if plain else tpl.values(s, span) for s in starts.tolist()]
-                    yield pa.RecordBatch.from_arrays([ids.take(pick), own_row.take(pick), pa.array(h.view(np.int64)), pa.array(at), pa.array(np.full(len(h), plain)), pa.array(values, pa.list_(pa.string()))], schema=_OUT)
+                    for named, h, ok in forms(tpl, span, plain, every):
+                        at = _map_place(h[ok])
+                        hit = ok[known[at >> 5] >> (at & 31).astype(np.uint32) & np.uint32(1) == 1]
+                        starts, owner = every[hit], owners[hit]
+                        pick = pa.array(owner + rows.start)
+                        values = [[] if plain else tpl.values(s, span, named) for s in starts.tolist()]
+                        place = starts - tpl.first[:-1][owner]
+                        yield pa.RecordBatch.from_arrays([ids.take(pick), own_row.take(pick), pa.array(h[hit].view(np.int64)), pa.array(place), pa.array(np.full(len(hit), plain)), pa.array(values, pa.list_(pa.string()))], schema=_OUT)
 
     return run
 
 
 def _item_windows(tpl: Template, i: int, span: int) -> list[tuple]:
-    """(h, at, wid, plain, slots, size) of item i. wid: the first place of an equal window."""
+    """(h, at, wid, plain, slots, size) of item i, in both forms. wid: the first place of an equal window."""
     a, b = int(tpl.first[i]), int(tpl.first[i + 1])
     n = min(span, b - a)
     if not n:
         return []
-    h = K.gram_hash(tpl.code[a:b], n, n)
     exact = K.gram_hash(tpl.plain[a:b], n, n + (PLAIN << 10))
-    literal = np.concatenate([[0], np.cumsum(tpl.kind[a:b] == 0)])
-    few = literal[n:] - literal[:-n] < LEAST
+    forms = []
+    for code, kind in ((tpl.code, tpl.kind), (tpl.code_named, tpl.kind_named)):
+        literal = np.concatenate([[0], np.cumsum(kind[a:b] == 0)])
+        forms.append((K.gram_hash(code[a:b], n, n), literal[n:] - literal[:-n] < LEAST))
+    (h, few), (h2, few2) = forms
+    named = np.concatenate([[0], np.cumsum(tpl.named[a:b])])
     # equal templates that are told apart by their plain words alone are windows of their own
     wid = np.unique(np.where(few, exact, h), return_index=True, return_inverse=True)
     wid = wid[1][wid[2]]
@@ -141,14 +166,11 @@ def _item_windows(tpl: Template, i: int, span: int) -> list[tuple]:
             out.append((exact[at], at, wid[at], True, [], n))
         else:
             out.append((h[at], at, wid[at], False, tpl.values(a + at, n), n))
-    if tpl.named[a]:
-        code = tpl.code[a : a + n].copy()
-        code[0] = _NAME
-        if literal[n] - 1 >= LEAST:
-            word = tpl.data[tpl.s[a] : tpl.e[a]].tobytes().decode("utf-8", "replace")
-            out.append((K.gram_hash(code, n, n)[0], 0, wid[0], False, [f"{SLOTS[2]}:{word}", *tpl.values(a, n)], n))
-        elif not few[0]:
-            out.append((exact[0], 0, wid[0], True, [], n))
+        if named[at + n] > named[at]:
+            if not few2[at]:
+                out.append((h2[at], at, wid[at], False, tpl.values(a + at, n, True), n))
+            elif not few[at]:
+                out.append((exact[at], at, wid[at], True, [], n))
     return [(int(np.uint64(x).view(np.int64)), at, int(w), plain, slots, size) for x, at, w, plain, slots, size in out]
 
 
@@ -186,11 +208,8 @@ def matches(docs: DataFrame, items: DataFrame, span: int = SPAN, enough: int = E
     occurrence or over the document; exact: every slot there has the item's own value."""
     bench = C.written(templates(items, span))
     lengths = sorted((r[0], r[1]) for r in bench.select("size", "plain").distinct().limit(2 * span).collect())  # at most 2 * `span` values
-    known = None
-    if bench.count() <= FILTER_WINDOWS:
-        known = np.unique(np.array([r[0] for r in bench.select("h").collect()], np.int64).view(np.uint64))
     texts = C.texts_of(docs).withColumn("row", F.xxhash64("text"))
-    found = texts.mapInArrow(_windows(known, lengths), _SCHEMA).select(F.col("id").alias("doc_id"), "row", "h", F.col("at").alias("place"), F.col("slots").alias("own"))
+    found = texts.mapInArrow(_windows(bitmap(bench), lengths), _SCHEMA).select(F.col("id").alias("doc_id"), "row", "h", F.col("at").alias("place"), F.col("slots").alias("own"))
     pairs = C.written(found.join(bench, "h").select("doc_id", "row", "item_id", (F.col("place") - F.col("at")).alias("offset"), "wid", "plain", F.arrays_zip("slots", "own").alias("z")))
     total = bench.groupBy("item_id").agg(F.countDistinct("wid").alias("item_windows"), F.countDistinct(F.expr("IF(plain, NULL, wid)")).alias("item_templates"))
     both = _agreeing(pairs, total, ["doc_id", "item_id"], enough).unionByName(_agreeing(pairs, total, ["doc_id", "item_id", "row", "offset"], enough))
@@ -201,9 +220,13 @@ def matches(docs: DataFrame, items: DataFrame, span: int = SPAN, enough: int = E
 
 
 def clean(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """The documents without those that hold a benchmark item."""
-    bad = matches(docs, items).select(F.col("doc_id").alias("bad_id")).distinct()
-    return docs.join(bad, docs["doc_id"] == bad["bad_id"], "left_anti")
+    """The documents without those that hold a benchmark item. Rows that share an id, or have none, are judged by their
+    own texts."""
+    (h,) = C.fresh(docs, "_h")
+    rows = docs.withColumn(h, F.xxhash64(docs["text"].cast("string")))
+    texts = docs.select(F.xxhash64(docs["text"].cast("string")).alias("doc_id"), docs["text"].alias("text"))
+    bad = matches(texts, items).select(F.col("doc_id").alias(h)).distinct()
+    return rows.join(bad, h, "left_anti").select(*docs.columns)
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

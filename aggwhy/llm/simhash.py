@@ -2,7 +2,7 @@
 
 Fingerprints that differ in at most 3 bits agree in two of five fixed bit ranges, so candidates meet in buckets of two
 ranges. A bucket over TILE fingerprints is cut by the Hamming distance to a pivot and dealt out in tiles; inside a
-bucket, the table of distances to eight pivots discards every pair with a coordinate difference over 3 (the triangle
+bucket, the table of distances to sixteen pivots discards every pair with a coordinate difference over 3 (the triangle
 inequality) and the survivors are verified. A bucket returns a spanning forest of its links, never all pairs, and
 components come from star contraction over tables.
 
@@ -27,7 +27,7 @@ WORDS = 3
 SEED = 42
 TILE = 8192
 RANGES = ((0, 13), (13, 13), (26, 13), (39, 13), (52, 12))
-PIVOTS = [xxhash.xxh64_intdigest(f"pivot {i}") for i in range(8)]
+PIVOTS = [xxhash.xxh64_intdigest(f"pivot {i}") for i in range(16)]
 np.seterr(over="ignore")
 
 
@@ -177,9 +177,11 @@ def representatives(docs: DataFrame) -> DataFrame:
 
 def rows_of(docs: DataFrame, best: DataFrame) -> DataFrame:
     """The rows of docs with an id and a text hash of best (_id, _key), each once."""
-    rows = docs.withColumn("_h", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
-    kept = rows.join(best, rows["doc_id"].eqNullSafe(best["_id"]) & (rows["_h"] == best["_key"]), "left_semi")
-    return kept.dropDuplicates(["doc_id", "_h"]).select(*docs.columns)
+    h, i, k = C.fresh(docs, "_h", "_id", "_key")
+    best = best.select(F.col("_id").alias(i), F.col("_key").alias(k))
+    rows = docs.withColumn(h, F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit(""))))
+    kept = rows.join(best, rows["doc_id"].eqNullSafe(best[i]) & (rows[h] == best[k]), "left_semi")
+    return kept.dropDuplicates(["doc_id", h]).select(*docs.columns)
 
 
 def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
