@@ -25,6 +25,7 @@ HIDDEN = 16
 ATTENTION = 8
 EPOCHS = 60
 CUT = 0.3
+BAG = 512  # passages of a text that a fit uses at most, evenly spaced; a score uses all of them
 # classes of bytes, in the order of the measures
 _CLASSES = [np.isin(np.arange(256), x) for x in (np.arange(65, 91), np.arange(97, 123), np.arange(48, 58), np.frombuffer(b"#*$%&<>", np.uint8), np.frombuffer(b"|", np.uint8), np.frombuffer(b"!", np.uint8), np.frombuffer(b".,;:?'\"()-", np.uint8), np.arange(128, 256))]
 MEASURES = 8 + 8
@@ -126,7 +127,8 @@ def _features(batches):
         y = b.column("y").to_numpy()
         for rows, t in K.blocks(b.column("text")):
             x, first = encode(t)
-            yield pa.RecordBatch.from_arrays([pa.array(y[rows], pa.int32()), pa.array([x[s:e].ravel() for s, e in zip(first[:-1], first[1:], strict=True)], pa.list_(pa.float64()))], ["y", "x"])
+            bags = [x[s:e] if e - s <= BAG else x[s + np.arange(BAG) * (e - s) // BAG] for s, e in zip(first[:-1], first[1:], strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(y[rows], pa.int32()), pa.array([x.ravel() for x in bags], pa.list_(pa.float64()))], ["y", "x"])
 
 
 def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", sample: int = SAMPLE) -> AttentionModel:

@@ -20,14 +20,14 @@ def held_out() -> Column:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, featurise: Callable, schema: str, limit: int = SAMPLE) -> pd.DataFrame:
-    """Features of at most `limit` labelled rows outside the held-out fold, drawn by a hash of the id. featurise maps
-    batches of (y, text) to rows of schema. Only this bounded sample comes to the driver, and only as features."""
+    """Features of at most `limit` labelled documents outside the held-out fold, drawn by a hash of the id. featurise maps
+    batches of (y, text) to rows of schema, of bounded size each. Only this sample comes to the driver, as features. Of
+    rows that repeat an id, the smallest text stands for the document."""
     rows = labels.select(labels["doc_id"].cast("long").alias("doc_id"), labels[label].cast("int").alias("y")).where("y IN (0, 1) AND doc_id IS NOT NULL").where(~held_out())
     rows = rows.groupBy("doc_id").agg(F.max("y").alias("y"))
     rows = rows.orderBy(F.xxhash64("doc_id", F.lit(99)), "doc_id").limit(limit)
-    picked = C.texts_of(docs).join(F.broadcast(rows), "doc_id").select("doc_id", "y", "text")  # at most `limit` rows
-    out = picked.select("y", "text").mapInArrow(featurise, schema).toPandas()
-    return out
+    picked = C.texts_of(docs).join(F.broadcast(rows), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))  # at most `limit` rows
+    return picked.select("y", "text").mapInArrow(featurise, schema).toPandas()
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
