@@ -11,10 +11,12 @@ from pyspark.sql import functions as F
 
 
 class Aggregate:
-    """States are columns n, s, q (count, sum, sum of squares of the centred value). recover takes a prefix for the
-    state's columns, so that the same formula serves the full state and the state after removal."""
+    """States are columns n, s, q (count, sum, sum of squares). recover takes a prefix for the state's columns, so that
+    the same formula serves the full state and the state after removal. centred: a result changes by deletion as it would
+    if a constant were taken from all values of its group, so input_groups takes the group's mean and no digits cancel."""
 
     name = ""
+    centred = False
     removable = True
     independent = True
     parts: tuple[str, ...] = ("n", "s")
@@ -42,6 +44,10 @@ class Aggregate:
         """The same formula over arrays."""
         raise NotImplementedError
 
+    def result(self, value: Column) -> Column:
+        """The aggregate itself over a column; NULL values are left out."""
+        raise NotImplementedError
+
     def check(self, df: DataFrame, value: str = "val") -> bool:
         """Does a predicate that contains another have at least its delta, on these rows?"""
         return False
@@ -50,6 +56,9 @@ class Aggregate:
 class Count(Aggregate):
     name, parts = "count", ("n",)
 
+    def result(self, value):
+        return F.count(value).cast("double")
+
     def formula(self, x):
         return x["n"].cast("double")
 
@@ -63,6 +72,9 @@ class Count(Aggregate):
 class Sum(Aggregate):
     name = "sum"
 
+    def result(self, value):
+        return F.coalesce(F.sum(value), F.lit(0)).cast("double")
+
     def formula(self, x):
         return x["s"].cast("double")
 
@@ -77,6 +89,9 @@ class Sum(Aggregate):
 class Avg(Aggregate):
     name = "avg"
 
+    def result(self, value):
+        return F.sum(value).cast("double") / F.count(value)
+
     def formula(self, x):
         return F.when(x["n"] > 0, x["s"].cast("double") / x["n"])
 
@@ -86,11 +101,18 @@ class Avg(Aggregate):
 
 
 class Variance(Aggregate):
-    name, parts, ddof, root = "variance", ("n", "s", "q"), 1, False
+    """Of values centred on their group (see centred): sums of squares of raw values would cancel. ddof 1 for a sample,
+    0 for a population."""
+
+    name, parts, ddof, root, centred = "variance", ("n", "s", "q"), 1, False, True
 
     def __init__(self, ddof: int = 1):
         self.ddof = ddof
 
+    def result(self, value):
+        fn = {(False, 1): F.var_samp, (False, 0): F.var_pop, (True, 1): F.stddev_samp, (True, 0): F.stddev_pop}[self.root, self.ddof]
+        return F.when(F.count(value) > self.ddof, fn(value))
+
     def formula(self, x):
         s = x["s"].cast("double")
         out = F.greatest(F.lit(0.0), x["q"] - s * s / x["n"]) / (x["n"] - self.ddof)
@@ -121,6 +143,9 @@ class Recomputed(Aggregate):
     def recover(self, prefix=""):
         return F.col(prefix + "r")
 
+    def result(self, value):
+        raise ValueError("use state")
+
     def check(self, df, value="val"):
         return self.anti
 
@@ -160,6 +185,10 @@ class Ratio(Aggregate):
     def single(self, value):
         return {"s": F.col(value), "w": F.col(self.weight)}
 
+    def result(self, value):
+        weight = F.sum(F.when(value.isNotNull(), F.col(self.weight)))
+        return F.when(weight != 0, F.sum(value).cast("double") / weight)
+
     def number(self, x):
         with np.errstate(all="ignore"):
             return np.where(x["w"] != 0, x["s"] / x["w"], np.nan)
@@ -176,6 +205,10 @@ class Vector(Aggregate):
         self.name = "[" + ", ".join(m.name for m in members) + "]"
         self.parts = tuple(p for p in ("n", "s", "q") if any(p in m.parts for m in members))
         self.independent = all(m.independent for m in members)
+        self.centred = any(m.centred for m in members) and not any(m.name == "sum" for m in members)
+
+    def result(self, value):
+        return F.array(*(m.result(value) for m in self.members))
 
     def formula(self, x):
         return F.array(*(m.formula(x) for m in self.members))

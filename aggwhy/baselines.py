@@ -8,7 +8,9 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .search import grow
+from .attrs import Attribute
+from .lattice import dense_subspaces  # noqa: F401  (the classic search; here with the other baselines)
+from .tree import Trees, coded, grow
 
 
 def topk_box(df: DataFrame, dims: list[str], k: int) -> DataFrame:
@@ -27,13 +29,14 @@ def rank_rows(df: DataFrame, k: int) -> DataFrame:
 
 
 def dense_units(df: DataFrame, dims: list[str], min_count: int) -> DataFrame:
-    """Units of all dims that hold min_count rows or more."""
+    """Units of all dims that hold min_count rows or more: one level of dense_subspaces."""
     return df.groupBy(*dims).agg(F.count("*").alias("n")).where(F.col("n") >= min_count)
 
 
-def regression_tree(df: DataFrame, target: str, dims: list[str], domain: dict, **options):
-    """A plain tree on the values, without groups."""
-    return grow(df.withColumn("inf", F.col(target).cast("double")), dims, domain, sync="union", **options)
+def regression_tree(df: DataFrame, target: str, domain: dict[str, Attribute], **options) -> Trees:
+    """A plain tree on the values, without groups: its leaves partition the rows."""
+    rows = df.select(F.lit(0).alias("g"), F.lit("outlier").alias("label"), F.col(target).alias("val"), F.col(target).cast("double").alias("inf"), *domain)
+    return grow(coded(rows, domain), domain, sync="union", **options)[0]
 
 
 def subset_enum(values: list[float], result, c: float = 1.0) -> tuple[float, tuple[int, ...]]:

@@ -5,13 +5,19 @@ from __future__ import annotations
 import time
 
 import numpy as np
-from pyspark.sql import functions as F
+from pyspark.sql import DataFrame
 
+from . import lattice
 from .aggregates import choose_partitioner
-from .model import Interval, Labels, QuerySpec, input_groups
+from .attrs import BINS, Attribute, profile
+from .lattice import Lattice
+from .model import Interval, Labels, Predicate, QuerySpec, input_groups
 from .operators.scan_search import scan_search
-from .scorer import Cells, conditional, group_states, tuple_influence
-from .search import Explained, Found, anytime, bottom_up, combine, exhaustive, grow, leaf_stats, merge, merge_leaves, proxy_merge, rank
+from .scorer import Cells
+from .search import Explained, Found, bottom_up
+from .tree import TreeSearch
+
+METHODS = ("auto", "exhaustive", "anytime", "bottomup", "tree")
 
 
 def explain(spec: QuerySpec, labels: Labels, dims: list[str], method: str = "auto", c: float = 1.0, lam: float = 0.5, session: Session | None = None, **options) -> Explained:
@@ -21,83 +27,104 @@ def explain(spec: QuerySpec, labels: Labels, dims: list[str], method: str = "aut
 
 
 class Session:
-    """Cells, tree cells and earlier answers, kept for further values of c."""
+    """One question: the labelled groups' rows are read once and kept, pruned, in the executors; units, tables, trees and
+    merged boxes serve further values of c. What is kept changes the work, never what a search looks at: only the tree's
+    merger starts from earlier boxes, in addition to its own seeds.
+
+    kinds: attributes whose inferred kind is to be another one. order: attributes by importance; most_dims: how many of
+    them are used. reuse=False makes everything anew for each answer."""
 
-    def __init__(self, spec: QuerySpec, labels: Labels, dims: list[str], lam: float = 0.5, reuse: bool = True):
+    def __init__(self, spec: QuerySpec, labels: Labels, dims: list[str], lam: float = 0.5, reuse: bool = True, kinds: dict[str, str] | None = None, bins: int = BINS, order: list[str] | None = None, most_dims: int | None = None):
         labels.validate(spec)
-        self.spec, self.labels, self.dims, self.lam, self.reuse = spec, labels, list(dims), lam, reuse
-        self.df = input_groups(spec, labels)
-        self.answers: dict[tuple[str, float], Explained] = {}
-        self._cells = self._tree = None
+        if order:
+            dims = sorted(dims, key=lambda a: order.index(a) if a in order else len(order))
+        self.spec, self.labels, self.dims, self.lam, self.reuse = spec, labels, list(dims)[:most_dims], lam, reuse
+        self.kinds, self.bins = kinds, bins
+        self.df = input_groups(spec, labels).persist()
+        self.answers: dict[tuple, Explained] = {}
+        self._domain = self._cells = self._lattice = None
+        self._trees: dict[tuple, TreeSearch] = {}
+
+    def close(self) -> None:
+        self.df.unpersist()
+
+    @property
+    def domain(self) -> dict[str, Attribute]:
+        if self._domain is None:
+            self._domain = profile(self.df, self.dims, self.kinds, self.bins)
+        return self._domain
 
     def cells(self) -> Cells:
+        """Unit cells of all attributes (ranged ones, few of them); continuous attributes appear by their bins."""
         if self._cells is None or not self.reuse:
-            self._cells = Cells(self.df, self.spec.agg, self.dims, self.lam)
+            units = {a: x.unit() for a, x in self.domain.items() if x.kind == "continuous"}
+            self._cells = Cells(self.df.withColumns(units) if units else self.df, self.spec.agg, list(self.domain), self.lam)
         return self._cells
 
+    def lattice(self) -> Lattice:
+        if self._lattice is None or not self.reuse:
+            self._lattice = Lattice(self.df, self.spec.agg, self.domain, self.lam)
+        return self._lattice
+
+    def tree(self, **options) -> TreeSearch:
+        key = tuple(sorted(options.items()))
+        if key not in self._trees or not self.reuse:
+            self._trees[key] = TreeSearch(self.df, self.spec.agg, self.domain, self.lam, **options)
+        return self._trees[key]
+
     def explain(self, c: float = 1.0, method: str = "auto", **options) -> Explained:
+        """The answer at c. An answer given before is given again."""
+        if method not in METHODS:
+            raise ValueError(f"{method} is none of {METHODS}")
         if method == "auto":
             method = choose_partitioner(self.spec.agg, self.df)
-        if method in {"exhaustive", "anytime"} and (not self.spec.agg.removable or self.spec.agg.width > 1):
+        key = (method, float(c), tuple(sorted(options.items())))
+        if key in self.answers and self.reuse:
+            return self.answers[key]
+        start = time.time()
+        again = not self.spec.agg.removable or self.spec.agg.width > 1
+        if again and method in {"exhaustive", "anytime"}:
             out = scan_search(self.df, self.spec.agg, self.dims, c, self.lam, **options)
+        elif again:
+            raise ValueError(f"{self.spec.agg.name} is searched by the exhaustive methods only")
         elif method == "exhaustive":
-            out = exhaustive(self.cells(), c, **options)
+            out = lattice.exhaustive(self.lattice(), c, spark=self.spec.source.sparkSession, **options)
         elif method == "anytime":
-            out = anytime(self.cells(), c, **options)
+            out = lattice.anytime(self.lattice(), c, **options)
         elif method == "bottomup":
-            higher = [v for (m, x), v in sorted(self.answers.items(), key=lambda kv: kv[0][1]) if m == method and x >= c]
-            seeds = [f.pred for f in higher[0].ranked[:3]] if self.reuse and higher else []
-            out = bottom_up(self.cells(), c, seeds=seeds, **options)
-        elif method == "tree":
-            out = self._by_tree(c, **options)
+            out = self._bottom_up(c, **options)
         else:
-            raise ValueError(method)
-        self.answers[method, c] = out
+            merging = {k: options.pop(k) for k in ("quartile", "top") if k in options}
+            out = self.tree(**options).explain(c, reuse=self.reuse, **merging)
+        out.metrics["total_seconds"] = time.time() - start
+        self.answers[key] = out
         return out
 
-    def sweep(self, cs: list[float], method: str = "auto", **options):
+    def _bottom_up(self, c: float, prune: str = "safe", **options) -> Explained:
+        """Few ranged attributes are searched on cells, with the refinement; else, and for the printed pruning, by tables
+        of subsets."""
+        ranged = all(x.ranged for x in self.domain.values())
+        if prune == "printed" or not ranged or len(self.domain) > 3 or {"max_clauses", "check", "seeds"} & options.keys():
+            return lattice.bottom_up(self.lattice(), c, prune, **options)
+        out = bottom_up(self.cells(), c, prune, **options)
+        return Explained([Found(self._real(f.pred), f.influence) for f in out.ranked], out.metrics, out.trace)
+
+    def _real(self, pred: Predicate) -> Predicate:
+        """A predicate over bins as one over values."""
+        out = {}
+        for a, q in pred.clauses:
+            x = self.domain[a]
+            if x.kind == "continuous" and isinstance(q, Interval):
+                at = np.arange(x.size)
+                q = x.clause((at >= q.lo) & (at <= q.hi))
+            if q is not None:
+                out[a] = q
+        return Predicate.of(**out)
+
+    def sweep(self, cs: list[float], method: str = "auto", **options) -> DataFrame:
         """(c, rank, predicate, influence) for each c, highest first."""
         rows = []
         for c in sorted(cs, reverse=True):
             got = self.explain(c, method, **options)
             rows += [(float(c), k + 1, f.pred.to_sql(), float(f.influence)) for k, f in enumerate(got.ranked)]
         return self.spec.source.sparkSession.createDataFrame(rows, "c double, rank int, predicate string, influence double")
-
-    def _partitions(self, epsilon, **options):
-        if self._tree is None or not self.reuse:
-            rows = tuple_influence(self.df, self.spec.agg).cache()
-            ends = rows.agg(*(F.min(a).cast("double").alias(f"l_{a}") for a in self.dims), *(F.max(a).cast("double").alias(f"h_{a}") for a in self.dims)).first()
-            domain = {a: (ends[f"l_{a}"], ends[f"h_{a}"]) for a in self.dims}
-            out = grow(rows.where("label = 'outlier'"), self.dims, domain, epsilon=epsilon, **options)
-            hold = rows.where("label = 'holdout'").withColumn("inf", F.abs("inf"))
-            side = grow(hold, self.dims, domain, epsilon=epsilon, max_depth=4, **options)
-            top = rows.where("label = 'outlier'").agg(F.max("inf")).first()[0] or 0.0
-            loud = [x.pred for x in leaf_stats(hold, side) if any(abs(s[1]) > 0.5 * top for s in x.stats.values())] if side else []
-            cells = [p for p, _ in combine(out, loud)]
-            parts = leaf_stats(rows, cells)
-            states = {r.g: (r.label, {"n": r.rows, "s": float(getattr(r, "f_s", 0) or 0), "q": float(getattr(r, "f_q", 0) or 0)}, r.v) for r in group_states(self.df, self.spec.agg).collect()}
-            self._tree = (parts, domain, states)
-            rows.unpersist()
-        return self._tree
-
-    def _by_tree(self, c: float, epsilon: float | None = None, quartile: float = 0.75, density: str = "own", top: int = 10, **options) -> Explained:
-        start = time.time()
-        parts, domain, states = self._partitions(epsilon, **options)
-        agg = self.spec.agg
-        if parts and agg.width == 1 and set(agg.parts) <= {"n", "s"}:
-            score = proxy_merge(parts, domain, states, agg, c, self.lam, density)
-            found = merge_leaves(parts, score, {a: ends[1] for a, ends in domain.items()}, quartile, 8 * top)
-        else:
-            found = [Found(x.pred, float(np.mean([s[1] for s in x.stats.values()]))) for x in parts if x.stats]
-            found = sorted(found, key=lambda f: -f.influence)
-            hot = found[: max(1, len(found) // 4)]
-            found = merge([f.pred for f in hot], lambda p: max((f.influence for f in hot if p.contains(f.pred)), default=0.0) * (1 + 1e-6 * sum(p.contains(f.pred) for f in hot)), {a: 1e-9 for a in domain})[: 4 * top] + found[:top]
-        preds = []
-        for f in found:
-            own = {a: q for a, q in f.pred.clauses if not (isinstance(q, Interval) and (q.lo, q.hi) == domain[a])}
-            if own:
-                preds.append(type(f.pred).of(**own))
-        preds = list(dict.fromkeys(preds))
-        exact = conditional(self.df, agg, preds, c, self.lam).collect() if preds else []
-        ranked = rank([Found(preds[r.pred_id], r.influence) for r in exact if r.influence is not None], top)
-        return Explained(ranked, {"leaves": len(parts), "rescored": len(preds), "seconds": time.time() - start})

@@ -86,14 +86,14 @@ class Predicate:
                 return None
         return Predicate.of(**out)
 
-    def minus(self, o: Predicate) -> list[Predicate]:
-        """Disjoint predicates that cover what o leaves of this one (clauses of o on attributes of this one, or within
-        a domain given as a clause)."""
+    def minus(self, o: Predicate, domain: dict[str, Interval | Values] | None = None) -> list[Predicate]:
+        """Disjoint predicates that cover what o leaves of this one. An attribute that this one leaves open is cut
+        within its domain, given as a clause."""
         if self.intersect(o) is None:
             return [self]
         rest, out = self, []
         for k, c in o.clauses:
-            own = rest.by.get(k)
+            own = rest.by.get(k) or (domain or {}).get(k)
             if own is None:
                 raise ValueError(f"{k} needs a clause to be cut")
             pieces = []
@@ -168,7 +168,10 @@ class QuerySpec:
         if fn := getattr(self.agg, "fn", None):  # a black box
             kind, rows = self.source.schema[self.group_by].dataType.simpleString(), self.rows().select(F.col(self.group_by).alias("g"), F.col(self.value).alias("val"))
             return rows.groupBy("g").applyInPandas(lambda p: p.iloc[:1][["g"]].assign(res=float(fn(p["val"].to_numpy(float)))), f"g {kind}, res double")
-        return self.rows().groupBy(F.col(self.group_by).alias("g")).agg(*self.agg.state(self.value)).select("g", self.agg.recover().alias("res"))
+        by = self.rows().groupBy(F.col(self.group_by).alias("g"))
+        if self.agg.removable:
+            return by.agg(self.agg.result(F.col(self.value)).alias("res"))
+        return by.agg(*self.agg.state(self.value)).select("g", self.agg.recover().alias("res"))
 
 
 @dataclass
@@ -213,10 +216,20 @@ class Labels:
             raise ValueError(f"labelled keys without a result: {[r.g for r in lost]}")
 
 
+MOST_LABELS = 10_000  # labelled results that the driver holds
+
+
+def _keys(rows: DataFrame) -> list:
+    got = rows.limit(MOST_LABELS + 1).collect()
+    if len(got) > MOST_LABELS:
+        raise ValueError(f"the rule labels over {MOST_LABELS} results: narrow it")
+    return got
+
+
 def label_by_threshold(result: DataFrame, hi: float, lo: float | None = None) -> Labels:
     """Results above hi are outliers; the rest (those up to lo) hold-outs."""
-    rows = result.select("g", "res").where("res IS NOT NULL").collect()
-    return Labels({r.g: 1.0 for r in rows if r.res > hi}, [r.g for r in rows if r.res <= (hi if lo is None else lo)])
+    out, normal = result.where(F.col("res") > hi).select("g"), result.where(F.col("res") <= (hi if lo is None else lo)).select("g")
+    return Labels({r.g: 1.0 for r in _keys(out)}, [r.g for r in _keys(normal)])
 
 
 def label_top_k(result: DataFrame, k: int, holdout_k: int) -> Labels:
@@ -227,11 +240,16 @@ def label_top_k(result: DataFrame, k: int, holdout_k: int) -> Labels:
 
 def label_zscore(result: DataFrame, z: float = 2.0) -> Labels:
     stats = result.agg(F.avg("res").alias("m"), F.stddev("res").alias("d"))
-    rows = result.crossJoin(F.broadcast(stats)).select("g", ((F.col("res") - F.col("m")) / F.col("d")).alias("z")).collect()
-    return Labels({r.g: 1.0 if r.z > 0 else -1.0 for r in rows if abs(r.z or 0) > z}, [r.g for r in rows if abs(r.z or 0) <= 1])
+    rows = result.crossJoin(F.broadcast(stats)).select("g", ((F.col("res") - F.col("m")) / F.col("d")).alias("z"))  # stats is one row
+    return Labels({r.g: 1.0 if r.z > 0 else -1.0 for r in _keys(rows.where(F.abs("z") > z))}, [r.g for r in _keys(rows.where(F.abs("z") <= min(1.0, z)))])
 
 
 def input_groups(spec: QuerySpec, labels: Labels) -> DataFrame:
-    """The rows of the labelled results, tagged, pruned to group, value and dimensions. Labels are a few hundred rows."""
+    """The rows of the labelled results, tagged, pruned to group, value and dimensions. Labels are a few hundred rows.
+    For aggregates that may be centred, val is the value less the mean of its group."""
     rows = spec.rows().select(F.col(spec.group_by).alias("g"), F.col(spec.value).alias("val"), *spec.dimensions())
-    return rows.join(F.broadcast(labels.frame(spec)), "g")
+    rows = rows.join(F.broadcast(labels.frame(spec)), "g")
+    if not spec.agg.centred:
+        return rows
+    means = rows.groupBy("g").agg(F.avg("val").alias("_mean"))  # one row for each label
+    return rows.join(F.broadcast(means), "g").withColumn("val", F.col("val") - F.col("_mean")).drop("_mean")

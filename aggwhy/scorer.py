@@ -82,7 +82,20 @@ def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float
     return combined(out, lam, n_outliers(df) if n_out is None else n_out)
 
 
-removable = conditional
+def removable(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, states: DataFrame | None = None) -> DataFrame:
+    """Scores from the matching rows alone: the groups' states come from a cache (group_states, one row for a label), and
+    rows that match no predicate leave before anything is aggregated."""
+    if not agg.removable:
+        raise ValueError(f"{agg.name} must run again over the rows that stay")
+    states = group_states(df, agg) if states is None else states
+    at = F.array_compact(F.array(*(F.when(p.to_column(), F.lit(k)) for k, p in enumerate(preds))))
+    hit = df.withColumn("pred_id", F.explode(at)).groupBy("pred_id", "g").agg(*agg.state("val", prefix="p_"), F.count("*").alias("n"))
+    after = agg.formula(agg.removed("f_", "p_"))
+    rows = hit.join(F.broadcast(states), "g").select("pred_id", "label", "n", influence_column(F.col("before"), after, F.col("v"), F.col("n"), c, agg.width).alias("inf"))
+    out = combined(rows, lam, states.where("label = 'outlier'").count())
+    every = df.sparkSession.range(len(preds)).select(F.col("id").cast("int").alias("pred_id")).join(out, "pred_id", "left")
+    none = F.col("n").isNull()  # no row matches
+    return every.select("pred_id", *(F.when(none, 0.0).otherwise(F.col(x)).alias(x) for x in ("outlier_inf", "holdout_pen", "influence")), F.coalesce("n", F.lit(0)).alias("n"))
 
 
 def hash_sample(df: DataFrame, rate: float, keys: list[str], seed: int = 7) -> DataFrame:
@@ -163,9 +176,17 @@ def responsible_set(df: DataFrame, agg: Aggregate, order: str = "val", c: float
 
 def what_if(rows: DataFrame, group: str, agg: Aggregate, value: str, pred: Predicate) -> DataFrame:
     """(g, before, after) of every result, from one pass."""
-    kept = agg.state(value, pred.complement(), "k_")
-    wide = rows.groupBy(F.col(group).alias("g")).agg(*agg.state(value, prefix="f_"), *kept)
-    return wide.select("g", agg.recover("f_").alias("before"), agg.recover("k_").alias("after"))
+    by = rows.groupBy(F.col(group).alias("g"))
+    if agg.removable:
+        return by.agg(agg.result(F.col(value)).alias("before"), agg.result(F.when(pred.complement(), F.col(value))).alias("after"))
+    kept = agg.sql.format(v=f"CASE WHEN NOT coalesce({pred.to_sql()}, FALSE) THEN {value} END")
+    return by.agg(F.expr(agg.sql.format(v=value)).cast("double").alias("before"), F.expr(kept).cast("double").alias("after"))
+
+
+def describe(df: DataFrame, pred: Predicate) -> DataFrame:
+    """By label: the rows that a predicate matches, their mean, smallest and largest value, and the groups they touch."""
+    hit = df.where(pred.to_column())
+    return hit.groupBy("label").agg(F.count("*").alias("n"), F.avg("val").alias("mean"), F.min("val").alias("low"), F.max("val").alias("high"), F.countDistinct("g").alias("groups"))
 
 
 def accuracy(df: DataFrame, pred: Predicate, truth: str) -> DataFrame:

@@ -1,6 +1,7 @@
-"""The searches: exhaustive, anytime, bottom-up, best-first, the merger, and the tree with its sampling.
+"""The merger, the bottom-up search over few ranged attributes with its best-first refinement, and what all searches share.
 
-All but the tree work on unit cells (see scorer.Cells): the driver holds cells, candidates and incumbents, never rows.
+They work on unit cells (see scorer.Cells): the driver holds cells, candidates and incumbents, never rows. Searches over
+any attributes are in lattice, the top-down search is in tree.
 """
 
 from __future__ import annotations
@@ -10,11 +11,9 @@ import itertools
 import math
 import time
 from dataclasses import dataclass, field
-from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from .model import Interval, Predicate, Values
 from .scorer import Cells
@@ -47,102 +46,6 @@ def rank(found: list[Found], top: int = 10) -> list[Found]:
     return sorted(best.values(), key=lambda f: (-f.influence, len(f.pred.clauses), f.pred.to_sql()))[:top]
 
 
-def clauses(cells: Cells, a: str, max_values: int) -> list[Predicate]:
-    """Every clause on an attribute: runs of units, or sets of up to max_values discrete values; never the whole domain."""
-    d = cells.domain[a]
-    if d and isinstance(d[0], str):
-        return [Predicate.of(**{a: Values(frozenset(s))}) for k in range(1, min(max_values, len(d) - 1) + 1) for s in itertools.combinations(d, k)]
-    return [p for p in cells.ranges(a) if not (p.by[a].lo == d[0] and p.by[a].hi == d[-1])]
-
-
-def exhaustive(cells: Cells, c: float = 1.0, max_clauses: int | None = None, max_values: int = 3, top: int = 10) -> Explained:
-    """Scores every conjunction. Two-dimensional sums use one table of prefix sums over the dense grid."""
-    start, found = time.time(), []
-    dims = cells.dims
-    if len(dims) <= 3 and all(not isinstance(cells.domain[a][0], str) for a in dims) and max_clauses is None:
-        found = _by_prefix_sums(cells, c, top)
-    else:
-        for k in range(1, (max_clauses or len(dims)) + 1):
-            for attrs in itertools.combinations(dims, k):
-                for combo in itertools.product(*(clauses(cells, a, max_values) for a in attrs)):
-                    p = Predicate(tuple(sorted(x for q in combo for x in q.clauses)))
-                    found.append(Found(p, cells.score(p, c)))
-                found = rank(found, top)
-    return Explained(rank(found, top), {"scored": cells.scored, "seconds": time.time() - start})
-
-
-def _by_prefix_sums(cells: Cells, c: float, top: int) -> list[Found]:
-    dims, G = cells.dims, len(cells.groups)
-    sizes = [len(cells.domain[a]) for a in dims]
-    shape = (G, *sizes)
-    at = np.ravel_multi_index((cells.g, *(cells.code[a] for a in dims)), shape)
-
-    def table(x):
-        t = np.bincount(at, x, int(np.prod(shape))).reshape(shape)
-        for ax in range(1, len(shape)):
-            t = np.cumsum(t, axis=ax)
-        return np.pad(t, [(0, 0)] + [(1, 0)] * len(dims))
-
-    tables = {p: table(x) for p, x in cells.part.items()}
-    rows = table(cells.rows)
-    runs = [np.array(list(itertools.combinations_with_replacement(range(n), 2))) for n in sizes]
-
-    def boxes(t, first):
-        """Sums of every box whose first range is `first`: differences of corners, one axis at a time."""
-        t = t[:, first[1] + 1] - t[:, first[0]]
-        for ax in range(1, len(dims)):
-            t = np.moveaxis(t, ax, -1)
-            t = np.moveaxis(t[..., runs[ax][:, 1] + 1] - t[..., runs[ax][:, 0]], -1, ax)
-        return t.reshape(G, -1)
-
-    found = []
-    tail = list(itertools.product(*(range(len(r)) for r in runs[1:])))
-    for first in runs[0]:
-        n = boxes(rows, first)
-        gone = {p: boxes(t, first) for p, t in tables.items()}
-        after = cells.agg.number({p: cells.full[p][:, None] - gone[p] for p in gone})
-        inf = np.where(n > 0, (cells.before[:, None] - after) * cells.v[:, None] / np.maximum(n, 1) ** c, 0.0)
-        score = cells.lam * inf[cells.is_out].sum(0) / cells.is_out.sum() - (1 - cells.lam) * np.abs(inf[~cells.is_out]).max(0, initial=0.0)
-        score[np.isnan(score)] = -np.inf
-        cells.scored += len(score)
-        for k in np.argsort(-score, kind="stable")[: top + 1]:
-            run = [first, *(runs[ax + 1][i] for ax, i in enumerate(tail[k]))]
-            own = {a: Interval(cells.domain[a][int(r[0])], cells.domain[a][int(r[1])]) for a, r, m in zip(dims, run, sizes, strict=True) if not (r[0] == 0 and r[1] == m - 1)}
-            if own:
-                found.append(Found(Predicate.of(**own), float(score[k])))
-    return found
-
-
-def anytime(cells: Cells, c: float = 1.0, budget_s: float = 2400, log_every_s: float = 10, max_predicates: int | None = None, max_values: int = 3) -> Explained:
-    """Exhaustive by increasing complexity until the budget ends; the best so far is traced whenever it changes and at
-    every log interval."""
-    start = logged = time.time()
-    best, trace, done = Found(Predicate(), -math.inf), [], 0
-    for size in range(1, max_values + 1):
-        for k in range(1, len(cells.dims) + 1):
-            for attrs in itertools.combinations(cells.dims, k):
-                lists = [clauses(cells, a, size) for a in attrs]
-                if size > 1:
-                    if not any(isinstance(cells.domain[a][0], str) for a in attrs):
-                        continue
-                for combo in itertools.product(*lists):
-                    p = Predicate(tuple(sorted(x for q in combo for x in q.clauses)))
-                    if size > 1 and max((len(q.items) for _, q in p.clauses if isinstance(q, Values)), default=0) < size:
-                        continue
-                    s = cells.score(p, c)
-                    done += 1
-                    now = time.time()
-                    if s > best.influence:
-                        best = Found(p, s)
-                        trace.append((now - start, p.to_sql(), s))
-                    elif now - logged >= log_every_s:
-                        trace.append((now - start, best.pred.to_sql(), best.influence))
-                        logged = now
-                    if now - start > budget_s or (max_predicates and done >= max_predicates):
-                        return Explained([best], {"scored": done, "seconds": now - start}, trace)
-    return Explained([best], {"scored": done, "seconds": time.time() - start}, trace)
-
-
 def convergence_time(trace: list[tuple[float, str, float]]) -> float:
     """The earliest moment at which the final answer was the best so far."""
     return next((t for t, p, _ in trace if p == trace[-1][1]), math.nan) if trace else math.nan
@@ -211,7 +114,8 @@ def merge_boxes(lo: np.ndarray, hi: np.ndarray, score, step: float = 0.0, quarti
 
 
 def merge_units(cells: Cells, preds: list[Predicate], c: float, quartile: float | None = None, top: int = 1000) -> list[Found]:
-    """merge() over unit-aligned predicates: by arrays where all clauses are ranges, else one by one. The best `top`."""
+    """merge() over unit-aligned predicates: by arrays where all clauses are ranges, else one by one. Returns the best
+    `top`, grown from all of preds."""
     found, slow = [], []
     by_attrs: dict[tuple, list[Predicate]] = {}
     for p in preds:
@@ -291,26 +195,22 @@ def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most:
     return best, seen
 
 
-def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10, seeds: list[Predicate] = (), refine: bool = True, quartile: float | None = None) -> Explained:
+def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10, refine: bool = True, quartile: float | None = None) -> Explained:
     """Level by level: units of one attribute, their intersections, and so on. Each level is merged; the search ends when
-    a level brings nothing better. prune: safe drops units of which no sub-box can beat the best (needs a non-negative
-    change), paper drops units whose outlier-only influence is below the best merged one, off drops none."""
+    a level brings nothing better than those before. prune: safe drops units of which no sub-box can beat the best (needs
+    a non-negative change), off drops none. The refinement goes on until no box can be better (exact for a non-negative
+    additive change, v = +1 and c up to 1)."""
+    if prune not in {"safe", "off"}:
+        raise ValueError(prune)
     begin = time.time()
     level = [p for a in cells.dims for p in cells.units(a)]
-    best = max((Found(p, cells.score(p, c)) for p in seeds), key=lambda f: f.influence, default=Found(Predicate(), -math.inf))
-    found: list[Found] = [best] if seeds else []
+    best = Found(Predicate(), -math.inf)
+    found: list[Found] = []
     made = cut = 0
     additive = bool((cells.top >= 0).all() and (cells.v[cells.is_out] > 0).all()) and cells.agg.name in {"sum", "count"}
     for depth in range(1, len(cells.dims) + 1):
-        live = []
         made += len(level)
-        weak = prune == "paper" and best.influence > -math.inf and depth > 1
-        alone = cells.score_many(level, c, holdouts=False) if weak else itertools.repeat(math.inf)
-        for p, has, own in zip(level, cells.occupied(level), alone):
-            if has and own < best.influence:
-                cut += 1
-            elif has:
-                live.append(p)
+        live = [p for p, has in zip(level, cells.occupied(level), strict=True) if has]
         if prune == "safe" and additive and depth > 1 and best.influence > -math.inf:
             hulls: dict[tuple, Predicate] = {}
             for p in live:
@@ -325,10 +225,9 @@ def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10,
         if not better:
             break
         best = better[0]
-        keep = live if prune != "paper" else [p for p in live if any(f.pred.contains(p) for f in better)]
         # candidates of the next level: pairs that share all attributes but one
         by_attr: dict[tuple, list[Predicate]] = {}
-        for p in keep:
+        for p in live:
             by_attr.setdefault(tuple(a for a, _ in p.clauses), []).append(p)
         nxt: dict[Predicate, None] = {}
         for (ka, pa), (kb, pb) in itertools.combinations(sorted(by_attr.items()), 2):
@@ -355,125 +254,7 @@ def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10,
     return Explained(rank(found, top), {"scored": cells.scored, "units": made, "pruned": cut, "nodes": nodes, "seconds": time.time() - begin})
 
 
-# --- the tree ---------------------------------------------------------------------------------------------------------
-
-
-def initial_rate(n: int, eps: float, conf: float = 0.95) -> float:
-    """Smallest rate with which a sample of n rows holds one of the eps * n influential rows with chance conf."""
-    return min(1.0, math.log(1 - conf) / (n * math.log(1 - eps)))
-
-
-def threshold(inf_max: float, low: float, high: float, tau: tuple[float, float, float] = (0.05, 0.25, 0.5)) -> float:
-    """Spread that a node may keep: tau_min of the range where its largest influence is high, rising to tau_max as that
-    falls to the inflection p."""
-    t_min, t_max, p = tau
-    if high <= low:
-        return 0.0
-    slope = (t_max - t_min) / ((1 - p) * (high - low))
-    return (high - low) * min(t_max, t_min + slope * max(0.0, high - inf_max))
-
-
-def stable_sample(df: DataFrame, keys: list[str], rate: float) -> DataFrame:
-    """Rows whose hash falls below the rate: the same rows in every retry."""
-    return df if rate >= 1 else df.where(F.pmod(F.xxhash64(*keys), F.lit(1 << 30)) < int(rate * (1 << 30)))
-
-
-@dataclass
-class Leaf:
-    pred: Predicate
-    stats: dict  # group -> (rows, mean influence, largest influence, value nearest the mean)
-
-
-def double_array(xs) -> str:
-    """A constant array; it is folded once, so its length does not lengthen the generated code."""
-    return "array(" + ", ".join(f"{float(x)!r}D" for x in xs) + ")"
-
-
-def route(splits: dict[int, tuple[str, float, int, int]], live: set[int], at: int = 0) -> str:
-    """The split tree as nested conditions: a row is compared once a level, not once a node. NULL in finished nodes."""
-    if at not in splits:
-        return str(at) if at in live else "CAST(NULL AS INT)"
-    a, cut, left, right = splits[at]
-    return f"IF({a} < {float(cut)!r}D, {route(splits, live, left)}, {route(splits, live, right)})"
-
-
-def grow(rows: DataFrame, dims: list[str], domain: dict[str, tuple[float, float]], tau=(0.05, 0.25, 0.5), min_rows: int = 10, max_depth: int = 12, max_bins: int = 32, sync: str = "max", epsilon: float | None = None) -> list[Leaf]:
-    """A regression tree over `inf`, one split for all groups at a time. rows: g, val, inf and numeric or discrete dims.
-    Each level is one aggregation by (node, group, attribute, bin); only the split table comes to the driver.
-    sync: 'max' takes the worst group of a split, 'union' treats all groups as one."""
-    if epsilon:
-        rows = stable_sample(rows, ["g", "val", *dims], initial_rate(max(1, rows.count()), epsilon))
-    low, high = rows.agg(F.min("inf"), F.max("inf")).first()
-    if low is None:
-        return []
-    nodes: dict[int, Predicate] = {0: Predicate.of(**{a: Interval(*domain[a]) for a in dims})}
-    live, done, depth = {0}, [], 0
-    splits: dict[int, tuple[str, float, int, int]] = {}
-    known = reduce(lambda x, y: x & y, [F.col(a).isNotNull() for a in dims])
-    while live and depth < max_depth:
-        depth += 1
-        tagged = rows.where(known).withColumn("node", F.expr(route(splits, live))).where("node IS NOT NULL")
-        at = {k: i + 1 for i, k in enumerate(sorted(live))}
-        cols = []
-        for a in dims:
-            ends = [nodes[k].by[a] for k in at]
-            low_ = F.expr(f"element_at({double_array(q.lo for q in ends)}, slot)")
-            width = F.expr(f"element_at({double_array((q.hi - q.lo) / max_bins or 1.0 for q in ends)}, slot)")
-            cols.append(F.struct(F.lit(a).alias("attr"), F.least(F.lit(max_bins - 1), F.floor((F.col(a) - low_) / width).cast("int")).alias("bin")))
-        tagged = tagged.withColumn("slot", F.expr(f"element_at(array({', '.join(str(at.get(k, 0)) for k in range(len(nodes)))}), node + 1)"))
-        long = tagged.select("node", ("g" if sync == "max" else F.lit(0).alias("g")), "inf", F.explode(F.array(*cols)).alias("x")).select("node", "g", "inf", "x.*")
-        hist = long.groupBy("node", "g", "attr", "bin").agg(F.count("*").alias("n"), F.sum("inf").alias("s"), F.sum(F.col("inf") * F.col("inf")).alias("q"), F.max("inf").alias("m")).toPandas()
-        nxt = set()
-        for k in sorted(live):
-            own = hist[hist["node"] == k]
-            if own.empty:
-                continue
-            one = own[own["attr"] == dims[0]].groupby("g").agg(n=("n", "sum"), s=("s", "sum"), q=("q", "sum"), m=("m", "max"))
-            spread = np.sqrt(np.maximum(0, one["q"] / one["n"] - (one["s"] / one["n"]) ** 2)).max()
-            cut = None
-            if one["n"].sum() > min_rows and spread > threshold(float(one["m"].max()), low, high, tau):
-                cut = _best_cut(own, dims, max_bins, nodes[k])
-            if cut is None:
-                done.append(nodes[k])
-                continue
-            a, at_ = cut
-            q = nodes[k].by[a]
-            splits[k] = (a, at_, len(nodes), len(nodes) + 1)
-            for half in (Interval(q.lo, at_, False), Interval(at_, q.hi, q.closed)):
-                i = len(nodes)
-                nodes[i] = Predicate.of(**{**nodes[k].by, a: half})
-                nxt.add(i)
-        live = nxt
-    done += [nodes[k] for k in sorted(live)]
-    return done
-
-
-def _best_cut(own, dims, max_bins, pred) -> tuple[str, float] | None:
-    best = None
-    for a in dims:
-        x = own[own["attr"] == a]
-        q = pred.by[a]
-        worst = np.zeros(max_bins - 1)
-        for _, h in x.groupby("g"):
-            n, s, sq = (np.bincount(h["bin"], h[c], max_bins) for c in ("n", "s", "q"))
-            N, S, Q = np.cumsum(n), np.cumsum(s), np.cumsum(sq)
-            with np.errstate(all="ignore"):
-                left = np.sqrt(np.maximum(0, Q / N - (S / N) ** 2))[:-1]
-                rn, rs, rq = N[-1] - N, S[-1] - S, Q[-1] - Q
-                right = np.sqrt(np.maximum(0, rq / rn - (rs / rn) ** 2))[:-1]
-                score = np.where((N[:-1] > 0) & (rn[:-1] > 0), (N[:-1] * np.nan_to_num(left) + rn[:-1] * np.nan_to_num(right)) / N[-1], np.sqrt(max(0, Q[-1] / N[-1] - (S[-1] / N[-1]) ** 2)))
-            worst = np.maximum(worst, score)
-        total = x.groupby("bin")["n"].sum().reindex(range(max_bins), fill_value=0).cumsum().to_numpy()
-        ok = (total[:-1] > 0) & (total[:-1] < total[-1])
-        if not ok.any() or q.hi <= q.lo:
-            continue
-        i = int(np.argmin(np.where(ok, worst, np.inf)))
-        if best is None or worst[i] < best[0]:
-            best = (worst[i], a, q.lo + (i + 1) * (q.hi - q.lo) / max_bins)
-    return (best[1], best[2]) if best else None
-
-
-def combine(out: list[Predicate], hold: list[Predicate]) -> list[tuple[Predicate, bool]]:
+def combine(out: list[Predicate], hold: list[Predicate], domain: dict[str, Interval | Values] | None = None) -> list[tuple[Predicate, bool]]:
     """Cells of the outlier side cut along those of the hold-out side, tagged with whether they touch one."""
     done = []
     for p in out:
@@ -486,71 +267,7 @@ def combine(out: list[Predicate], hold: list[Predicate]) -> list[tuple[Predicate
                     nxt.append(r)
                     continue
                 done.append((both, True))
-                nxt += r.minus(h)
+                nxt += r.minus(h, domain)
             rest = nxt
         done += [(r, False) for r in rest]
     return done
-
-
-def proxy_merge(parts: list[Leaf], boxes: dict[str, tuple[float, float]], states, agg, c: float, lam: float, density: str = "own"):
-    """A function of boxes (rows of lo, hi over the sorted attributes) that scores a merge of tree cells without reading
-    rows: each cell that meets the box counts with its rows in the share of its volume ('own'), or as printed with the
-    merged volume ('printed'). A cell stands for copies of its row nearest the mean influence."""
-    dims, groups = sorted(boxes), list(states)
-    low = np.array([[x.pred.by[a].lo for a in dims] for x in parts])
-    high = np.array([[x.pred.by[a].hi for a in dims] for x in parts])
-    span = np.array([boxes[a][1] - boxes[a][0] or 1.0 for a in dims])
-    rows = np.array([[x.stats[g][0] if g in x.stats else 0 for g in groups] for x in parts], float)
-    near = np.array([[x.stats[g][3] if g in x.stats else 0 for g in groups] for x in parts], float)
-    full = {p: np.array([float(states[g][1][p]) for g in groups]) for p in ("n", "s", "q")}
-    out = np.array([states[g][0] == "outlier" for g in groups])
-    before = agg.number({p: full[p] for p in agg.parts})
-
-    def width(x):
-        return np.maximum(x / span, 1e-6).prod(-1)
-
-    own = width(high - low)
-
-    def score(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-        done = []
-        for a in range(0, len(lo), 256):
-            l, h = lo[a : a + 256, None, :], hi[a : a + 256, None, :]
-            side = np.minimum(high, h) - np.maximum(low, l)
-            meets = ((side > 0) | ((side == 0) & (low == high))).all(-1)
-            base = own if density == "own" else np.where(((low >= l) & (high <= h)).all(-1), width(h - l), own)
-            share = np.where(meets, np.minimum(1.0, width(np.maximum(side, 0)) / base), 0.0)
-            gone = {"n": share @ rows, "s": share @ (rows * near), "q": share @ (rows * near * near)}
-            with np.errstate(all="ignore"):
-                after = agg.number({p: full[p] - gone[p] for p in agg.parts})
-                inf = np.where(gone["n"] > 0, (before - after) * direction / gone["n"] ** c, 0.0)
-            inf = np.nan_to_num(inf, nan=-1e300)
-            done.append(lam * inf[:, out].mean(1) - (1 - lam) * np.abs(inf[:, ~out]).max(1, initial=0.0))
-        return np.concatenate(done) if done else np.zeros(0)
-
-    direction = np.array([states[g][2] for g in groups])
-    return score
-
-
-def merge_leaves(parts: list[Leaf], score, closed_at: dict[str, float], quartile: float | None, top: int) -> list[Found]:
-    """Greedy merging of tree cells by arrays; an end is closed where it is the end of the domain."""
-    dims = sorted(closed_at)
-    lo = np.array([[x.pred.by[a].lo for a in dims] for x in parts], float)
-    hi = np.array([[x.pred.by[a].hi for a in dims] for x in parts], float)
-    lo, hi, s = merge_boxes(lo, hi, score, 1e-9, quartile)
-    best = np.argsort(-s, kind="stable")[: 4 * top]
-    return rank([Found(Predicate.of(**{a: Interval(float(x), float(y), bool(y == closed_at[a])) for a, x, y in zip(dims, lo[k], hi[k], strict=True)}), float(s[k])) for k in best], top)
-
-
-def leaf_stats(rows: DataFrame, leaves: list[Predicate]) -> list[Leaf]:
-    """Rows, mean influence, largest influence and the value nearest the mean, of each leaf and group: one scan for the
-    counts and means, one for the nearest rows."""
-    node = F.lit(None).cast("int")
-    for k, p in enumerate(leaves):
-        node = F.when(p.to_column(), F.lit(k)).otherwise(node)
-    tagged = rows.withColumn("node", node).where("node IS NOT NULL")
-    means = tagged.groupBy("node", "g").agg(F.count("*").alias("n"), F.avg("inf").alias("m"), F.max("inf").alias("t"))
-    near = tagged.join(F.broadcast(means), ["node", "g"]).groupBy("node", "g").agg(F.first("n").alias("n"), F.first("m").alias("m"), F.first("t").alias("t"), F.min_by("val", F.struct(F.abs(F.col("inf") - F.col("m")), "val")).alias("near"))
-    out = [Leaf(p, {}) for p in leaves]
-    for r in near.collect():
-        out[r.node].stats[r.g] = (r.n, r.m, r.t, float(r.near))
-    return out

@@ -57,7 +57,7 @@ def synth_sql(d: int = 2, difficulty: str = "E", variant: str = "") -> str:
     return f"""WITH base AS (SELECT l_orderkey % 10 AS g, CAST(round(l_extendedprice * 100) AS BIGINT) AS p,
         CAST(@days(DATE '1995-01-01',l_shipdate)@ AS BIGINT) AS dd, CAST(l_quantity AS BIGINT) AS q, l_suppkey % 100 AS sk,
         (l_orderkey * 131 + l_partkey * 8191 + l_suppkey * 524287 + l_linenumber * 7919 + 1) % 2147483647 AS key
-      FROM @lineitem@ WHERE l_partkey % 3 = 0),
+      FROM @lineitem@),
     scaled AS (SELECT *, {', '.join(f'{scaled[k]} AS m{k}' for k in dims)} FROM base),
     boxed AS (SELECT *, g < 5 AND {inside(outer)} AS outr, g < 5 AND {inside(inner)} AS inn FROM scaled)
     SELECT g, CAST({value} AS BIGINT) AS v, {', '.join(f'CAST(({exact[k]}) * {BINS} ~/ {top[k]} AS INT) AS b{k}' for k in dims)},
