@@ -169,9 +169,16 @@ def near_duplicates(docs: DataFrame, bits: int = BITS, words: int = WORDS, seed:
     return fps.join(of, "fp").select("doc_id", "key", "fp", "root", "component_id")
 
 
-def representatives(docs: DataFrame) -> DataFrame:
-    """One row of each component, the one with the smallest id; all columns stay."""
-    best = near_duplicates(docs).groupBy("root").agg(F.min(F.struct("doc_id", "key")).alias("w")).select(F.col("w.doc_id").alias("_id"), F.col("w.key").alias("_key"))
+def representatives(docs: DataFrame, similar: bool = True) -> DataFrame:
+    """One row of each component, the one with the smallest id; all columns stay. similar: texts are linked by their
+    5-word shingles at a Jaccard similarity of 0.8 or more (see shingle_dedup); else by the fingerprints of op2."""
+    if similar:
+        from . import shingle_dedup
+
+        of = shingle_dedup.near_duplicates(docs)
+    else:
+        of = near_duplicates(docs)
+    best = of.groupBy("root").agg(F.min(F.struct("doc_id", "key")).alias("w")).select(F.col("w.doc_id").alias("_id"), F.col("w.key").alias("_key"))
     return rows_of(docs, best)
 
 

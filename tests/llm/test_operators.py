@@ -155,7 +155,7 @@ def test_simhash(odd, none, tile):
                     comp[a] = comp[b] = low
     assert {(r.doc_id, r.component_id) for r in got} == {(i, comp[i]) for i in ids}
     assert simhash.near_duplicates(none).count() == 0
-    kept = simhash.representatives(odd)
+    kept = simhash.representatives(odd, similar=False)
     assert kept.columns == odd.columns and kept.count() == len(set(comp.values()))
 
 

@@ -5,10 +5,11 @@ from __future__ import annotations
 import numpy as np
 import pytest
 from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from aggwhy.llm import common as C
-from aggwhy.llm import shingle_dedup
+from aggwhy.llm import shingle_dedup, simhash
 
 WORDS = [f"w{i}" for i in range(400)]
 
@@ -63,7 +64,7 @@ def test_stage_equals_brute_force(spark):
 def test_verdict_on_given_documents(spark):
     docs = C.table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text")
     rows = [tuple(r) for r in docs.collect()]
-    assert sorted(x.doc_id for x in shingle_dedup.representatives(docs).collect()) == brute(rows)
+    assert sorted(x.doc_id for x in simhash.representatives(docs).collect()) == brute(rows)
 
 
 def test_sketches_discard_no_link():
@@ -75,3 +76,14 @@ def test_sketches_discard_no_link():
         a = np.unique(a)
         if len(b):
             assert shingle_dedup.apart(shingle_dedup.sketch(a), shingle_dedup.sketch(b)) <= len(np.setxor1d(a, b))
+
+
+@pytest.mark.parametrize("tile", [8192, 3])
+def test_group_of_copies_whose_original_is_missing(spark, tile):
+    """Many edits of one text, none of them near all others: links are found inside the buckets, in tiles too."""
+    r = np.random.default_rng(9)
+    base = [WORDS[i] for i in r.integers(0, len(WORDS), 200)]
+    rows = [(k, edited(r, base, int(n))) for k, n in enumerate(r.integers(1, 9, 60))]
+    got = shingle_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), tile=tile)
+    kept = {x.root: min(x.ids) for x in got.groupBy("root").agg(F.collect_list("doc_id").alias("ids")).collect()}
+    assert sorted(kept.values()) == brute(rows)
