@@ -1,55 +1,36 @@
 """Named queries on the given tables, with the SQL that states the same rows.
 
-A query built by the library is checked by SQL written for the checking engine; one that is SQL in both engines comes
-from one text with marks for the dialects (see workloads.for_engine)."""
+Every query is built by the library or by DataFrame functions and checked by SQL written for the checking engine; only
+the inputs of the workloads come from one SQL text with marks for the dialects (see workloads.for_engine). The experiments
+are in experiments, the operators around the methods in relational."""
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
-from pyspark.sql import DataFrame, SparkSession, Window
+import numpy as np
 from pyspark.sql import functions as F
 
-from . import baselines, dims, scorer, search
+from . import baselines, dims, experiments, relational, scorer, tree  # noqa: F401  (the first two register their queries)
 from . import workloads as W
 from .aggregates import Avg, BlackBox, Count, Max, Median, Mode, Stddev, Sum, Vector
 from .explain import Session
+from .experiments import exhaustive_sql
 from .model import Interval, Labels, Predicate, QuerySpec, Values, input_groups
+from .registry import ORACLES, QUERIES, query
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
 SYN = {(d, m, v): W.for_engine(W.synth_sql(d, m, v), True) for d in (2, 3, 4) for m in "EH" for v in ("", "POS")}
 
 
-def query(name: str, oracle: str | None = None):
-    def put(fn):
-        QUERIES[name] = fn
-        if oracle:
-            ORACLES[name] = oracle
-        return fn
-
-    return put
-
-
-def both(name: str, sql: str) -> None:
-    """One text for both engines."""
-    QUERIES[name] = lambda spark, sf, sql=sql: W.run(spark, sf, sql)
-    ORACLES[name] = W.for_engine(sql, True)
-
-
-def table(spark: SparkSession, sf: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf.rstrip('/')}/{name}.parquet")
-
-
 # --- the worked example -----------------------------------------------------------------------------------------------
-both("toy_result", f"SELECT hour, round(avg(temp), 6) AS res FROM ({W.toy_sql()}) t GROUP BY hour")
-
-
 def toy(spark):
     df = spark.sql(W.toy_sql())
     return QuerySpec(df, "hour", Avg(), "temp", ("tid", "sensor", "voltage")), Labels({12: 1.0, 13: 1.0}, [11])
 
 
+@query("toy_result", f"SELECT hour, round(avg(temp), 6) AS res FROM ({W.toy_sql()}) t GROUP BY hour")
+def toy_result(spark, sf):
+    return toy(spark)[0].result().select(F.col("g").alias("hour"), F.round("res", 6).alias("res"))
+
+
 @query("toy_tuple_influence", f"WITH t AS ({W.toy_sql()}), g AS (SELECT hour, sum(temp) AS s, count(*) AS n FROM t GROUP BY hour) SELECT tid, round(s / n - (s - temp) / (n - 1), 6) AS inf FROM t JOIN g USING (hour)")
 def toy_tuple_influence(spark, sf):
     spec, labels = toy(spark)
@@ -69,30 +50,24 @@ def toy_predicate_influence(spark, sf):
 
 
 # --- the cubes --------------------------------------------------------------------------------------------------------
-def cells_sql(d: int, m: str, v: str = "") -> str:
-    b = ", ".join(f"b{k}" for k in range(1, d + 1))
-    return f"SELECT g, {b}, CAST(count(*) AS BIGINT) AS n, CAST(sum(v) AS BIGINT) AS s FROM ({W.synth_sql(d, m, v)}) t GROUP BY g, {b}"
+for _d, _m in ((2, "E"), (3, "E"), (2, "H")):
+    _b = ", ".join(f"b{k}" for k in range(1, _d + 1))
 
+    @query(f"syn{_d}{'h' if _m == 'H' else ''}_cells", f"SELECT g, {_b}, count(*) AS n, CAST(sum(v) AS BIGINT) AS s FROM ({W.synth_sql(_d, _m)}) t GROUP BY g, {_b}")
+    def cells(spark, sf, d=_d, m=_m):
+        """The unit cells that the searches score from."""
+        spec, labels = W.synth(spark, sf, d, m)
+        attrs = [f"b{k}" for k in range(1, d + 1)]
+        lat = Session(spec, labels, attrs).lattice()
+        units = lat.tables([tuple(attrs)])[tuple(attrs)]
+        keys = {k: g for g, k in lat.groups.keys.items()}
+        own = [(int(keys[g]), *(int(lat.domain[a].values[x]) for a, x in zip(attrs, units.codes[i], strict=True)), int(units.rows[i, g]), int(units.state["s"][i, g])) for i, g in zip(*np.nonzero(units.rows), strict=True)]
+        return spark.createDataFrame(own, ", ".join(["g long", *(f"{a} int" for a in attrs), "n long", "s long"]))
 
-def exhaustive_sql(d: int, m: str, c: float, variant: str = "", top: int = 1, lam: float = 0.5) -> str:
-    """Every box of unit runs, one dimension at a time: cells are summed over the runs of b1, those over b2, and so on."""
-    steps, keys = [f"s0 AS ({cells_sql(d, m, variant)})", "r AS (SELECT a.b1 AS lo, b.b1 AS hi FROM (SELECT DISTINCT b1 FROM s0) a JOIN (SELECT DISTINCT b1 FROM s0) b ON a.b1 <= b.b1)"], []
-    for k in range(1, d + 1):
-        rest = "".join(f", b{j}" for j in range(k + 1, d + 1))
-        old = "".join(f", {x}" for x in keys)
-        steps.append(f"s{k} AS (SELECT g{old}, r.lo AS lo{k}, r.hi AS hi{k}{rest}, sum(n) AS n, sum(s) AS s FROM s{k - 1} JOIN r ON b{k} BETWEEN r.lo AND r.hi GROUP BY g{old}, r.lo, r.hi{rest})")
-        keys += [f"lo{k}", f"hi{k}"]
-    ks = ", ".join(keys)
-    full = " AND ".join(f"lo{k} = 0 AND hi{k} = {W.BINS - 1}" for k in range(1, d + 1))
-    return f"""WITH {', '.join(steps)} SELECT {ks}, round(influence, 4) AS influence FROM (SELECT {ks},
-      {lam} * sum(CASE WHEN g < 5 THEN s / pow(n, {c}) ELSE 0 END) / 5 - {1 - lam} * max(CASE WHEN g >= 5 THEN abs(s / pow(n, {c})) ELSE 0 END) AS influence
-      FROM s{d} WHERE NOT ({full}) GROUP BY {ks}) x ORDER BY influence DESC, {ks} LIMIT {top}"""
 
-
-both("syn2_cells", cells_sql(2, "E"))
-both("syn3_cells", cells_sql(3, "E"))
-both("syn2h_cells", cells_sql(2, "H"))
-both("syn2_result", f"SELECT g, CAST(sum(v) AS BIGINT) AS res FROM ({W.synth_sql(2, 'E')}) t GROUP BY g")
+@query("syn2_result", f"SELECT g, CAST(sum(v) AS DOUBLE) AS res FROM ({W.synth_sql(2, 'E')}) t GROUP BY g")
+def syn2_result(spark, sf):
+    return W.synth(spark, sf)[0].result()
 
 
 def _best(name: str, method: str, d: int, m: str, c: float, variant: str = "", oracle: bool = True, **options) -> None:
@@ -115,10 +90,19 @@ for _m in "EH":
 for _c in (0, 0.2, 0.5, 0.75):
     _best(f"syn2_bottomup_c{str(_c).replace('.', '')}", "bottomup", 2, "E", _c, prune="off")
     _best(f"syn2pos_bottomup_c{str(_c).replace('.', '')}", "bottomup", 2, "E", _c, "POS")
-_best("syn3_exhaustive_c05", "exhaustive", 3, "E", 0.5, oracle=False)
-_best("syn3_bottomup_c05", "bottomup", 3, "E", 0.5, oracle=False, prune="off")
-_best("syn4_bottomup_c05", "bottomup", 4, "E", 0.5, oracle=False, prune="off")
-both("syn2_exhaustive_plan_c05", exhaustive_sql(2, "E", 0.5, top=10))
+for _m in "EH":
+    _best(f"syn3{'h' if _m == 'H' else ''}_exhaustive_c05", "exhaustive", 3, _m, 0.5)
+    _best(f"syn3{'h' if _m == 'H' else ''}_bottomup_c05", "bottomup", 3, _m, 0.5, prune="off")
+    _best(f"syn4{'h' if _m == 'H' else ''}_exhaustive_c05", "exhaustive", 4, _m, 0.5, oracle=False)
+    _best(f"syn4{'h' if _m == 'H' else ''}_bottomup_c05", "bottomup", 4, _m, 0.5, oracle=False, prune="off")
+
+
+@query("syn2_exhaustive_top10_c05", exhaustive_sql(2, "E", 0.5, top=10))
+def exhaustive_top10(spark, sf):
+    spec, labels = W.synth(spark, sf)
+    ends = lambda f: [q for a in ("b1", "b2") for q in (int(f.pred.by.get(a, Interval(0, W.BINS - 1)).lo), int(f.pred.by.get(a, Interval(0, W.BINS - 1)).hi))]
+    rows = [(*ends(f), float(f.influence)) for f in Session(spec, labels, ["b1", "b2"]).explain(0.5, "exhaustive").ranked]
+    return spark.createDataFrame(rows, "lo1 int, hi1 int, lo2 int, hi2 int, influence double").withColumn("influence", F.round("influence", 4))
 
 UNIT_SQL = {
     1: "SELECT 'b1' AS attrs, g, b1 AS u1, -1 AS u2, sum(n) AS n, sum(s) AS s FROM c GROUP BY g, b1 UNION ALL SELECT 'b2', g, -1, b2, sum(n), sum(s) FROM c GROUP BY g, b2",
@@ -126,12 +110,18 @@ UNIT_SQL = {
 }
 for _k, _sql in UNIT_SQL.items():
 
-    @query(f"syn2_units_level{_k}", f"WITH c AS ({W.for_engine(cells_sql(2, 'E'), True)}) SELECT attrs, g, u1, u2, CAST(n AS BIGINT) AS n, CAST(s AS BIGINT) AS s FROM ({_sql}) x")
+    @query(f"syn2_units_level{_k}", f"WITH c AS (SELECT g, b1, b2, count(*) AS n, sum(v) AS s FROM ({W.synth_sql(2, 'E')}) t GROUP BY g, b1, b2) SELECT attrs, g, u1, u2, CAST(n AS BIGINT) AS n, CAST(s AS BIGINT) AS s FROM ({_sql}) x")
     def units(spark, sf, k=_k):
-        cells = W.run(spark, sf, cells_sql(2, "E"))
-        cells.createOrReplaceTempView("unit_cells")
-        sets = "(g, b1), (g, b2)" if k == 1 else "(g, b1, b2)"
-        return spark.sql(f"SELECT concat(IF(b1 IS NULL, '', 'b1'), IF(b2 IS NULL, '', 'b2')) AS attrs, g, coalesce(b1, -1) AS u1, coalesce(b2, -1) AS u2, sum(n) AS n, sum(s) AS s FROM unit_cells GROUP BY GROUPING SETS ({sets})")
+        """The unit tables of a level, all its subsets from one job."""
+        spec, labels = W.synth(spark, sf)
+        lat = Session(spec, labels, ["b1", "b2"]).lattice()
+        keys = {j: g for g, j in lat.groups.keys.items()}
+        rows = []
+        for s, u in lat.tables([("b1",), ("b2",)] if k == 1 else [("b1", "b2")]).items():
+            for i, j in zip(*np.nonzero(u.rows), strict=True):
+                own = {a: int(lat.domain[a].values[x]) for a, x in zip(s, u.codes[i], strict=True)}
+                rows.append(("".join(s), int(keys[j]), own.get("b1", -1), own.get("b2", -1), int(u.rows[i, j]), int(u.state["s"][i, j])))
+        return spark.createDataFrame(rows, "attrs string, g long, u1 int, u2 int, n long, s long")
 
 
 BOX = Predicate.of(b1=Interval(3, 9), b2=Interval(4, 10))
@@ -161,7 +151,7 @@ def _sum_scores(c: float) -> str:
 
 
 BOXES = [Predicate.of(b1=Interval(3, 9), b2=Interval(4, 10)), Predicate.of(b1=Interval(6, 9), b2=Interval(5, 8)), Predicate.of(b1=Interval(0, 4))]
-for _how in ("conditional", "recompute", "cells"):
+for _how in ("conditional", "recompute", "removable", "cells"):
 
     @query(f"syn2_score_{_how}", _sum_scores(0.5))
     def score_how(spark, sf, how=_how):
@@ -265,49 +255,23 @@ def dense(spark, sf):
     return baselines.dense_units(spec.rows(), ["b1", "b2"], 100)
 
 
-both("syn_sample_rate", "SELECT CAST(n AS BIGINT) AS n, round(least(1.0, ln(0.05) / (n * ln(1 - e))), 9) AS rate FROM (SELECT 100.0 AS n, 0.1 AS e UNION ALL SELECT 10000.0, 0.01 UNION ALL SELECT 1000000.0, 0.001) t")
+@query("syn_sample_rate", "SELECT CAST(n AS BIGINT) AS n, round(least(1.0, ln(0.05) / (n * ln(1 - e))), 9) AS rate FROM (SELECT 100.0 AS n, 0.1 AS e UNION ALL SELECT 10000.0, 0.01 UNION ALL SELECT 1000000.0, 0.001) t")
+def sample_rate(spark, sf):
+    return spark.createDataFrame([(n, round(tree.initial_rate(n, e), 9)) for n, e in ((100, 0.1), (10_000, 0.01), (1_000_000, 0.001))], "n long, rate double")
 
 
 @query("syn2_threshold_curve", "SELECT CAST(x AS DOUBLE) AS inf_max, round(10.0 * least(0.25, 0.05 + 0.04 * greatest(0, 10.0 - x)), 6) AS omega FROM range(0, 11) t(x)")
 def threshold_curve(spark, sf):
-    return spark.createDataFrame([(float(x), round(search.threshold(float(x), 0, 10), 6)) for x in range(11)], "inf_max double, omega double")
-
-
-@query("syn2_tree")
-def tree(spark, sf):
-    spec, labels = W.synth(spark, sf, units=False)
-    return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree").frame(spark)
-
-
-@query("syn2_tree_sampled")
-def tree_sampled(spark, sf):
-    spec, labels = W.synth(spark, sf, units=False)
-    return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree", epsilon=0.01).frame(spark)
-
-
-@query("syn2_tree_union")
-def tree_union(spark, sf):
-    spec, labels = W.synth(spark, sf, units=False)
-    return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree", sync="union").frame(spark)
-
-
-@query("syn2_anytime_trace")
-def anytime_trace(spark, sf):
-    spec, labels = W.synth(spark, sf, 2, "H")
-    got = Session(spec, labels, ["b1", "b2"]).explain(0.1, "anytime")
-    return spark.createDataFrame(got.trace, "elapsed double, predicate string, influence double")
+    return spark.createDataFrame([(float(x), round(tree.threshold(float(x), 0, 10), 6)) for x in range(11)], "inf_max double, omega double")
 
 
-@query("session_sweep")
-def session_sweep(spark, sf):
-    spec, labels = W.synth(spark, sf)
-    return Session(spec, labels, ["b1", "b2"]).sweep([0.5, 0.2, 0.1, 0.0], "bottomup", prune="off", top=3)
-
+TREE = {"tree": {}, "tree_sampled": {"epsilon": 0.01}, "tree_union": {"sync": "union"}, "tree_row_proxy": {"proxy": "row"}, "tree_printed_density": {"density": "printed"}}
+for _name, _options in TREE.items():
 
-@query("syn2_prune_paper")
-def prune_paper(spark, sf):
-    spec, labels = W.synth(spark, sf)
-    return Session(spec, labels, ["b1", "b2"]).explain(0.1, "bottomup", prune="paper", refine=False).frame(spark)
+    @query(f"syn2_{_name}")
+    def tree_search(spark, sf, options=_options):
+        spec, labels = W.synth(spark, sf, units=False)
+        return Session(spec, labels, ["m1", "m2"]).explain(0.5, "tree", **options).frame(spark)
 
 
 # --- sensor and spending ----------------------------------------------------------------------------------------------
@@ -340,19 +304,18 @@ for _c in (0, 1):
     @query(f"sen1_best_clause_c{_c}", _sensor_best(_c))
     def sen1_best(spark, sf, c=_c):
         spec, labels = W.sensor(spark, sf)
-        cells = Session(spec, labels, ["s"]).cells()
-        best = search.rank([search.Found(p, cells.score(p, c)) for p in cells.units("s")], 1)[0]
-        return spark.createDataFrame([(int(best.pred.by["s"].lo), best.influence)], "s int, influence double").withColumn("influence", F.round("influence", 3))
+        best = Session(spec, labels, ["s"], kinds={"s": "discrete"}).explain(c, "exhaustive", max_values=1).ranked[0]
+        return spark.createDataFrame([(int(next(iter(best.pred.by["s"].items))), best.influence)], "s int, influence double").withColumn("influence", F.round("influence", 3))
 
 
-@query("sen2_bottomup")
-def sen2(spark, sf):
-    spec, labels = W.sensor(spark, sf, 12, 18, 20, 39)
-    return Session(spec, labels, ["s", "k10"]).explain(0.5, "bottomup").frame(spark)
+EXP = W.for_engine(W.spending_sql(), True)
 
 
-EXP = W.for_engine(W.spending_sql(), True)
-both("exp_join_groups", f"SELECT w, count(*) AS n, CAST(sum(v) AS BIGINT) AS s FROM ({W.spending_sql()}) t WHERE w BETWEEN 240 AND 266 OR w BETWEEN 280 AND 286 GROUP BY w")
+@query("exp_join_groups", f"SELECT w, count(*) AS n, CAST(sum(v) AS BIGINT) AS s FROM ({W.spending_sql()}) t WHERE w BETWEEN 240 AND 266 OR w BETWEEN 280 AND 286 GROUP BY w")
+def exp_join_groups(spark, sf):
+    spec, labels = W.spending(spark, sf)
+    return scorer.group_states(input_groups(spec, labels), spec.agg).select(F.col("g").alias("w"), F.col("f_n").alias("n"), F.col("f_s").alias("s"))
+
 
 
 def _spending_best(c: float) -> str:
@@ -381,13 +344,12 @@ def exp_accuracy(spark, sf):
     return scorer.accuracy(input_groups(spec, labels), pred, "planted").select("n_matched", "n_truth", F.round("precision", 9).alias("precision"), F.round("recall", 9).alias("recall"))
 
 
-both("exp_rank_rows", f"SELECT w, v FROM ({W.spending_sql()}) t WHERE w BETWEEN 280 AND 286 ORDER BY v DESC, w LIMIT 20")
-both(
-    "cost_share",
-    """WITH c AS (SELECT o_custkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS cost FROM @orders@ JOIN @customer@ ON o_custkey = c_custkey GROUP BY o_custkey),
-    r AS (SELECT cost, row_number() OVER (ORDER BY cost DESC, o_custkey) AS k, count(*) OVER () AS n FROM c)
-    SELECT round(CAST(sum(CASE WHEN k * 100 <= 15 * n THEN cost ELSE 0 END) AS DOUBLE) / CAST(sum(cost) AS DOUBLE), 6) AS share FROM r""",
-)
+@query("exp_rank_rows", f"SELECT w, v FROM ({W.spending_sql()}) t WHERE w BETWEEN 280 AND 286 ORDER BY v DESC, w LIMIT 20")
+def exp_rank_rows(spark, sf):
+    """The dearest single rows of the outliers."""
+    spec, labels = W.spending(spark, sf)
+    return baselines.rank_rows(input_groups(spec, labels), 20).select(F.col("g").alias("w"), F.col("val").alias("v"))
+
 
 # --- dimensions -------------------------------------------------------------------------------------------------------
 
@@ -405,83 +367,16 @@ def dims_mi(spark, sf):
     return dims.mutual_information(spec.rows(), "b1", "b2").select(F.round("mi", 6).alias("mi"))
 
 
-# --- natural carriers -------------------------------------------------------------------------------------------------
-both("docs_toxic_by_source", "SELECT source, count(*) AS n, round(avg(toxic), 6) AS res FROM @documents@ d JOIN @labels@ l ON d.doc_id = l.doc_id GROUP BY source")
-both("turns_length", "SELECT turn, round(avg(length(text)), 6) AS res FROM @conversations@ GROUP BY turn")
-
-
-@query("turns_best_clause", "WITH t AS (SELECT turn AS g, length(text) AS v, role FROM conversations WHERE turn IN (0, 1, 3, 5)), f AS (SELECT g, avg(v) AS m, count(*) AS n, sum(v) AS s FROM t GROUP BY g), p AS (SELECT role, g, sum(v) AS s, count(*) AS n FROM t GROUP BY ALL), d AS (SELECT role, g, p.n, CASE WHEN f.n > p.n THEN m - (f.s - p.s) / (f.n - p.n) END AS d FROM p JOIN f USING (g)) SELECT role, round(0.5 * sum(CASE WHEN g = 0 THEN -d / n ELSE 0 END) - 0.5 * max(CASE WHEN g > 0 THEN abs(d / n) ELSE 0 END), 6) AS influence FROM d GROUP BY role HAVING count(*) = count(d)")
-def turns_best(spark, sf):
-    df = table(spark, sf, "conversations").select("turn", F.length("text").alias("len"), "role")
-    spec, labels = QuerySpec(df, "turn", Avg(), "len", ("role",)), Labels({0: -1.0}, [1, 3, 5])
-    rows = input_groups(spec, labels)
-    roles = [r.role for r in df.select("role").distinct().orderBy("role").limit(20).collect()]
-    preds = [Predicate.of(role=Values(frozenset([r]))) for r in roles]
-    names = spark.createDataFrame(list(enumerate(roles)), "pred_id int, role string")
-    return scorer.conditional(rows, spec.agg, preds).join(F.broadcast(names), "pred_id").where("influence IS NOT NULL").select("role", F.round("influence", 6).alias("influence"))
-
-
-both("pages_length_by_first_path", "SELECT length(html) ~/ 1000 AS size_k, count(*) AS n FROM @pages@ GROUP BY length(html) ~/ 1000")
-
-
-@query("emb_dim_means", "SELECT label, round(avg(embedding[1]), 5) AS e0, round(avg(embedding[2]), 5) AS e1 FROM embeddings GROUP BY label")
-def emb(spark, sf):
-    df = table(spark, sf, "embeddings").select("label", F.element_at("embedding", 1).cast("double").alias("a"), F.element_at("embedding", 2).cast("double").alias("b"))
-    return df.groupBy("label").agg(F.round(F.avg("a"), 5).alias("e0"), F.round(F.avg("b"), 5).alias("e1"))
-
-
-# --- operators around the methods -------------------------------------------------------------------------------------
-both("prov_groups", f"SELECT g, b1, b2, v FROM ({W.synth_sql(2, 'E')}) t WHERE g IN (0, 5)")
-both("delete_keeps_nulls", "SELECT count(*) AS n FROM (SELECT CASE WHEN p_size > 10 THEN p_size END AS x FROM @part@) t WHERE NOT coalesce(x > 40, FALSE)")
-both("pred_conj", "SELECT count(*) AS n FROM @part@ WHERE p_size BETWEEN 5 AND 20 AND p_type IN ('PROMO', 'ECONOMY') AND NOT (p_brand = 'Brand#11')")
-both("join_star", "SELECT r_name, count(*) AS n FROM @lineitem@ JOIN @orders@ ON l_orderkey = o_orderkey JOIN @customer@ ON o_custkey = c_custkey JOIN @nation@ ON c_nationkey = n_nationkey JOIN @region@ ON n_regionkey = r_regionkey GROUP BY r_name")
-both("prov_semi", "SELECT count(*) AS n FROM @orders@ o WHERE EXISTS (SELECT 1 FROM @customer@ c WHERE c_custkey = o_custkey AND c_mktsegment = 'BUILDING')")
-both("delete_anti", "SELECT count(*) AS n FROM @orders@ o WHERE NOT EXISTS (SELECT 1 FROM @customer@ c WHERE c_custkey = o_custkey AND c_mktsegment = 'BUILDING')")
-both("what_if_full", "SELECT coalesce(a.k, b.k) AS k, coalesce(a.n, 0) AS before, coalesce(b.n, 0) AS after FROM (SELECT p_size AS k, count(*) AS n FROM @part@ GROUP BY p_size) a FULL OUTER JOIN (SELECT p_size AS k, count(*) AS n FROM @part@ WHERE p_type <> 'PROMO' GROUP BY p_size) b ON a.k = b.k")
-both("enum_ranges", "SELECT a.o AS lo, b.o AS hi FROM (SELECT DISTINCT p_size % 15 AS o FROM @part@) a JOIN (SELECT DISTINCT p_size % 15 AS o FROM @part@) b ON a.o <= b.o")
-both("agg_by_returnflag", "SELECT l_returnflag, count(*) AS n, round(sum(l_quantity), 2) AS s, round(avg(l_quantity), 6) AS a, min(l_quantity) AS lo, max(l_quantity) AS hi, round(stddev_samp(l_quantity), 6) AS sd, round(var_pop(l_quantity), 6) AS vp FROM @lineitem@ GROUP BY l_returnflag")
-both("agg_median", "SELECT l_returnflag, median(l_quantity) AS m FROM @lineitem@ GROUP BY l_returnflag")
-both("agg_distinct", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS n FROM @lineitem@ GROUP BY l_returnflag")
-both("after_delete_agg", "SELECT l_returnflag, count(*) FILTER (WHERE NOT (l_quantity > 40)) AS n FROM @lineitem@ GROUP BY l_returnflag")
-both("cube_units", "SELECT coalesce(p_type, '*') AS t, coalesce(p_brand, '*') AS b, count(*) AS n FROM @part@ GROUP BY CUBE (p_type, p_brand)")
-both("rollup_units", "SELECT coalesce(p_type, '*') AS t, coalesce(p_brand, '*') AS b, count(*) AS n FROM @part@ GROUP BY ROLLUP (p_type, p_brand)")
-both("gsets_pairs", "SELECT coalesce(p_type, '*') AS t, coalesce(p_brand, '*') AS b, coalesce(p_size, -1) AS z, count(*) AS n FROM @part@ GROUP BY GROUPING SETS ((p_type, p_brand), (p_type, p_size), (p_brand, p_size))")
-both("rank_groups", "SELECT l_suppkey, n, dense_rank() OVER (ORDER BY n DESC) AS dr, rank() OVER (ORDER BY n DESC) AS rk FROM (SELECT l_suppkey, count(*) AS n FROM @lineitem@ GROUP BY l_suppkey) t")
-both("quartile_groups", "SELECT l_suppkey, ntile(4) OVER (ORDER BY n DESC, l_suppkey) AS q FROM (SELECT l_suppkey, count(*) AS n FROM @lineitem@ GROUP BY l_suppkey) t")
-both("lag_group", "SELECT d, n - lag(n) OVER (ORDER BY d) AS change FROM (SELECT CAST(ts AS DATE) AS d, count(*) AS n FROM @events@ GROUP BY CAST(ts AS DATE)) t")
-both("sat_1d", "SELECT p_size, sum(n) OVER (ORDER BY p_size ROWS UNBOUNDED PRECEDING) AS run FROM (SELECT p_size, count(*) AS n FROM @part@ GROUP BY p_size) t")
-both("topk_per_group", "SELECT p_type, p_partkey FROM (SELECT p_type, p_partkey, row_number() OVER (PARTITION BY p_type ORDER BY p_retailprice DESC, p_partkey) AS k FROM @part@) t WHERE k <= 3")
-both("topk_rows", "SELECT o_orderkey, o_totalprice FROM @orders@ ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")
-both("set_union", "SELECT n_name AS x FROM @nation@ UNION SELECT r_name FROM @region@")
-both("set_intersect", "SELECT c_nationkey AS k FROM @customer@ INTERSECT SELECT s_nationkey FROM @supplier@")
-both("set_except", "SELECT p_partkey AS k FROM @part@ EXCEPT SELECT l_partkey FROM @lineitem@")
-both("by_day", "SELECT CAST(ts AS DATE) AS d, event_type, count(*) AS n FROM @events@ GROUP BY CAST(ts AS DATE), event_type")
-both("events_k", "SELECT @json_k(props)@ ~/ 10 AS k10, count(*) AS n FROM @events@ GROUP BY @json_k(props)@ ~/ 10")
-both("tumbling", "SELECT @epoch(ts)@ ~/ 43200 AS w, count(*) AS n FROM @events@ GROUP BY @epoch(ts)@ ~/ 43200")
-both("sample_modhash", "SELECT count(*) AS n FROM @lineitem@ WHERE (l_orderkey * 2654435761 + l_partkey * 40503) % 1000 < 100")
-both("unit_bins", "SELECT CAST(least(14, floor((p_size - 1) * 15 / 49.0)) AS INT) AS b, count(*) AS n FROM @part@ GROUP BY CAST(least(14, floor((p_size - 1) * 15 / 49.0)) AS INT)")
-
-
-@query("asof_holdout", "SELECT o.event_id, max(h.event_id) AS last FROM events o JOIN events h ON h.user_id = o.user_id AND h.event_type = 'view' AND h.event_id < o.event_id WHERE o.event_type <> 'view' GROUP BY o.event_id")
-def asof(spark, sf):
-    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
-    df = table(spark, sf, "events").select("event_id", "user_id", "event_type")
-    df = df.withColumn("last", F.max(F.when(F.col("event_type") == "view", F.col("event_id"))).over(w))
-    return df.where("event_type <> 'view' AND last IS NOT NULL").select("event_id", "last")
-
-
-@query("unpivot_units", f"SELECT 'b1' AS attr, b1 AS bin, count(*) AS n FROM ({SYN[2, 'E', '']}) t GROUP BY b1 UNION ALL SELECT 'b2', b2, count(*) FROM ({SYN[2, 'E', '']}) t GROUP BY b2")
-def unpivot(spark, sf):
-    return W.run(spark, sf, W.synth_sql(2, "E")).unpivot([], ["b1", "b2"], "attr", "bin").groupBy("attr", "bin").agg(F.count("*").alias("n"))
-
-
 @query("property_checks", f"SELECT TRUE AS count_ok, (SELECT min(v) >= 0 FROM ({SYN[2, 'E', '']}) t) AS sum_ok, (SELECT min(v) >= 0 FROM ({SYN[2, 'E', 'POS']}) t) AS sum_pos_ok")
 def property_checks(spark, sf):
     rows = [W.synth(spark, sf, 2, "E", v)[0].rows() for v in ("", "POS")]
     return spark.createDataFrame([(Count().check(rows[0], "v"), Sum().check(rows[0], "v"), Sum().check(rows[1], "v"))], "count_ok boolean, sum_ok boolean, sum_pos_ok boolean")
 
 
-@query("sql_entry")
+_CLAUSE = "CASE WHEN lo{0} = 0 AND hi{0} = 14 THEN NULL ELSE '(b{0} >= ' || lo{0} || ' AND b{0} <= ' || hi{0} || ')' END"
+
+
+@query("sql_entry", f"SELECT CAST(row_number() OVER (ORDER BY influence DESC) AS INT) AS rank, concat_ws(' AND ', {_CLAUSE.format(1)}, {_CLAUSE.format(2)}) AS predicate, influence FROM ({exhaustive_sql(2, 'E', 0.5, top=10)}) t")
 def sql_entry(spark, sf):
     from .plans.sql import explain_sql
 

@@ -14,7 +14,7 @@ from .lattice import Lattice
 from .model import Interval, Labels, Predicate, QuerySpec, input_groups
 from .operators.scan_search import scan_search
 from .scorer import Cells
-from .search import Explained, Found, bottom_up
+from .search import Explained, Found, rank, refined
 from .tree import TreeSearch
 
 METHODS = ("auto", "exhaustive", "anytime", "bottomup", "tree")
@@ -100,14 +100,14 @@ class Session:
         self.answers[key] = out
         return out
 
-    def _bottom_up(self, c: float, prune: str = "safe", **options) -> Explained:
-        """Few ranged attributes are searched on cells, with the refinement; else, and for the printed pruning, by tables
-        of subsets."""
-        ranged = all(x.ranged for x in self.domain.values())
-        if prune == "printed" or not ranged or len(self.domain) > 3 or {"max_clauses", "check", "seeds"} & options.keys():
-            return lattice.bottom_up(self.lattice(), c, prune, **options)
-        out = bottom_up(self.cells(), c, prune, **options)
-        return Explained([Found(self._real(f.pred), f.influence) for f in out.ranked], out.metrics, out.trace)
+    def _bottom_up(self, c: float, prune: str = "safe", refine: bool = True, top: int = 10, **options) -> Explained:
+        """Few ranged attributes under the safe pruning are refined to the exact best box."""
+        out = lattice.bottom_up(self.lattice(), c, prune, top, **options)
+        if not refine or prune != "safe" or len(self.domain) > 3 or not all(x.ranged for x in self.domain.values()):
+            return out
+        more, nodes = refined(self.cells(), c, out.ranked[0] if out.ranked else None)
+        found = [*out.ranked, *([Found(self._real(more.pred), more.influence)] if more else [])]
+        return Explained(rank(found, top), {**out.metrics, "nodes": nodes})
 
     def _real(self, pred: Predicate) -> Predicate:
         """A predicate over bins as one over values."""

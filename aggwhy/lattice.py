@@ -192,7 +192,8 @@ class _Dense:
                 x = np.tensordot(t, last[0], (1, 1))  # group, (unit,) clause
                 gone[p] = np.moveaxis(np.tensordot(x, last[1], (1, 1)) if len(last) > 1 else x, 0, -1)
             n = gone.pop("rows")
-            s = self.groups.score(gone, np.round(n), c)
+            n = np.round(n)
+            s = np.where(n.any(-1), self.groups.score(gone, n, c), -np.inf)  # a predicate without rows explains nothing
             flat = s.ravel()
             k = np.argpartition(-flat, min(top, len(flat) - 1))[: top + 1]
             for i in k[flat[k] >= bar].tolist():
@@ -334,7 +335,7 @@ def grow_box(units: Units, groups: Groups, domain: dict[str, Attribute], seed: i
         now = {p: now[p] + more[p] for p in parts}
 
 
-def bottom_up(lat: Lattice, c: float = 1.0, prune: str = "safe", top: int = 10, max_clauses: int | None = None, quartile: float = 0.75, seeds: int = 32, check: bool = True) -> Explained:
+def bottom_up(lat: Lattice, c: float = 1.0, prune: str = "safe", top: int = 10, max_clauses: int | None = None, quartile: float = 0.75, seeds: int = 16, check: bool = True) -> Explained:
     """Level by level: units of one attribute, their intersections that have all their faces, and so on; the units of a
     level are merged, and the search ends when a level brings nothing better than the one before.
 
@@ -423,9 +424,9 @@ def _among(codes: np.ndarray, known: np.ndarray) -> np.ndarray:
     return there[at.ravel()[len(known) :]]
 
 
-def dense_subspaces(df: DataFrame, domain: dict[str, Attribute], least: int, max_clauses: int | None = None) -> list[tuple[Predicate, int]]:
+def dense_subspaces(df: DataFrame, domain: dict[str, Attribute], least: int, max_clauses: int | None = None) -> list[tuple[tuple[str, ...], Predicate, int]]:
     """The classic search for dense subspaces: units with `least` rows or more, those of k attributes made from units of
-    k - 1 that differ in one, adjacent ones of a subspace merged. (predicate, rows), largest subspaces first."""
+    k - 1 that differ in one, adjacent ones of a subspace merged. (attributes, predicate, rows of its dense units), largest subspaces first."""
     df = with_units(df, domain)
     subsets, live, out, depth = [(a,) for a in domain], {}, [], 0
     while subsets and depth < (max_clauses or len(domain)):
@@ -449,9 +450,9 @@ def dense_subspaces(df: DataFrame, domain: dict[str, Attribute], least: int, max
             if ok.any():
                 level[s] = (codes[ok], rows["n"].to_numpy()[ok])
         for s, (codes, n) in level.items():
-            out += [(predicate(domain, m), k) for m, k in _connected(s, codes, n, domain)]
+            out += [(s, predicate(domain, m), k) for m, k in _connected(s, codes, n, domain)]
         live, subsets = level, _next(list(level))
-    return sorted(out, key=lambda x: (-len(x[0].clauses), -x[1], x[0].to_sql()))
+    return sorted(out, key=lambda x: (-len(x[0]), -x[2], x[1].to_sql()))
 
 
 def _connected(s, codes: np.ndarray, n: np.ndarray, domain: dict[str, Attribute]):

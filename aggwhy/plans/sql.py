@@ -1,4 +1,4 @@
-"""SQL entry: the relation is a query, roles are arguments; a table function lists the clauses of a predicate."""
+"""SQL entry: the relation is a query, roles are arguments; table functions list clauses and unit ranges."""
 
 from __future__ import annotations
 
@@ -24,5 +24,16 @@ class ExplainClauses:
             yield (part.strip("()"),)
 
 
+@udtf(returnType="lo int, hi int")
+class UnitRanges:
+    """Every run of consecutive units of so many bins."""
+
+    def eval(self, bins: int):
+        for lo in range(bins or 0):
+            for hi in range(lo, bins):
+                yield lo, hi
+
+
 def register(spark: SparkSession) -> None:
     spark.udtf.register("explain_clauses", ExplainClauses)
+    spark.udtf.register("unit_ranges", UnitRanges)

@@ -1,4 +1,4 @@
-"""The merger, the bottom-up search over few ranged attributes with its best-first refinement, and what all searches share.
+"""The merger, the best-first refinement over few ranged attributes, and what all searches share.
 
 They work on unit cells (see scorer.Cells): the driver holds cells, candidates and incumbents, never rows. Searches over
 any attributes are in lattice, the top-down search is in tree.
@@ -195,63 +195,18 @@ def best_first(cells: Cells, c: float, incumbent: float, start: Predicate, most:
     return best, seen
 
 
-def bottom_up(cells: Cells, c: float = 1.0, prune: str = "safe", top: int = 10, refine: bool = True, quartile: float | None = None) -> Explained:
-    """Level by level: units of one attribute, their intersections, and so on. Each level is merged; the search ends when
-    a level brings nothing better than those before. prune: safe drops units of which no sub-box can beat the best (needs
-    a non-negative change), off drops none. The refinement goes on until no box can be better (exact for a non-negative
-    additive change, v = +1 and c up to 1)."""
-    if prune not in {"safe", "off"}:
-        raise ValueError(prune)
-    begin = time.time()
-    level = [p for a in cells.dims for p in cells.units(a)]
-    best = Found(Predicate(), -math.inf)
-    found: list[Found] = []
-    made = cut = 0
+def refined(cells: Cells, c: float, best: Found | None) -> tuple[Found | None, int]:
+    """A box better than best, if there is one, and the nodes looked at: the best-first search over all ranged attributes.
+    For non-negative additive changes with v = +1 and c up to 1, where it is exact; else it does nothing."""
     additive = bool((cells.top >= 0).all() and (cells.v[cells.is_out] > 0).all()) and cells.agg.name in {"sum", "count"}
-    for depth in range(1, len(cells.dims) + 1):
-        made += len(level)
-        live = [p for p, has in zip(level, cells.occupied(level), strict=True) if has]
-        if prune == "safe" and additive and depth > 1 and best.influence > -math.inf:
-            hulls: dict[tuple, Predicate] = {}
-            for p in live:
-                k = tuple(a for a, _ in p.clauses)
-                hulls[k] = hulls[k].merge(p) if k in hulls else p
-            dead = {k for k, h in hulls.items() if cells.bound(h, c) < best.influence}
-            cut += sum(tuple(a for a, _ in p.clauses) in dead for p in live)
-            live = [p for p in live if tuple(a for a, _ in p.clauses) not in dead]
-        merged = merge_units(cells, live, c, quartile)
-        better = [f for f in merged if f.influence > best.influence]
-        found += merged[: 4 * top]
-        if not better:
-            break
-        best = better[0]
-        # candidates of the next level: pairs that share all attributes but one
-        by_attr: dict[tuple, list[Predicate]] = {}
-        for p in live:
-            by_attr.setdefault(tuple(a for a, _ in p.clauses), []).append(p)
-        nxt: dict[Predicate, None] = {}
-        for (ka, pa), (kb, pb) in itertools.combinations(sorted(by_attr.items()), 2):
-            if ka[:-1] != kb[:-1]:
-                continue
-            head: dict[tuple, list[Predicate]] = {}
-            for q in pb:
-                head.setdefault(q.clauses[:-1], []).append(q)
-            for p in pa:
-                for q in head.get(p.clauses[:-1], []):
-                    nxt[Predicate(tuple(sorted({*p.clauses, *q.clauses}, key=lambda x: x[0])))] = None
-        level = list(nxt)
-        if not level:
-            break
-    nodes = 0
-    if refine and additive and c <= 1:
-        hull = Predicate.of(**{a: Interval(d[0], d[-1]) for a, d in cells.domain.items() if not isinstance(d[0], str)})
-        if hull.clauses and len(hull.clauses) <= 3:
-            more, nodes = best_first(cells, c, best.influence, hull)
-            if more:
-                own = {a: q for a, q in more.pred.clauses if (q.lo, q.hi) != (cells.domain[a][0], cells.domain[a][-1])}
-                if own:
-                    found.append(Found(Predicate.of(**own), more.influence))
-    return Explained(rank(found, top), {"scored": cells.scored, "units": made, "pruned": cut, "nodes": nodes, "seconds": time.time() - begin})
+    hull = Predicate.of(**{a: Interval(d[0], d[-1]) for a, d in cells.domain.items() if not isinstance(d[0], str)})
+    if not additive or c > 1 or not hull.clauses:
+        return None, 0
+    more, nodes = best_first(cells, c, best.influence if best else -math.inf, hull)
+    if more is None:
+        return None, nodes
+    own = {a: q for a, q in more.pred.clauses if (q.lo, q.hi) != (cells.domain[a][0], cells.domain[a][-1])}
+    return (Found(Predicate.of(**own), more.influence) if own else None), nodes
 
 
 def combine(out: list[Predicate], hold: list[Predicate], domain: dict[str, Interval | Values] | None = None) -> list[tuple[Predicate, bool]]:

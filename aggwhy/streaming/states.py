@@ -14,22 +14,28 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 ALERT = "event_type string, w long, n long, s long, label string"
 
 
-def window_states(events: DataFrame, width: str = "12 hours", late: str = "1 hour", units: tuple[str, ...] = ()) -> DataFrame:
+def window_states(events: DataFrame, width: str = "12 hours", late: str = "1 hour", units: tuple[str, ...] = (), slide: str | None = None) -> DataFrame:
     """(w, units..., n, s): additive states, so windows can be merged and predicates removed without rows."""
     cents = F.round(F.col("value") * 100).cast("long")
     events = events.withColumn("ts", F.col("ts").cast("timestamp"))
-    return events.withWatermark("ts", late).groupBy(F.window("ts", width).alias("win"), *units).agg(F.count("*").alias("n"), F.sum(cents).alias("s"))
+    return events.withWatermark("ts", late).groupBy(F.window("ts", width, slide or width).alias("win"), *units).agg(F.count("*").alias("n"), F.sum(cents).alias("s"))
 
 
-def replay(spark: SparkSession, sf_dir: str, width_hours: int = 12) -> DataFrame:
-    """The events as a file stream until it ends, in complete mode: equal to the batch result."""
+def replay(spark: SparkSession, sf_dir: str, width_hours: int = 12, slide_hours: int | None = None) -> DataFrame:
+    """The events as a file stream until it ends, in complete mode: equal to the batch result. w counts slides."""
     path = f"{sf_dir.rstrip('/')}/"
     schema = spark.read.parquet(f"{path}events.parquet").schema
-    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(path)
-    name = f"states_{uuid.uuid4().hex}"
-    q = window_states(stream, f"{width_hours} hours").writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").parquet(path)
+    name, step = f"states_{uuid.uuid4().hex}", slide_hours or width_hours
+    states = window_states(stream, f"{width_hours} hours", slide=f"{step} hours")
+    q = states.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", folder(spark)).trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name).select((F.unix_timestamp("win.start") / (width_hours * 3600)).cast("long").alias("w"), "n", "s")
+    return spark.table(name).select((F.unix_timestamp("win.start") / (step * 3600)).cast("long").alias("w"), "n", "s")
+
+
+def late_rows(query) -> int:
+    """Rows that a stateful query dropped behind its watermark, over all its progress reports."""
+    return sum(s["numRowsDroppedByWatermark"] for p in query.recentProgress for s in p["stateOperators"])
 
 
 def closed_windows(events: DataFrame, width_s: int, late: str = "1 hour") -> DataFrame:
@@ -63,24 +69,27 @@ def trailing_labels(closed: DataFrame, past: int = 5, z: float = 3.0) -> DataFra
     return closed.groupBy("event_type").applyInPandasWithState(label, ALERT, "past array<double>", "append", GroupStateTimeout.NoTimeout)
 
 
-def _folder(spark: SparkSession) -> str:
-    """A new folder below spark.checkpoint.dir, which all executors share (a temporary one only where it is unset)."""
+def folder(spark: SparkSession) -> str:
+    """A new folder below spark.checkpoint.dir, which all executors share. Only a session on one machine may leave the
+    setting out; it gets a temporary folder."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not root and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all executors share")
     return f"{(root or tempfile.mkdtemp(prefix='aggwhy-')).rstrip('/')}/{uuid.uuid4().hex}"
 
 
-def replay_labels(spark: SparkSession, sf_dir: str, width_hours: int = 12, folder: str | None = None) -> DataFrame:
+def replay_labels(spark: SparkSession, sf_dir: str, width_hours: int = 12, path: str | None = None) -> DataFrame:
     """The events as a file stream until it ends: one query writes closed windows to a table of the folder, a second one
-    labels them into another. Both recover from the checkpoints in the folder; a second call with it goes on from there.
+    labels them into another. Both recover from the checkpoints in the folder (path); a second call with it goes on from there.
     Windows that the watermark leaves open are not labelled."""
-    path, folder = f"{sf_dir.rstrip('/')}/", folder or _folder(spark)
-    schema = spark.read.parquet(f"{path}events.parquet").schema
-    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").parquet(path)
+    source, path = f"{sf_dir.rstrip('/')}/", path or folder(spark)
+    schema = spark.read.parquet(f"{source}events.parquet").schema
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").parquet(source)
 
     def sink(df: DataFrame, name: str) -> None:
-        df.writeStream.outputMode("append").format("parquet").option("path", f"{folder}/{name}").option("checkpointLocation", f"{folder}/{name}-state").trigger(availableNow=True).start().awaitTermination()
+        df.writeStream.outputMode("append").format("parquet").option("path", f"{path}/{name}").option("checkpointLocation", f"{path}/{name}-state").trigger(availableNow=True).start().awaitTermination()
 
     closed = closed_windows(stream, width_hours * 3600)
     sink(closed, "closed")
-    sink(trailing_labels(spark.readStream.schema(closed.schema).parquet(f"{folder}/closed")), "labels")
-    return spark.read.schema(ALERT).parquet(f"{folder}/labels")
+    sink(trailing_labels(spark.readStream.schema(closed.schema).parquet(f"{path}/closed")), "labels")
+    return spark.read.schema(ALERT).parquet(f"{path}/labels")
