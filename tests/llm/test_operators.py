@@ -320,3 +320,31 @@ def test_verify_keeps_one_row_of_a_window_that_does_not_end(monkeypatch):
     t = window_dedup.pa.table([window_dedup.pa.array(c, f.type) for c, f in zip(cols, window_dedup._SENT_ARROW, strict=True)], schema=window_dedup._SENT_ARROW)
     got = sorted(p for b in window_dedup._verify(t.to_batches(max_chunksize=7)) for p in b.column("part").to_pylist())
     assert got == list(range(100))
+
+
+def test_whole_vocabulary_is_optimal(spark):
+    """The given vocabulary on given documents: the pieces' summed scores equal those of a plain dynamic programme, and
+    each id's text follows the last one's."""
+    v = sentencepiece_unigram.Vocabulary.load()
+    words = [v.data[v.offs[i] : v.offs[i + 1]].tobytes() for i in range(len(v.score))]
+    score = {}
+    for i, w in enumerate(words):
+        if w and not v.is_byte[i] and v.score[i] < 0:
+            score[w] = max(score.get(w, -1e18), v.score[i])
+    most, low = max(map(len, score)), min(v.score[v.score < 0]) - sentencepiece_unigram.UNKNOWN
+    texts = [r.text[:400] for r in C.table(spark, SF, "documents").where("text IS NOT NULL AND text <> ''").orderBy("doc_id").limit(12).collect()] + ["naïve ☃ 東京 x" * 3]
+    ids, offs = sentencepiece_unigram.encode(v, kernel.Texts.of(texts))
+    for k, t in enumerate(texts):
+        raw = b" " + t.encode()
+        best = [0.0] + [-1e18] * len(raw)
+        starts = [p for p in range(len(raw)) if raw[p] & 0xC0 != 0x80] + [len(raw)]
+        for a, b in zip(starts[:-1], starts[1:], strict=True):
+            for e in range(a + 1, min(len(raw), a + most) + 1):
+                if raw[a:e] in score:
+                    best[e] = max(best[e], best[a] + score[raw[a:e]])
+            best[b] = max(best[b], best[a] + low)  # a character in bytes
+        own = ids[offs[k] : offs[k + 1]]
+        assert b"".join(words[i] for i in own) == raw
+        bytes_ = b"".join(words[i] for i in own if v.is_byte[i]).decode()
+        got = sum(v.score[i] for i in own if not v.is_byte[i]) + low * len(bytes_)
+        assert got == pytest.approx(best[-1], abs=1e-6)
