@@ -4,7 +4,7 @@ Every 50-byte string of a document is assigned to its smallest 16-byte gram (win
 under one fingerprint. Fingerprints met in one document only are set aside by an exact count of all of them. For the
 rest, the slices around the grams go to the bucket of the fingerprint, where a suffix array is built: suffixes smaller
 than their successors are sorted directly, the others are induced by a scan of the buckets of first bytes, and the
-common prefixes of neighbours tell which 50-byte strings are equal. No text is grouped by content, and a fingerprint
+common prefixes of neighbours tell which 50-byte strings are equal. Slices that are the same byte for byte are sorted once. No text is grouped by content, and a fingerprint
 that very many parts hold is split by the strings themselves.
 
 Defined cases: a null text is empty; a text under 50 bytes is kept whole; rows that repeat an id belong to one
@@ -135,11 +135,34 @@ def least_ids(text: np.ndarray, lens: np.ndarray, ids: np.ndarray, span: int) ->
     return out, wins
 
 
+def same_bytes(data: np.ndarray, a: np.ndarray, b: np.ndarray, lens: np.ndarray) -> np.ndarray:
+    """Are the spans of lens (8 or more) bytes at a and at b the same?"""
+    eight = np.ndarray((max(0, len(data) - 7),), "<u8", np.ascontiguousarray(data), strides=(1,))
+    live = np.arange(len(a))
+    for o in range(0, int(lens.max(initial=0)), 8):
+        at = np.minimum(o, lens[live] - 8)
+        live = live[eight[a[live] + at] == eight[b[live] + at]]
+    out = np.zeros(len(a), bool)
+    out[live] = True
+    return out
+
+
+def new_kinds(data: np.ndarray, by: np.ndarray, key: np.ndarray, digest: np.ndarray, starts: np.ndarray, lens: np.ndarray) -> np.ndarray:
+    """Of slices in the order `by` (by key and digest): is one another text than the one before? Slices of one digest
+    are compared by their bytes."""
+    new = np.ones(len(by), bool)
+    p, q = by[:-1], by[1:]
+    alike = np.flatnonzero((key[p] == key[q]) & (digest[p] == digest[q]) & (lens[p] == lens[q]))
+    new[alike + 1] = ~same_bytes(data, starts[p[alike]], starts[q[alike]], lens[p[alike]])
+    return new
+
+
 class _Part:
     """The rows of one part: text blocks with their anchors."""
 
     def __init__(self, table: pa.Table, span: int, gram: int):
         ids = table["doc_id"].combine_chunks()
+        self.whole = K._buffer(table["text"].combine_chunks()).data
         self.doc_ids = ids
         ids = ids.fill_null(LAST).to_numpy(zero_copy_only=False)
         self.blocks = []
@@ -251,7 +274,8 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
         spot = np.concatenate(spots) if spots else np.zeros((0, 3), np.int64)
         bucket = _bucket(key, parts)
         by = np.lexsort((own, dig, key, bucket))
-        new = np.concatenate([[True], (key[by][1:] != key[by][:-1]) | (dig[by][1:] != dig[by][:-1])])[: len(by)]
+        base = np.concatenate([[0], np.cumsum([len(t.data) for _, t, _ in part.blocks])])
+        new = new_kinds(part.whole, by, key, dig, base[home] + spot[:, 0], spot[:, 1] + span - 1)
         kind = np.empty(len(by), np.int64)
         kind[by] = np.cumsum(new) - 1
         first = by[new]  # the one with the smallest id of each kind
@@ -285,8 +309,7 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
         starts = np.cumsum(lens) - lens
         dig = K.span_hash(body, starts, starts + lens)
         by = np.lexsort((head[:, 1], dig, head[:, 0]))
-        k, d = head[by, 0], dig[by]
-        new = np.concatenate([[True], (k[1:] != k[:-1]) | (d[1:] != d[:-1])])
+        new = new_kinds(body, by, head[:, 0], dig, starts, lens)
         kind = np.empty(len(by), np.int64)
         kind[by] = np.cumsum(new) - 1
         rep = by[new]  # of equal slices the one with the smallest id

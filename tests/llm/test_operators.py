@@ -54,6 +54,14 @@ def test_two_stage_sorting():
         assert got == sorted(got) and len(got) == len(wanted)
 
 
+def test_equal_slices_are_told_apart_by_their_bytes(odd, monkeypatch):
+    data = np.frombuffer(b"0123456789abcdefXX0123456789abcdefYY0123456789abcdeg", np.uint8)
+    a, b, n = np.array([0, 0, 0]), np.array([18, 36, 18]), np.array([16, 16, 9])
+    assert suffix_dedup.same_bytes(data, a, b, n).tolist() == [True, False, True]
+    new = suffix_dedup.new_kinds(data, np.array([0, 1, 2]), np.zeros(3), np.zeros(3), np.array([0, 18, 36]), np.array([16, 16, 16]))
+    assert new.tolist() == [True, False, True]
+
+
 def brute_bytes(rows):
     first = {}
     for i, t in rows:
