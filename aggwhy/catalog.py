@@ -265,7 +265,7 @@ def threshold_curve(spark, sf):
     return spark.createDataFrame([(float(x), round(tree.threshold(float(x), 0, 10), 6)) for x in range(11)], "inf_max double, omega double")
 
 
-TREE = {"tree": {}, "tree_sampled": {"epsilon": 0.01}, "tree_union": {"sync": "union"}, "tree_row_proxy": {"proxy": "row"}, "tree_printed_density": {"density": "printed"}}
+TREE = {"tree": {}, "tree_sampled": {"epsilon": 0.01}, "tree_union": {"sync": "union"}, "tree_row_proxy": {"proxy": "row"}, "tree_quantile_cuts": {"cuts": "quantile"}, "tree_printed_density": {"density": "printed"}}
 for _name, _options in TREE.items():
 
     @query(f"syn2_{_name}")

@@ -34,7 +34,9 @@ class Session:
     kinds: attributes whose inferred kind is to be another one. order: attributes by importance; most_dims: how many of
     them are used. reuse=False makes everything anew for each answer."""
 
-    def __init__(self, spec: QuerySpec, labels: Labels, dims: list[str], lam: float = 0.5, reuse: bool = True, kinds: dict[str, str] | None = None, bins: int = BINS, order: list[str] | None = None, most_dims: int | None = None):
+    def __init__(self, spec: QuerySpec, labels: Labels, dims: list[str], lam: float = 0.5, reuse: bool = True, kinds: dict[str, str] | None = None, bins: int = BINS, order: list[str] | None = None, most_dims: int | None = None, mode: str = "delete"):
+        if mode != "delete":
+            raise ValueError("influence is defined by deleting rows; values are not perturbed")
         labels.validate(spec)
         if order:
             dims = sorted(dims, key=lambda a: order.index(a) if a in order else len(order))

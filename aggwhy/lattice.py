@@ -335,14 +335,14 @@ def grow_box(units: Units, groups: Groups, domain: dict[str, Attribute], seed: i
         now = {p: now[p] + more[p] for p in parts}
 
 
-def bottom_up(lat: Lattice, c: float = 1.0, prune: str = "safe", top: int = 10, max_clauses: int | None = None, quartile: float = 0.75, seeds: int = 16, check: bool = True) -> Explained:
+def bottom_up(lat: Lattice, c: float = 1.0, prune: str = "safe", top: int = 10, max_clauses: int | None = None, quartile: float = 0.75, seeds: int = 200, check: bool = True) -> Explained:
     """Level by level: units of one attribute, their intersections that have all their faces, and so on; the units of a
     level are merged, and the search ends when a level brings nothing better than the one before.
 
     prune: 'printed' drops units whose influence on the outliers alone is below the best one's, then those without a row
     of more influence than that, and goes on with units inside merged predicates that beat the best; 'safe' drops whole
     subspaces by a bound that no merged predicate can pass (non-negative additive changes only, else nothing is dropped);
-    'off' drops none. check: refuse an aggregate whose own check fails on the rows for the printed pruning."""
+    'off' drops none. seeds: units of a level that are expanded, the best ones of its subspaces' top quartiles. check: refuse an aggregate whose own check fails on the rows for the printed pruning."""
     if prune not in {"printed", "safe", "off"}:
         raise ValueError(prune)
     start, groups, domain = time.time(), lat.groups, lat.domain
@@ -376,17 +376,21 @@ def bottom_up(lat: Lattice, c: float = 1.0, prune: str = "safe", top: int = 10,
             if len(units.rows):
                 level[s] = units
         better: list[tuple[tuple[str, ...], dict[str, np.ndarray], float]] = []
+        starts: list[tuple[float, tuple[str, ...], int]] = []
         for s, units in level.items():
             sc = groups.score(units.state, units.rows, c)
-            bar = np.quantile(sc[sc > -np.inf], quartile) if (sc > -np.inf).any() else np.inf
-            done: list[tuple[dict[str, np.ndarray], float]] = []
-            for k in np.argsort(-sc, kind="stable")[:seeds].tolist():
-                if sc[k] < bar or any(x >= sc[k] and all(m[a][units.codes[k, j]] for j, a in enumerate(s)) for m, x in done):
-                    continue
-                box = grow_box(units, groups, domain, k, c)
-                merged += 1
-                done.append(box)
-            for masks, x in done:
+            if (sc > -np.inf).any():
+                bar = np.quantile(sc[sc > -np.inf], quartile)
+                starts += [(float(sc[k]), s, k) for k in np.argsort(-sc, kind="stable")[:seeds].tolist() if sc[k] >= bar]
+        done: dict[tuple[str, ...], list[tuple[dict[str, np.ndarray], float]]] = {}
+        for x, s, k in sorted(starts, key=lambda y: -y[0])[:seeds]:
+            units, own = level[s], done.setdefault(s, [])
+            if any(y >= x and all(m[a][units.codes[k, j]] for j, a in enumerate(s)) for m, y in own):
+                continue  # a box grown before holds it
+            own.append(grow_box(units, groups, domain, k, c))
+            merged += 1
+        for s, own in done.items():
+            for masks, x in own:
                 found.append(Found(predicate(domain, masks), x))
                 if x > best:
                     better.append((s, masks, x))

@@ -176,11 +176,16 @@ class QuerySpec:
 
 @dataclass
 class Labels:
-    """Keys of outliers with their direction (+1 too high, -1 too low), and of hold-outs."""
+    """Keys of outliers with their direction (+1 too high, -1 too low), and of hold-outs. Outliers given as a list are
+    too high."""
 
     outliers: dict = field(default_factory=dict)
     holdouts: list = field(default_factory=list)
 
+    def __post_init__(self):
+        if not isinstance(self.outliers, dict):
+            self.outliers = dict.fromkeys(self.outliers, 1.0)
+
     def frame(self, spec: QuerySpec) -> DataFrame:
         kind = spec.source.schema[spec.group_by].dataType.simpleString()
         if spec.agg.width > 1:

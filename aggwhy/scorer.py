@@ -38,17 +38,24 @@ def influence_column(before: Column, after: Column, v: Column, n: Column, c: flo
     return F.when(n == 0, F.lit(0.0)).otherwise(directed(before, after, v, width) / F.pow(n.cast("double"), F.lit(float(c))))
 
 
-def combined(per_group: DataFrame, lam: float, n_out: int) -> DataFrame:
+def combined(per_group: DataFrame, lam: float, n_out: int, on_empty: str = "invalid") -> DataFrame:
     """(pred_id, outlier_inf, holdout_pen, influence, n) from (pred_id, label, inf, n): the mean over all outliers, also
-    those without a matching row, against the largest absolute change of a hold-out. An undefined result (a group
-    that is deleted whole) makes the predicate invalid: its influence is NULL."""
+    those without a matching row, against the largest absolute change of a hold-out. A result that deletion leaves
+    undefined (a group deleted whole) makes the predicate 'invalid' (its influence is NULL), counts as 'zero' change, or is
+    left out of the mean ('skip')."""
+    if on_empty not in {"invalid", "zero", "skip"}:
+        raise ValueError(on_empty)
+    lost = F.sum((F.col("inf").isNull() & (F.col("label") == "outlier")).cast("int"))
+    count = F.lit(n_out) - lost if on_empty == "skip" else F.lit(n_out)
     out = per_group.groupBy("pred_id").agg(
-        (F.sum(F.when(F.col("label") == "outlier", F.col("inf"))) / F.lit(n_out)).alias("outlier_inf"),
+        (F.sum(F.when(F.col("label") == "outlier", F.col("inf"))) / F.nullif(count, F.lit(0))).alias("outlier_inf"),
         F.coalesce(F.max(F.when(F.col("label") == "holdout", F.abs("inf"))), F.lit(0.0)).alias("holdout_pen"),
         F.sum("n").alias("n"),
         F.sum(F.col("inf").isNull().cast("int")).alias("bad"),
     )
-    score = F.when(F.col("bad") == 0, lam * F.coalesce("outlier_inf", F.lit(0.0)) - (1 - lam) * F.col("holdout_pen"))
+    score = lam * F.coalesce("outlier_inf", F.lit(0.0)) - (1 - lam) * F.col("holdout_pen")
+    if on_empty == "invalid":
+        score = F.when(F.col("bad") == 0, score)
     return out.select("pred_id", "outlier_inf", "holdout_pen", score.alias("influence"), "n")
 
 
@@ -61,7 +68,7 @@ def group_states(df: DataFrame, agg: Aggregate) -> DataFrame:
     return df.groupBy("g", "label", "v").agg(*agg.state("val", prefix="f_"), F.count("*").alias("rows")).withColumn("before", agg.recover("f_"))
 
 
-def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, n_out: int | None = None) -> DataFrame:
+def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, n_out: int | None = None, on_empty: str = "invalid") -> DataFrame:
     """Scores of predicates by conditional aggregates, BATCH of them in a scan. n_out: the number of outliers, if known."""
     out = None
     for at in range(0, len(preds), BATCH):
@@ -79,7 +86,7 @@ def conditional(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float
             rows.append(F.struct(F.lit(at + k).alias("pred_id"), F.col(f"n{k}").alias("n"), influence_column(before, after, F.col("v"), F.col(f"n{k}"), c, agg.width).alias("inf")))
         part = wide.select("g", "label", F.explode(F.array(*rows)).alias("x")).select("label", "x.*")
         out = part if out is None else out.unionByName(part)
-    return combined(out, lam, n_outliers(df) if n_out is None else n_out)
+    return combined(out, lam, n_outliers(df) if n_out is None else n_out, on_empty)
 
 
 def removable(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, states: DataFrame | None = None) -> DataFrame:
@@ -125,7 +132,7 @@ def sampled(sample: DataFrame, full: DataFrame, agg: Aggregate, preds: list[Pred
     return combined(out, lam, full.where("label = 'outlier'").count())
 
 
-def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, n_out: int | None = None) -> DataFrame:
+def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float = 1.0, lam: float = 0.5, n_out: int | None = None, on_empty: str = "invalid") -> DataFrame:
     """The plain way, for any aggregate: delete, run the aggregate over every group again."""
     ids = F.explode(F.array(*(F.struct(F.lit(k).alias("pred_id"), p.to_column().alias("hit")) for k, p in enumerate(preds))))
     rows = df.select("g", "label", "v", "val", ids.alias("x")).select("g", "label", "v", "val", "x.*")
@@ -150,7 +157,7 @@ def recompute(df: DataFrame, agg: Aggregate, preds: list[Predicate], c: float =
         sql = agg.sql
         per = rows.withColumn("kept", F.when(~F.col("hit"), F.col("val"))).groupBy("pred_id", "g", "label", "v").agg(F.count(F.when(F.col("hit"), 1)).alias("n"), F.expr(sql.format(v="val")).cast("double").alias("before"), F.expr(sql.format(v="kept")).cast("double").alias("after"))
     inf = influence_column(F.col("before"), F.col("after"), F.col("v"), F.col("n"), c, agg.width)
-    return combined(per.select("pred_id", "label", inf.alias("inf"), "n"), lam, n_outliers(df) if n_out is None else n_out)
+    return combined(per.select("pred_id", "label", inf.alias("inf"), "n"), lam, n_outliers(df) if n_out is None else n_out, on_empty)
 
 
 def tuple_influence(df: DataFrame, agg: Aggregate) -> DataFrame:

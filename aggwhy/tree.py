@@ -67,10 +67,18 @@ class Node:
 
 
 class Trees:
-    """nodes[0] is the root of the outliers' tree, nodes[1] that of the hold-outs'."""
+    """nodes[0] is the root of the outliers' tree, nodes[1] that of the hold-outs'. knots: quantiles of the continuous
+    attributes that are cut by their rank, from 0 to 1, in place of their value."""
 
-    def __init__(self, domain: dict[str, Attribute], rate: float = 1.0):
-        self.domain, self.nodes = domain, [Node(rate=rate), Node(rate=rate)]
+    def __init__(self, domain: dict[str, Attribute], knots: dict[str, np.ndarray] | None = None):
+        self.domain, self.nodes, self.knots = domain, [Node(), Node()], knots or {}
+
+    def start(self, a: str) -> tuple[float, float]:
+        return (0.0, 1.0) if a in self.knots else (self.domain[a].lo, self.domain[a].hi)
+
+    def real(self, a: str, x: float) -> float:
+        k = self.knots.get(a)
+        return x if k is None else float(np.interp(x, np.linspace(0, 1, len(k)), k))
 
     def route(self, at: int, end) -> str:
         """The tree below a node as nested conditions: a row is compared once a level. end(node): SQL of a leaf."""
@@ -90,7 +98,7 @@ class Trees:
         node, attr = self.nodes[at], self.domain[a]
         one, two = (Node(dict(node.ranges), dict(node.sets), node.rate) for _ in range(2))
         if attr.kind == "continuous":
-            lo, hi = node.ranges.get(a, (attr.lo, attr.hi))
+            lo, hi = node.ranges.get(a, self.start(a))
             cut = lo + (pos + 1) * (hi - lo) / width
             one.ranges[a], two.ranges[a] = (lo, cut), (cut, hi)
         elif attr.kind == "ordinal":
@@ -112,7 +120,7 @@ class Trees:
         for a, (lo, hi) in self.nodes[at].ranges.items():
             attr = self.domain[a]
             if attr.kind == "continuous":
-                out[a] = Interval(lo, hi, hi == attr.hi)
+                out[a] = Interval(self.real(a, lo), self.real(a, hi), hi == self.start(a)[1])
             else:  # half open too, so that boxes cut along each other share no value
                 last = int(hi) + 1 == attr.size
                 out[a] = Interval(attr.values[int(lo)], attr.values[-1 if last else int(hi) + 1], last)
@@ -121,14 +129,32 @@ class Trees:
         return Predicate.of(**out)
 
 
-def coded(rows: DataFrame, domain: dict[str, Attribute]) -> DataFrame:
-    """rows with x_<attribute>: the value of a continuous attribute, the place among the values of another one. Rows
-    without a value in some attribute leave: no node's predicate can match them in full."""
+def quantiles(rows: DataFrame, domain: dict[str, Attribute], count: int = 256) -> dict[str, np.ndarray]:
+    """Distinct quantiles of the continuous attributes, by one pass with bounded sketches."""
+    own = [a for a, x in domain.items() if x.kind == "continuous" and x.hi > x.lo]
+    if not own:
+        return {}
+    at = F.lit([k / count for k in range(count + 1)])
+    got = rows.agg(*(F.percentile_approx(F.col(f"`{a}`").cast("double"), at, 10_000).alias(f"q{k}") for k, a in enumerate(own))).first()
+    out = {}
+    for k, a in enumerate(own):
+        inner = [x for x in got[f"q{k}"] if x == x and domain[a].lo < x < domain[a].hi]
+        out[a] = np.unique([domain[a].lo, *inner, domain[a].hi])
+    return out
+
+
+def coded(rows: DataFrame, domain: dict[str, Attribute], knots: dict[str, np.ndarray] | None = None) -> DataFrame:
+    """rows with x_<attribute>: the value of a continuous attribute (its rank between 0 and 1, with knots), the place
+    among the values of another one. Rows without a value in some attribute leave: no node's predicate can match them in
+    full."""
     spark = rows.sparkSession
     for a, attr in domain.items():
         if attr.kind == "continuous":
             x = F.col(f"`{a}`").cast("double")
-            rows = rows.withColumn(f"x_{a}", F.when(~F.isnan(x), x))
+            x = F.when(~F.isnan(x), x)
+            if knots and a in knots:
+                x = _rank(knots[a])(x)
+            rows = rows.withColumn(f"x_{a}", x)
         else:
             kind = rows.schema[a].dataType.simpleString()
             place = spark.createDataFrame([(v, k) for k, v in enumerate(attr.values)], f"_v {kind}, x_{a} int")
@@ -136,10 +162,19 @@ def coded(rows: DataFrame, domain: dict[str, Attribute]) -> DataFrame:
     return rows.where(reduce(lambda x, y: x & y, [F.col(f"x_{a}").isNotNull() for a in domain]))
 
 
+def _rank(knots: np.ndarray):
+    @F.pandas_udf("double")
+    def rank_(x: pd.Series) -> pd.Series:
+        at = np.interp(x.to_numpy(float), knots, np.linspace(0, 1, len(knots)))
+        return pd.Series(at).where(x.notna().to_numpy())
+
+    return rank_
+
+
 def _best_cut(kinds: dict[str, str], width: int):
     """The best cut of one attribute in one node, from its histogram (one row for each group and bin)."""
 
-    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         node, a = key
         bins, at = np.unique(pdf["bin"].to_numpy(), return_inverse=True)
         groups, g = np.unique(pdf["g"].to_numpy(), return_inverse=True)
@@ -173,13 +208,13 @@ def _best_cut(kinds: dict[str, str], width: int):
     return run
 
 
-def grow(rows: DataFrame, domain: dict[str, Attribute], tau=(0.05, 0.25, 0.5), min_rows: int = 10, max_depth: tuple[int, int] = (12, 4), width: int = 32, sync: str = "max", epsilon: float | None = None, by_influence: bool = True, least: int = 30) -> tuple[Trees, dict]:
+def grow(rows: DataFrame, domain: dict[str, Attribute], tau=(0.05, 0.25, 0.5), min_rows: int = 10, max_depth: tuple[int, int] = (12, 4), width: int = 32, sync: str = "max", epsilon: float | None = None, by_influence: bool = True, least: int = 30, knots: dict[str, np.ndarray] | None = None) -> tuple[Trees, dict]:
     """Trees over the coded rows with their influence (inf). One split serves all groups of a side: sync 'max' takes the
     worst group of a cut, 'union' treats all as one group. epsilon: sample so that a cluster of that share is caught;
     by_influence: children are then sampled by their share of the influence, at least `least` rows; else at one rate."""
     rows = rows.where("inf IS NOT NULL")
     ends = {r["label"]: r for r in rows.groupBy("label").agg(F.min("inf").alias("low"), F.max("inf").alias("high"), F.count("*").alias("n")).collect()}
-    trees = Trees(domain)
+    trees = Trees(domain, knots)
     if epsilon:
         draw = F.pmod(F.xxhash64("g", "val", *(f"x_{a}" for a in domain)), F.lit(1 << 30)) / F.lit(float(1 << 30))
         rows = rows.withColumn("draw", draw)
@@ -204,7 +239,7 @@ def grow(rows: DataFrame, domain: dict[str, Attribute], tau=(0.05, 0.25, 0.5), m
         for a, attr in domain.items():
             code = F.col(f"x_{a}")
             if attr.kind == "continuous":
-                span = [trees.nodes[k].ranges.get(a, (attr.lo, attr.hi)) for k in live]
+                span = [trees.nodes[k].ranges.get(a, trees.start(a)) for k in live]
                 code = F.greatest(F.lit(0), F.least(F.lit(width - 1), F.floor((code - pick(lo for lo, _ in span)) / pick((hi - lo) / width or 1.0 for lo, hi in span)).cast("int")))
             cols.append(F.struct(F.lit(a).alias("attr"), code.alias("bin")))
         node = F.expr(f"element_at(array({', '.join(map(str, live))}), slot + 1)").alias("node")
@@ -418,7 +453,9 @@ class Boxes:
 class TreeSearch:
     """The partitioning, kept for further values of c, and the boxes merged at each c so far."""
 
-    def __init__(self, df: DataFrame, agg: Aggregate, domain: dict[str, Attribute], lam: float = 0.5, proxy: str = "state", density: str = "own", **options):
+    def __init__(self, df: DataFrame, agg: Aggregate, domain: dict[str, Attribute], lam: float = 0.5, proxy: str = "state", density: str = "own", cuts: str = "width", **options):
+        if cuts not in {"width", "quantile"}:
+            raise ValueError("cuts are of equal 'width' or by 'quantile'")
         start = time.time()
         self.left_out = [a for a, x in domain.items() if x.kind == "discrete" and x.size > MOST_CODES]
         domain = {a: x for a, x in domain.items() if a not in self.left_out}
@@ -428,8 +465,9 @@ class TreeSearch:
         self.groups = Groups(df, agg, lam)
         rows = tuple_influence(df, agg)
         rows = rows.withColumn("inf", F.when(F.col("label") == "outlier", F.col("inf")).otherwise(F.abs("inf")))
-        rows = coded(rows, domain).persist()
-        self.trees, self.work = grow(rows, domain, **options)
+        knots = quantiles(rows, domain) if cuts == "quantile" else {}
+        rows = coded(rows, domain, knots).persist()
+        self.trees, self.work = grow(rows, domain, knots=knots, **options)
         self.parts = cells(rows, self.trees, self.groups)
         rows.unpersist()
         self.boxes = Boxes(self.parts, domain, self.groups, proxy, density) if self.parts else None

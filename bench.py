@@ -12,7 +12,7 @@ from aggwhy import catalog
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-HEADLINE = ["syn2_result", "syn2_exhaustive_c05", "syn2_exhaustive_c01", "syn2_bottomup_c05", "syn2pos_bottomup_c02", "syn2_tree", "session_sweep", "sen1_best_clause_c1", "exp_best_clauses_c05", "exp_accuracy", "syn2_score_recompute", "syn2_score_conditional", "dims_mi"]
+HEADLINE = ["syn2_result", "syn2_exhaustive_c05", "syn2_exhaustive_c01", "syn2_bottomup_c05", "syn2pos_bottomup_c02", "syn2_tree", "session_sweep", "sen1_best_clause_c1", "exp_best_clauses_c05", "exp_accuracy", "syn2_score_recompute", "syn2_score_conditional", "dims_mi", "sen2_tree", "exp12_exhaustive_pairs_c05"]
 
 
 def main() -> None:

@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import SparkSession
 
-from aggwhy import baselines, catalog, dims, scorer, search
+from aggwhy import baselines, catalog, dims, scorer, search, tree
 from aggwhy import workloads as W
 from aggwhy.aggregates import Avg, BlackBox, Max, Median, Mode, Stddev, Sum, Vector, choose_partitioner
 from aggwhy.explain import Session
@@ -52,7 +52,7 @@ def test_box_algebra():
 def test_scorers_agree(cubes):
     preds = [Predicate.of(b1=Interval(3, 9)), Predicate.of(b1=Interval(6, 9), b2=Interval(5, 8)), Predicate.of(b2=Interval(0, 0))]
     want = [cubes.cells().score(p, 0.5) for p in preds]
-    for how in (scorer.conditional, scorer.recompute):
+    for how in (scorer.conditional, scorer.recompute, scorer.removable):
         got = {r.pred_id: r.influence for r in how(cubes.df, Sum(), preds, 0.5).collect()}
         assert np.allclose([got[k] for k in range(3)], want, rtol=1e-9)
     for agg in (Avg(), Stddev()):
@@ -92,7 +92,7 @@ def test_tree_finds_the_cube(spark):
     s = Session(spec, labels, ["m1", "m2"])
     got = s.explain(0.5, "tree").ranked[0]
     assert scorer.accuracy(s.df, got.pred, "is_outer").first().f > 0.7
-    assert s._tree is not None and s.explain(0.1, "tree").metrics["leaves"] == len(s._tree[0])
+    assert len(s._trees) == 1 and s.explain(0.1, "tree").metrics["leaves"] == len(s.tree().trees.leaves(0)) and len(s._trees) == 1
 
 
 def test_combine_covers_and_cuts():
@@ -102,8 +102,8 @@ def test_combine_covers_and_cuts():
 
 
 def test_formulas():
-    assert [round(search.initial_rate(10**6, e) * 10**6) for e in (0.1, 0.01, 0.001)] == [28, 298, 2994]
-    assert search.threshold(10, 0, 10) == 0.5 and search.threshold(5, 0, 10) == 2.5 and search.threshold(0, 0, 10) == 2.5
+    assert [round(tree.initial_rate(10**6, e) * 10**6) for e in (0.1, 0.01, 0.001)] == [28, 298, 2994]
+    assert tree.threshold(10, 0, 10) == 0.5 and tree.threshold(5, 0, 10) == 2.5 and tree.threshold(0, 0, 10) == 2.5
     best, rows = baselines.subset_enum([1, 50, 100], np.sum)
     assert best == 100 and rows == (2,) and (50 + 100) / 2 == 75
 

@@ -14,15 +14,16 @@ def spark():
 
 
 def test_sensor_search_finds_the_failing_sensor(spark):
-    best = catalog.QUERIES["sen2_bottomup"](spark, "/root/testdata/sf0.01").orderBy("rank").first()
-    print(best)
-    assert "18" in best.predicate
+    got = catalog.QUERIES["sen2_tree"](spark, "/root/testdata/sf0.01").collect()
+    assert all("18" in r.predicate and r.share_of_best > 0.95 for r in got)
 
 
-def test_anytime_trace_ends_at_the_exhaustive_best(spark):
+def test_best_so_far_ends_at_the_exhaustive_best(spark):
     sf = "/root/testdata/sf0.01"
-    last = catalog.QUERIES["syn2_anytime_trace"](spark, sf).orderBy("elapsed").collect()[-1]
+    rows = catalog.QUERIES["convergence_2h"](spark, sf).collect()
     spec, labels = catalog.W.synth(spark, sf, 2, "H")
-    best = catalog.Session(spec, labels, ["b1", "b2"]).explain(0.1, "exhaustive").ranked[0]
-    print(last, best)
-    assert last.influence == pytest.approx(best.influence)
+    session = catalog.Session(spec, labels, ["b1", "b2"])
+    for c in (0.0, 0.1, 0.5):
+        own = sorted((r for r in rows if r.c == c), key=lambda r: r.step)
+        assert own[-1].influence == pytest.approx(session.explain(c, "exhaustive").ranked[0].influence)
+        assert [r.influence for r in own] == sorted(r.influence for r in own)
