@@ -288,13 +288,16 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
         part, spot, home, own, _, first, bucket, key = slices(no, table, replies)
         b = bucket[first]
         cut = np.flatnonzero(np.concatenate([[True], b[1:] != b[:-1]]))[: len(b)]
+        base = np.concatenate([[0], np.cumsum([len(t.data) for _, t, _ in part.blocks])])
+        size = spot[first, 1] + span - 1
+        ends = np.cumsum(size)
+        at = np.repeat((base[home[first]] + spot[first, 0] - (ends - size)).astype(np.int32), size) + np.arange(size.sum(), dtype=np.int32)
+        data = part.whole[at].tobytes()
         rows = []
-        data = [t.data for _, t, _ in part.blocks]
         for s, e in zip(cut, np.append(cut[1:], len(b)), strict=False):
-            at = first[s:e]
-            head = key[at].tobytes() + own[at].tobytes() + spot[at, 1].astype(np.uint16).tobytes()
-            body = b"".join(data[h][p : p + w + span - 1].tobytes() for h, p, w in zip(home[at].tolist(), spot[at, 0].tolist(), spot[at, 1].tolist(), strict=True))
-            rows.append((int(b[s]), no, head, body))
+            one = first[s:e]
+            head = key[one].tobytes() + own[one].tobytes() + spot[one, 1].astype(np.uint16).tobytes()
+            rows.append((int(b[s]), no, head, data[ends[s] - size[s] : ends[e - 1]]))
         return C.packed(rows)
 
     def resolve(table: pa.Table) -> pa.Table:
@@ -320,30 +323,31 @@ def dedup(docs: DataFrame, span: int = SPAN, gram: int = GRAM, hot_parts: int =
         alone[:-1] &= fp[1:] != fp[:-1]
         low = head[rep, 1].copy()  # per kind
         mixed = np.flatnonzero(~alone)
-        detail: dict[int, np.ndarray] = {}
+        # windows of kinds whose smallest ids differ, one kind after another
+        far, size, store, total = np.zeros(len(rep), np.int64), np.zeros(len(rep), np.int64), [], 0
         for s in _batches(lens[rep[mixed]], fp[mixed]):
-            at = rep[mixed[s]]
+            own = mixed[s]
+            at = rep[own]
             parts_of = np.repeat(starts[at] - (np.cumsum(lens[at]) - lens[at]), lens[at]) + np.arange(lens[at].sum())
             ids, wins = least_ids(body[parts_of], lens[at], head[at, 1], span)
             ends = np.cumsum(wins)
             lo_ = np.minimum.reduceat(ids, ends - wins)
-            hi_ = np.maximum.reduceat(ids, ends - wins)
-            for i in range(len(at)):
-                if lo_[i] == hi_[i]:
-                    low[mixed[s][i]] = lo_[i]
-                else:
-                    detail[mixed[s][i]] = ids[ends[i] - wins[i] : ends[i]]
+            same = lo_ == np.maximum.reduceat(ids, ends - wins)
+            low[own[same]] = lo_[same]
+            rest = own[~same]
+            size[rest] = wins[~same]
+            far[rest] = total + np.cumsum(size[rest]) - size[rest]
+            total += int(size[rest].sum())
+            store.append(ids[np.repeat(~same, wins)])
+        store = C.joined(store, "int64")
         rows, n, bucket = [], 0, table["bucket"][0].as_py()
         for part, own in zip(table["part"].to_pylist(), heads, strict=True):
-            kinds = kind[n : n + len(own)].tolist()
+            k = kind[n : n + len(own)]
             n += len(own)
-            flag = np.zeros(len(own), np.uint8)
-            more = []
-            for i, q in enumerate(kinds):
-                if q in detail:
-                    flag[i] = 1
-                    more.append(detail[q])
-            rows.append((bucket, part, low[kinds].tobytes(), flag.tobytes(), np.concatenate(more).tobytes() if more else None))
+            rich = size[k] > 0
+            w = size[k[rich]]
+            at = np.repeat(far[k[rich]] - (np.cumsum(w) - w), w) + np.arange(w.sum())
+            rows.append((bucket, part, low[k].tobytes(), rich.astype(np.uint8).tobytes(), store[at].tobytes() if len(at) else None))
         return C.packed(rows)
 
     def apply(group: tuple, table: pa.Table, replies: pa.Table, answers: pa.Table) -> pa.Table:
