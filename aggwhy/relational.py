@@ -86,7 +86,7 @@ def udtf_clauses(spark, sf):
     return spark.sql("SELECT pred_id, c.clause FROM named_predicates, LATERAL explain_clauses(predicate) c")
 
 
-@query("clause_maps", "SELECT 0 AS pred_id, 2 AS clauses, 4.0 AS width UNION ALL SELECT 1, 1, NULL")
+@query("clause_maps", "SELECT 0 AS pred_id, 2 AS clauses, CAST(4 AS DOUBLE) AS width UNION ALL SELECT 1, 1, NULL")
 def clause_maps(spark, sf):
     preds = [Predicate.of(b1=Interval(2, 6), p_type=Values(frozenset(["PROMO"]))), Predicate.of(p_type=Values(frozenset(["PROMO", "ECONOMY"])))]
     return fns.predicates_frame(spark, preds).select("pred_id", F.size("clauses").alias("clauses"), fns.width_of(F.col("clauses"), "b1").alias("width"))
