@@ -37,12 +37,12 @@ class Session:
     def __init__(self, spec: QuerySpec, labels: Labels, dims: list[str], lam: float = 0.5, reuse: bool = True, kinds: dict[str, str] | None = None, bins: int = BINS, order: list[str] | None = None, most_dims: int | None = None, mode: str = "delete"):
         if mode != "delete":
             raise ValueError("influence is defined by deleting rows; values are not perturbed")
-        labels.validate(spec)
         if order:
             dims = sorted(dims, key=lambda a: order.index(a) if a in order else len(order))
         self.spec, self.labels, self.dims, self.lam, self.reuse = spec, labels, list(dims)[:most_dims], lam, reuse
         self.kinds, self.bins = kinds, bins
         self.df = input_groups(spec, labels).persist()
+        labels.validate(spec, self.df)  # reads the rows once, into the executors
         self.answers: dict[tuple, Explained] = {}
         self._domain = self._cells = self._lattice = None
         self._trees: dict[tuple, TreeSearch] = {}

@@ -208,14 +208,17 @@ class Labels:
         kept = {r.g for r in self.frame(spec).where("label = 'holdout'").join(spec.result().select("g"), "g", "left_semi").collect()}
         return Labels(self.outliers, [k for k in self.holdouts if k in kept])
 
-    def validate(self, spec: QuerySpec) -> None:
+    def validate(self, spec: QuerySpec, rows: DataFrame | None = None) -> None:
+        """rows: the labelled groups' rows (input_groups), if they are there already."""
         if set(self.outliers) & set(self.holdouts):
             raise ValueError("a result is labelled both outlier and hold-out")
         if not self.outliers:
             raise ValueError("no outlier is labelled")
         if spec.group_by == spec.value:
             raise ValueError("the group and the aggregate share an attribute")
-        keys = spec.rows().select(F.col(spec.group_by).alias("g")).join(F.broadcast(self.frame(spec)), "g", "left_semi").distinct()
+        if rows is None:
+            rows = spec.rows().select(F.col(spec.group_by).alias("g")).join(F.broadcast(self.frame(spec)), "g", "left_semi")
+        keys = rows.select("g").distinct()
         lost = self.frame(spec).join(keys, "g", "left_anti").limit(5).collect()
         if lost:
             raise ValueError(f"labelled keys without a result: {[r.g for r in lost]}")
@@ -249,6 +252,13 @@ def label_zscore(result: DataFrame, z: float = 2.0) -> Labels:
     return Labels({r.g: 1.0 if r.z > 0 else -1.0 for r in _keys(rows.where(F.abs("z") > z))}, [r.g for r in _keys(rows.where(F.abs("z") <= min(1.0, z)))])
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """The rows dealt to all cores, where a scan of few row groups would leave most of them idle. Larger tables, which
+    have splits enough, stay as they are."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if 2 * df.rdd.getNumPartitions() <= cores else df
+
+
 def input_groups(spec: QuerySpec, labels: Labels) -> DataFrame:
     """The rows of the labelled results, tagged, pruned to group, value and dimensions. Labels are a few hundred rows.
     For aggregates that may be centred, val is the value less the mean of its group."""

@@ -7,7 +7,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from .aggregates import Stddev, Sum
-from .model import Labels, QuerySpec
+from .model import Labels, QuerySpec, spread
 
 # Multipliers of the noise.
 MULTIPLIERS = (48271, 69621, 16807, 39373, 742938285, 950706376, 1226874159, 62089911, 1343714438, 630360016, 397204094, 1583458089)
@@ -19,6 +19,10 @@ BOXES = {
 }
 MEANS = {"E": 80, "H": 30}
 BINS = 15
+COLUMNS = {  # of the large tables that the workloads compute on
+    "lineitem": "l_orderkey l_linenumber l_partkey l_suppkey l_quantity l_extendedprice l_shipdate l_returnflag l_linestatus".split(),
+    "events": "ts user_id event_type value props".split(),
+}
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
@@ -36,6 +40,7 @@ def for_engine(sql: str, duck: bool) -> str:
 def run(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     text = for_engine(sql, False)
     used = {t: spark.read.parquet(f"{sf_dir.rstrip('/')}/{t}.parquet") for t in TABLES if "{" + t + "}" in text}
+    used |= {t: spread(used[t].select(*COLUMNS[t])) for t in used.keys() & COLUMNS.keys()}
     return spark.sql(text, **used)
 
 
@@ -49,8 +54,8 @@ def synth_sql(d: int = 2, difficulty: str = "E", variant: str = "") -> str:
     scaled = {1: "(p - 90000) * 100000 ~/ 10410000", 2: "dd * 40", 3: "(q - 1) * 2000", 4: "sk * 1000"}
     noise = " + ".join(f"(key * {m}) % 2147483647" for m in MULTIPLIERS)
     mu = MEANS[difficulty] * 1000
-    z = f"(({noise}) * 10000 ~/ 2147483647 - 60000)"
-    value = f"CASE WHEN inn THEN {z} + {mu} WHEN outr THEN {z} + {(mu + 10000) // 2} ELSE {'0' if variant == 'ZV' else z} + 10000 END"
+    z = f"(({noise}) * 10000 ~/ 2147483647 - 60000)"  # once, in a step of its own: generated methods stay small enough to be compiled
+    value = f"CASE WHEN inn THEN z + {mu} WHEN outr THEN z + {(mu + 10000) // 2} ELSE {'0' if variant == 'ZV' else 'z'} + 10000 END"
     if variant == "POS":
         value = f"greatest({value}, 0)"
     dims = range(1, d + 1)
@@ -58,9 +63,9 @@ def synth_sql(d: int = 2, difficulty: str = "E", variant: str = "") -> str:
         CAST(@days(DATE '1995-01-01',l_shipdate)@ AS BIGINT) AS dd, CAST(l_quantity AS BIGINT) AS q, l_suppkey % 100 AS sk,
         (l_orderkey * 131 + l_partkey * 8191 + l_suppkey * 524287 + l_linenumber * 7919 + 1) % 2147483647 AS key
       FROM @lineitem@),
-    scaled AS (SELECT *, {', '.join(f'{scaled[k]} AS m{k}' for k in dims)} FROM base),
+    scaled AS (SELECT *, {', '.join(f'{scaled[k]} AS m{k}' for k in dims)}, {z} AS z FROM base),
     boxed AS (SELECT *, g < 5 AND {inside(outer)} AS outr, g < 5 AND {inside(inner)} AS inn FROM scaled)
-    SELECT g, CAST({value} AS BIGINT) AS v, {', '.join(f'CAST(({exact[k]}) * {BINS} ~/ {top[k]} AS INT) AS b{k}' for k in dims)},
+    SELECT g, CAST(coalesce({value}, 0) AS BIGINT) AS v, {', '.join(f'CAST(({exact[k]}) * {BINS} ~/ {top[k]} AS INT) AS b{k}' for k in dims)},
       {', '.join(f'm{k}' for k in dims)}, outr AS is_outer, inn AS is_inner FROM boxed"""
 
 
