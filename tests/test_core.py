@@ -31,7 +31,7 @@ def test_worked_example(spark):
     spec, labels = catalog.toy(spark)
     rows = {r.tid: r.inf for r in scorer.tuple_influence(input_groups(spec, labels), spec.agg).collect()}
     assert round(rows[6], 3) == 21.667 and round(rows[4], 3) == -10.833
-    got = {r.pred_id: r.influence for r in catalog.QUERIES["toy_predicate_influence"](spark, SF).collect()}
+    got = {r.pred_id: r.influence for r in catalog.scorer.conditional(input_groups(spec, labels), spec.agg, [Predicate.of(sensor=Interval(3, 3)), Predicate.of(voltage=Interval(2.0, 2.4))]).selectExpr("pred_id", "round(influence, 6) AS influence").collect()}
     assert got == {0: 9.083333, 1: 9.166667}
     flipped = scorer.tuple_influence(input_groups(spec, Labels({12: -1.0}, [11])), spec.agg).where("tid = 6").first().inf
     assert round(flipped, 3) == -21.667
