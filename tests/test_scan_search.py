@@ -8,7 +8,8 @@ import numpy as np
 import pytest
 from pyspark.sql import SparkSession
 
-from aggwhy.aggregates import Avg, BlackBox, Max, Ratio, Stddev, Sum, Vector
+from aggwhy import scorer
+from aggwhy.aggregates import Avg, BlackBox, Max, Median, Ratio, Stddev, Sum, Vector
 from aggwhy.explain import Session
 from aggwhy.model import Interval, Labels, Predicate, QuerySpec, Values
 from aggwhy.operators.scan_search import conjunctions, scan_search, unit_clauses
@@ -84,3 +85,19 @@ def test_clauses_and_limits(spark, rows):
     short = scan_search(session.df, Sum(), ["a", "s"], 0.5, max_predicates=20)
     assert short.metrics["scored"] == 20 and not short.metrics["complete"] and short.trace
     assert scan_search(session.df, Sum(), ["a", "s"], 0.5, budget_s=0).ranked == []
+
+
+def test_medians_by_counts(spark, monkeypatch):
+    """No median runs over buffers of values; ties, single rows, groups emptied by a predicate and close numbers count."""
+    rng = np.random.default_rng(8)
+    data = [(g, "outlier" if g < 2 else "holdout", 1.0, float(x), int(a), s) for g in range(4) for x, a, s in zip(np.round(rng.normal(0, 10.0 ** (g - 1), 150), g), rng.integers(0, 4, 150), rng.choice(list("pq"), 150), strict=True)]
+    data += [(4, "holdout", 1.0, 5.0, 1, "p"), (0, "outlier", 1.0, 1e9, 2, None), (0, "outlier", 1.0, 1e-9, 0, "q")]
+    df = spark.createDataFrame(data, "g int, label string, v double, val double, a int, s string")
+    monkeypatch.setattr(scorer, "MOST_BINS", 16)
+    own = list(conjunctions({"a": unit_clauses(df, "a"), "s": unit_clauses(df, "s")}))
+    for empty in ("invalid", "zero", "skip"):
+        got = {r.pred_id: r for r in scorer.medians(df, Median(), own, 0.4, on_empty=empty).collect()}
+        for r in scorer.conditional(df, Median(), own, 0.4, on_empty=empty).collect():
+            assert got[r.pred_id].n == r.n and got[r.pred_id].influence == pytest.approx(r.influence)
+    monkeypatch.setattr(scorer, "conditional", None)
+    assert scan_search(df, Median(), ["a", "s"], 0.4).metrics["complete"]
